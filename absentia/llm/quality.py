@@ -123,17 +123,15 @@ def _fit_part(value, offsets, y, rows, bits, epochs, cost, blend, seed):
     w, bias = np.zeros(size), 0.0
     alpha = np.zeros(len(rows))
     diag = 0.5 / weight_of
-    x = []
-    for i in rows:
-        v = value[offsets[i] : offsets[i + 1]]
-        x.append((v, ratio[v] / np.sqrt(max(len(v), 1))))
-    square = np.array([float(r @ r) + 1.0 for _, r in x]) + diag
+    unit = 1.0 / np.sqrt(np.maximum(np.diff(offsets), 1))
+    square = np.array([float(np.square(ratio[value[offsets[i] : offsets[i + 1]]]).sum()) * unit[i] ** 2 + 1.0 for i in rows]) + diag
     rng = np.random.default_rng(seed)
     for _ in range(epochs):
         moved = 0.0
         for k in rng.permutation(len(rows)):
-            v, r = x[k]
-            t = target[k]
+            i, t = rows[k], target[k]
+            v = value[offsets[i] : offsets[i + 1]]
+            r = ratio[v] * unit[i]
             gradient = t * (float(w[v] @ r) + bias) - 1.0 + diag[k] * alpha[k]
             if alpha[k] == 0.0 and gradient >= 0.0:
                 continue
@@ -168,7 +166,7 @@ def _platt(margin: np.ndarray, y: np.ndarray, steps: int = 60) -> tuple[float, f
     return float(a), float(b)
 
 
-def fit_quality_model(docs: DataFrame, labels: DataFrame, sample_rows: int = 12_000, **options) -> QualityModel:
+def fit_quality_model(docs: DataFrame, labels: DataFrame, sample_rows: int = 6_000, **options) -> QualityModel:
     """Fit on at most ``sample_rows`` labelled rows outside the held-out fold."""
     return fit_quality(*labelled_sample(docs, labels, "quality", sample_rows), **options)
 
