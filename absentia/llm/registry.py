@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from . import decontaminate, packing, quality, secrets, token_counts, toxicity
+from . import decontaminate, minhash, packing, quality, secrets, token_counts, toxicity
 
 QUERIES = {
     "op1_wu_manber_decontamination": decontaminate.query,
     "op3_whole_token_counts": token_counts.query,
     "op6_cost_balanced_packing": packing.query,
     "op7_nnpu_toxicity": toxicity.query,
+    "op8_circulant_minhash": minhash.query,
     "op9_char_cnn_secrets": secrets.query,
     "op10_nbsvm_quality": quality.query,
 }
 
 ORACLES = {
     "op1_wu_manber_decontamination": decontaminate.ORACLE,
+    "op8_circulant_minhash": minhash.ORACLE,
 }
