@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import decontaminate, minhash, packing, quality, secrets, token_counts, toxicity
+from . import decontaminate, embeddings, minhash, packing, quality, secrets, token_counts, toxicity
 
 QUERIES = {
     "op1_wu_manber_decontamination": decontaminate.query,
+    "op2_sorted_projections": embeddings.query,
     "op3_whole_token_counts": token_counts.query,
     "op6_cost_balanced_packing": packing.query,
     "op7_nnpu_toxicity": toxicity.query,
