@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import decontaminate, embeddings, minhash, packing, quality, secrets, substrings, token_counts, toxicity
+from . import decontaminate, embeddings, html_text, minhash, packing, quality, secrets, substrings, token_counts, toxicity
 
 QUERIES = {
     "op1_wu_manber_decontamination": decontaminate.query,
     "op2_sorted_projections": embeddings.query,
     "op3_whole_token_counts": token_counts.query,
+    "op4_lstm_main_text": html_text.query,
     "op5_bucket_pointer_substrings": substrings.query,
     "op6_cost_balanced_packing": packing.query,
     "op7_nnpu_toxicity": toxicity.query,
