@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 1 << 20
 FOLDS = 5
 
 U64 = np.uint64
@@ -122,7 +122,7 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """Powers of an odd factor and of its inverse modulo 2**64, at least n+1 of each."""
     have = _tables.get("p")
     if have is None or len(have) <= n:
-        size = max(1 << 16, 1 << int(n + 1).bit_length())
+        size = 1 << max(16, int(n).bit_length())
         for name, base in (("p", _POWER), ("i", _INVERSE)):
             t = np.full(size, base & (2**64 - 1), dtype=U64)
             t[0] = 1

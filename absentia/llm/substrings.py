@@ -12,8 +12,8 @@ same text) is removed; matches never cross texts.  The work is split so that no
    grams are refined by the bucket pointers at offset 8, 16, 32 and 36 in turn (the last reaches 100);
    pointers found in one round are the sort keys of the next, and suffixes alone in their bucket drop out.
    Suffixes left in one bucket are equal strings, compared in full; all but the first repeat it.
-   Buckets of more than ``hot_runs`` runs are instead compared window by window through an aggregation by
-   window hash (128 bits), which no single task has to hold.
+   Buckets of more than ``hot_runs`` runs are instead cut into windows, which are folded in each task and
+   then meet by window hash (128 bits), so that no task has to hold such a bucket.
 
 Removed runs and the rest are exact unions over all three steps.
 
@@ -39,7 +39,7 @@ from .graph import Stashes
 
 LENGTH, GRAM = 100, 32
 NO_ID = -(1 << 63)
-_SLICE, _HOLD, _SORT = 2 << 20, 400_000, 3 << 20
+_SLICE, _HOLD, _SORT = 1 << 20, 250_000, 2 << 20
 
 
 def prefix_hash(raw: np.ndarray) -> np.ndarray:
@@ -126,17 +126,19 @@ def _first_in_class(cls: tuple[np.ndarray, ...], doc: np.ndarray, at: np.ndarray
     return order, head, later
 
 
-def _map(id_col: str, text_col: str, length: int, gram: int):
-    def emit(held: list[tuple[np.ndarray, ...]]) -> Iterator[pa.RecordBatch]:
-        if not held:
-            return
-        key, c, doc, start, n = (np.concatenate(x) for x in zip(*held))
-        order, head, later = _first_in_class((key, c), doc, start * 256 + n)
-        first, again = order[head], order[later]
-        yield _arrow(_ROWS, key[first].view(np.int64), c[first].view(np.int64), doc[first], start[first] * 256 + n[first])
-        d, s, size = _joined(doc[again], start[again], n[again] + length - 1)
-        yield _arrow(_ROWS, mix(d.view(U64) + s.view(U64)).view(np.int64), size, d, s * 256)
+def _folded(held: list[tuple[np.ndarray, ...]], length: int) -> Iterator[pa.RecordBatch]:
+    """Runs of one task: the first of each content goes on as a run, the others as spans."""
+    if not held:
+        return
+    key, c, doc, start, n = (np.concatenate(x) for x in zip(*held))
+    order, head, later = _first_in_class((key, c), doc, start * 256 + n)
+    first, again = order[head], order[later]
+    yield _arrow(_ROWS, key[first].view(np.int64), c[first].view(np.int64), doc[first], start[first] * 256 + n[first])
+    d, s, size = _joined(doc[again], start[again], n[again] + length - 1)
+    yield _arrow(_ROWS, mix(d.view(U64) + s.view(U64)).view(np.int64), size, d, s * 256)
+
 
+def _map(id_col: str, text_col: str, length: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, rows = [], 0
         for batch in batches:
@@ -146,9 +148,9 @@ def _map(id_col: str, text_col: str, length: int, gram: int):
                 held.append((key, c, ids[text].astype(np.int64), start, n))
                 rows += len(key)
                 if rows > _HOLD:
-                    yield from emit(held)
+                    yield from _folded(held, length)
                     held, rows = [], 0
-        yield from emit(held)
+        yield from _folded(held, length)
 
     return run
 
@@ -299,19 +301,36 @@ def _refine(length: int):
     return run
 
 
-_WINDOWS = T.StructType([T.StructField(n, T.LongType()) for n in ("w1", "w2", "doc", "start")])
-
+def _hot(length: int):
+    """Every window of the runs as a run of its own, with a 128-bit hash of the window as its key and content.
 
-def _windows(length: int):
-    """128-bit hashes of every window of a run."""
+    Windows that repeat inside the task are folded before they are dealt out, so a window that very many
+    texts hold reaches the next step a bounded number of times per task.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, rows = [], 0
         for batch in batches:
-            for doc, at, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-                prefix, s = prefix_hash(np.frombuffer(body, np.uint8)), np.arange(at & 255)
-                other = prefix_hash(np.frombuffer(body, np.uint8)[::-1])
-                r = len(body) - s - length
-                yield _arrow(_WINDOWS, span_hash(prefix, s, s + length).view(np.int64), span_hash(other, r, r + length).view(np.int64), np.full(len(s), doc), (at >> 8) + s)
+            bodies = batch.column(3).to_pylist()
+            at = batch.column(2).to_numpy()
+            for lo in range(0, len(bodies), 2000):
+                own = bodies[lo : lo + 2000]
+                if not own:
+                    continue
+                raw = np.frombuffer(b"".join(own), np.uint8)
+                n = at[lo : lo + 2000] & 255
+                begin = np.cumsum(n + length - 1) - (n + length - 1)
+                nth = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                place = np.repeat(begin, n) + nth
+                back = len(raw) - place - length
+                one, two = span_hash(prefix_hash(raw), place, place + length), span_hash(prefix_hash(raw[::-1]), back, back + length)
+                doc = np.repeat(batch.column(1).to_numpy()[lo : lo + 2000], n)
+                held.append((one, two, doc, np.repeat(at[lo : lo + 2000] >> 8, n) + nth, np.ones(len(nth), np.int64)))
+                rows += len(nth)
+                if rows > _HOLD:
+                    yield from _folded(held, length)
+                    held, rows = [], 0
+        yield from _folded(held, length)
 
     return run
 
@@ -356,17 +375,17 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot_
 
     def pieces(kind: int) -> DataFrame:
         wants = known.where(F.col("kind") == kind).groupBy("doc").agg(F.collect_list(F.struct("key", "at")).alias("wants"))
-        return plain.join(wants, plain.did == wants.doc).select("did", "text", "wants").mapInArrow(_bodies(length), _PIECE)
+        return plain.join(wants.hint("merge"), plain.did == wants.doc).select("did", "text", "wants").mapInArrow(_bodies(length), _PIECE)
 
     late = pieces(RUN).repartition(parts, "key").sortWithinPartitions("key").mapInArrow(_refine(length), _SPANS)
     if hot:
-        each = stashes.put(pieces(HOT).mapInArrow(_windows(length), _WINDOWS))
-        first = stashes.put(each.groupBy("w1", "w2").agg(F.min(F.struct("doc", "start")).alias("f"), F.count("*").alias("n")).where("n > 1").drop("n"))
-        again = each.join(first, ["w1", "w2"]).where("doc != f.doc OR start != f.start")
-        late = late.unionByName(again.select("doc", "start", F.lit(length).cast("long").alias("size")))
+        each = pieces(HOT).mapInArrow(_hot(length), _ROWS).repartition(parts, "key").sortWithinPartitions("key", "c", "doc", "at")
+        again = each.mapInArrow(_classes(length, hot_runs), _KIND).where(F.col("kind") == SPAN)
+        late = late.unionByName(again.select("doc", F.shiftright("at", 8).alias("start"), F.col("c").alias("size")))
     early = known.where(F.col("kind") == SPAN).groupBy("doc").agg(F.collect_list(F.struct("at", "c")).alias("early"))
     late = late.groupBy("doc").agg(F.collect_list(F.struct("start", "size")).alias("late"))
-    joined = plain.join(early, plain.did == early.doc, "left").drop("doc").join(late, F.col("did") == late.doc, "left").select("did", "text", "early", "late")
+    # merge joins at every size: the texts are dealt out by id once and that exchange serves both uses
+    joined = plain.join(early.hint("merge"), plain.did == early.doc, "left").drop("doc").join(late.hint("merge"), F.col("did") == late.doc, "left").select("did", "text", "early", "late")
     fields = [T.StructField("did", T.LongType()), *_OUT] + ([T.StructField("kept", T.BinaryType())] if with_text else [])
     out = joined.mapInArrow(_finish(with_text), T.StructType(fields))
     return out.select(F.when(F.col("did") != NO_ID, F.col("did")).cast(docs.schema[id_col].dataType).alias(id_col), *[f.name for f in fields[1:]])
