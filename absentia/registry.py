@@ -433,3 +433,6 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .types import REFINED
 
     return spark.createDataFrame([r.row() for r in M.refinements(_bench(spark, sf_dir, "parts").question(P))], REFINED)
+
+
+from . import registry_operators  # noqa: E402, F401  adds its queries to the registry
