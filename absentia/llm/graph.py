@@ -30,6 +30,10 @@ def _delete(spark: SparkSession, path: str) -> None:
         pass
 
 
+#: Rows that go to a Python worker at once while a stash is written: its rows can hold texts or whole sets.
+BATCH_ROWS = 1_000
+
+
 class Stashes:
     """Tables written to the shared folder: they cut lineage and survive lost executors.
 
@@ -44,7 +48,13 @@ class Stashes:
     def put(self, df: DataFrame) -> DataFrame:
         self.count += 1
         path = f"{self.root}/{self.count}"
-        df.write.parquet(path)
+        conf, key = self.spark.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+        before = conf.get(key)
+        conf.set(key, str(min(int(before), BATCH_ROWS) if int(before) > 0 else BATCH_ROWS))
+        try:
+            df.write.parquet(path)
+        finally:
+            conf.set(key, before)
         out = self.spark.read.schema(df.schema).parquet(path)
         self.paths[id(out)] = (path, out)
         return out

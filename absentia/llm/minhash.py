@@ -4,15 +4,18 @@ Two permutations make a whole signature: the first scatters shingles over a circ
 second is read off at circularly shifted places, one shift per coordinate.  Coordinates are cut into bands;
 texts that agree on a band share a bucket.
 
-No bucket is expanded into all its pairs.  Texts with equal shingle sets are one class with its least id as
-representative.  In each bucket a hub (the least member) is checked exactly against every other member;
-verified links form components; buckets that still hold several components get another hub, chosen by a
-hash, and at last the pairs across components that are left are checked one by one.  So every pair that
-shares a bucket is either linked through verified links or was itself compared on full sets.
+No bucket is expanded into rows of all its pairs.  Texts with equal shingle sets are one class with its
+least id as representative.  In each bucket a hub (the least member) is checked exactly against every other
+member; verified links form components.  Buckets that still hold several components are dealt out in cells
+of two chunks of bounded size; a cell counts the common shingles of its members through an inverted list and
+returns links between components only.  So every pair that shares a bucket is either linked through verified
+links or was itself compared on full sets.
 
 With ``rows`` = 6 and ``bands`` = 20 a pair at Jaccard 0.85 misses every bucket with a chance of 8e-5, one
 at 0.8 with 2e-3 (``bands`` = 32: 3e-5).
 
+Joins that carry texts or sets are merge joins at every size, so a small run does what a large one does.
+
 Defined cases: a null text, or one without words, has an empty set and links with nothing; repeated rows
 link with each other; a null id links with nothing; an empty table gives no rows.
 """
@@ -26,9 +29,10 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import NONBLANK, U64, Words, map_rows, mix, shingle_sets, table
-from .graph import Stashes, components
+from .graph import Forest, Stashes, components
 
-ROWS, BANDS, STAR_ROUNDS = 6, 20, 3
+ROWS, BANDS = 6, 20
+CELL_GRAMS = 400_000
 
 
 def signature(hashes: np.ndarray, offsets: np.ndarray, size: int) -> np.ndarray:
@@ -91,13 +95,14 @@ def full_sets(docs: DataFrame, nodes: DataFrame, words: int, id_col: str, text_c
         raw = hashes.astype("<u8").tobytes()
         return {"grams": pa.array([raw[8 * a : 8 * b] for a, b in zip(offsets[:-1], offsets[1:])], pa.binary())}
 
-    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("node"), F.col(f"`{text_col}`").alias("_t")).join(nodes, "node", "left_semi")
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("node"), F.col(f"`{text_col}`").alias("_t")).join(nodes.hint("merge"), "node", "left_semi")
     return map_rows(own, run, [T.StructField("grams", T.BinaryType())], "_t", ["node"])
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) with 100 * intersection >= percent * union."""
-    with_sets = pairs.join(sets.select(F.col("node").alias("a"), F.col("grams").alias("ga")), "a").join(sets.select(F.col("node").alias("b"), F.col("grams").alias("gb")), "b")
+    one, two = (sets.select(F.col("node").alias(n), F.col("grams").alias(f"g{n}")).hint("merge") for n in "ab")
+    with_sets = pairs.join(one, "a").join(two, "b")
 
     def run(batches):
         for batch in batches:
@@ -116,6 +121,39 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return with_sets.select("a", "b", "ga", "gb").mapInArrow(run, "a long, b long")
 
 
+def _cell(percent: int):
+    """Links that join different components among the full sets of one cell (at most one for each pair joined)."""
+
+    def run(group: pa.Table) -> pa.Table:
+        group = group.combine_chunks()
+        node, label = group["node"].to_numpy(), group["label"].to_numpy()
+        raw = group["grams"].to_pylist()
+        size = np.array([len(x) // 8 for x in raw], np.int64)
+        grams = np.frombuffer(b"".join(raw), "<u8")
+        owner = np.repeat(np.arange(len(raw)), size)
+        order = np.argsort(grams, kind="stable")
+        new = np.r_[True, grams[order][1:] != grams[order][:-1]] if len(grams) else np.zeros(0, bool)
+        lists, gram = owner[order], np.empty(len(grams), np.int64)
+        gram[order] = np.cumsum(new) - 1
+        start = np.flatnonzero(new)
+        width = np.diff(np.r_[start, len(grams)])
+        first = np.cumsum(size) - size
+        names, inverse, many = np.unique(label, return_inverse=True, return_counts=True)
+        forest, out = Forest(), []
+        for i in np.flatnonzero(inverse != many.argmax()):  # members of the largest component only answer
+            own = gram[first[i] : first[i] + size[i]]
+            n = width[own]
+            at = np.repeat(start[own] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            same = np.bincount(lists[at], minlength=len(raw))
+            for j in np.flatnonzero((100 * same >= percent * (size + size[i] - same)) & (label != label[i])):
+                if forest.union(int(label[i]), int(label[j])):
+                    out.append((max(node[i], node[j]), min(node[i], node[j])))
+        a, b = zip(*out) if out else ((), ())
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return run
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, rows: int = ROWS, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text", chars: np.ndarray = NONBLANK) -> DataFrame:
     """A row per document: id, n_shingles, component_id (least id reachable by links) and kept (its own)."""
     spark = docs.sparkSession
@@ -127,32 +165,23 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, rows: in
         table_.join(twins, ["k1", "k2", "n_shingles"], "left").select("doc", "n_shingles", F.coalesce("rep", "doc").cast("long").alias("class"), F.when(F.coalesce("rep", "doc") == F.col("doc"), F.col("bands")).alias("bands"))
     )
     stashes.drop(table_, twins)
-    bucket_rows = classed.where("bands IS NOT NULL AND doc IS NOT NULL").select(F.explode("bands").alias("band"), F.col("class").alias("node"))
-    hubs = stashes.put(bucket_rows.groupBy("band").agg(F.min("node").alias("hub"), F.count("*").alias("n")).where("n > 1").drop("n"))
+    bucket_rows = classed.where("bands IS NOT NULL AND doc IS NOT NULL").select(F.explode("bands").alias("band"), F.col("class").alias("node"), F.col("n_shingles").alias("size"))
+    hubs = stashes.put(bucket_rows.groupBy("band").agg(F.min("node").alias("hub"), F.count("*").alias("n")).where("n > 1"))
     shared = stashes.put(bucket_rows.join(hubs, "band"))
     stashes.drop(hubs)
     sets = stashes.put(full_sets(docs, shared.select("node").distinct(), words, id_col, text_col, chars))
-    tested = stashes.put(shared.where("node != hub").select(F.col("node").alias("a"), F.col("hub").alias("b")).distinct())
-    links = stashes.put(verified(tested, sets, percent))
-    for turn in range(1, STAR_ROUNDS + 1):
-        found = stashes.put(components(links, stashes))
-        labelled = stashes.put(shared.drop("hub").join(found, "node", "left").select("band", "node", F.coalesce("component", "node").alias("label")))
-        mixed = stashes.put(labelled.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.min(F.struct(F.xxhash64(F.lit(turn), "node"), F.col("node"), F.col("label"))).alias("h")).where("x != y").select("band", F.col("h.node").alias("hub"), F.col("h.label").alias("hub_label")))
-        left = labelled.join(mixed, "band")
-        if turn < STAR_ROUNDS:
-            pairs = left.where("label != hub_label").select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b"))
-        else:
-            left = stashes.put(left.select("band", "node", "label"))
-            other = left.select("band", F.col("node").alias("node2"), F.col("label").alias("label2"))
-            pairs = left.join(other, "band").where("label < label2").select(F.greatest("node", "node2").alias("a"), F.least("node", "node2").alias("b"))
-        fresh = stashes.put(pairs.distinct().join(tested, ["a", "b"], "left_anti"))
-        if fresh.isEmpty() and turn == STAR_ROUNDS:
-            break
-        more = stashes.put(verified(fresh, sets, percent))
-        links, tested = stashes.put(links.unionByName(more)), stashes.put(tested.unionByName(fresh))
-        stashes.drop(labelled, mixed)
+    links = stashes.put(verified(shared.where("node != hub").select(F.col("node").alias("a"), F.col("hub").alias("b")).distinct(), sets, percent))
+    # what the hubs left apart: buckets of more than a pair that still hold several components
+    found = stashes.put(components(links, stashes))
+    labelled = stashes.put(shared.where("n > 2").join(found, "node", "left").select("band", "node", "size", F.coalesce("component", "node").alias("label")))
+    mixed = stashes.put(labelled.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.sum("size").alias("grams_in")).where("x != y").select("band", F.ceil(F.col("grams_in") / CELL_GRAMS).cast("int").alias("chunks")))
+    apart = labelled.join(mixed, "band").join(sets.hint("merge"), "node").withColumn("chunk", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int"))
+    cells = apart.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select("band", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), "node", "label", "grams")
+    more = stashes.put(cells.groupBy("band", "i", "j").applyInArrow(_cell(percent), "a long, b long").distinct())
+    links = stashes.put(links.unionByName(more))
+    stashes.drop(labelled, mixed, more)
     found = stashes.put(components(links, stashes).withColumnRenamed("node", "class"))
-    stashes.drop(sets, shared, links, tested)
+    stashes.drop(sets, shared, links)
     out = classed.join(found, "class", "left").select(F.col("doc").alias(id_col), "n_shingles", F.coalesce("component", "class").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True)))
 
