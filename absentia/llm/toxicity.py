@@ -6,7 +6,7 @@ class-prior-corrected risk
 
     prior * R_pos(+1)  +  max(0, R_unl(-1) - prior * R_pos(-1))
 
-and when a minibatch's second term is below zero its gradient is followed in reverse, which stops the
+and when a minibatch's second term is below zero its discounted gradient is followed in reverse, which stops the
 model from explaining unlabelled positives away.  The class prior is the share of label 1 among labelled
 training rows.  A logistic curve fitted on labelled training rows that the risk did not use maps margins to
 scores, so 0.5 is the even-odds cut.  Samples are bounded by ``positives``, ``unlabelled`` and
@@ -76,7 +76,7 @@ def _take(value, offsets, rows):
 
 
 def fit_toxicity(
-    positive: list[str], unlabelled: list[str], prior: float, calibration: tuple[list[str], np.ndarray], bits: int = BITS, epochs: int = 20, batch: int = 512, rate: float = 0.02, decay: float = 1e-3, least_steps: int = 800, seed: int = 5
+    positive: list[str], unlabelled: list[str], prior: float, calibration: tuple[list[str], np.ndarray], bits: int = BITS, epochs: int = 1, batch: int = 512, rate: float = 0.01, decay: float = 1e-3, least_steps: int = 600, discount: float = 0.1, seed: int = 5
 ) -> ToxicityModel:
     size = 1 << bits
     if not positive or not unlabelled or not 0.0 < prior < 1.0:
@@ -84,15 +84,19 @@ def fit_toxicity(
     pv, po = _rows(positive, bits)
     uv, uo = _rows(unlabelled, bits)
     # Rare indicators can only be remembered, not learnt: keep those that several positives share and
-    # whose texts are, by the class prior, positive at least about as often as not.
+    # whose texts are, by the class prior, positive at least about as often as not, beyond chance.
     seen, there = np.bincount(pv, minlength=size), np.bincount(uv, minlength=size)
-    useful = (seen >= max(2, len(positive) // 250)) & ((seen + 0.0) / len(positive) * prior >= 0.4 * (there + 1.0) / (len(unlabelled) + 1.0))
+    usual = there * (len(positive) / len(unlabelled))
+    useful = (seen >= max(2, len(positive) // 250)) & (seen - usual >= 4.0 * np.sqrt(usual + 0.5)) & ((seen + 0.0) / len(positive) * prior >= 0.4 * (there + 1.0) / (len(unlabelled) + 1.0))
     compact = np.cumsum(useful) - 1
     pv, po = _keep(pv, po, useful)
     uv, uo = _keep(uv, uo, useful)
     n_p, n_u = len(po) - 1, len(uo) - 1
     pv, uv, dim = compact[pv], compact[uv], int(useful.sum())
-    w, b = np.zeros(dim), float(np.log(prior / (1 - prior)))
+    # start from log ratios of the rates among positives and, by the prior, among the rest
+    own, all_ = (seen[useful] + 0.5) / (len(positive) + 1.0), (there[useful] + 0.5) / (len(unlabelled) + 1.0)
+    w = 0.5 * np.log(own / np.maximum((all_ - prior * own) / (1 - prior), 0.05 * all_ + 0.2 / len(unlabelled)))
+    b = float(np.log(prior / (1 - prior)))
     m1, m2, bm1, bm2, t = np.zeros(dim), np.zeros(dim), 0.0, 0.0, 0
     rng = np.random.default_rng(seed)
     steps = max(1, (n_p + n_u) // batch)
@@ -134,12 +138,12 @@ def _keep(value, offsets, useful):
 
 
 def fit_toxicity_model(docs: DataFrame, labels: DataFrame, positives: int = 3_000, unlabelled: int = 9_000, calibration: int = 4_000, **options) -> ToxicityModel:
-    """Fit on bounded samples outside the held-out fold: half the positives train, all labelled rows of the calibration sample that are not among them calibrate."""
+    """Fit on bounded samples outside the held-out fold: three quarters of the positives train, all labelled rows of the calibration sample that are not among them calibrate."""
     pos, _ = labelled_sample(docs, labels, "toxic", positives, value=1)
     cal, y = labelled_sample(docs, labels, "toxic", calibration)
     prior = float(y.mean()) if len(y) else 0.0
     rng = np.random.default_rng(3)
-    train = set(np.array(pos, dtype=object)[rng.permutation(len(pos))[: max(1, len(pos) * 2 // 3)]]) if pos else set()
+    train = set(np.array(pos, dtype=object)[rng.permutation(len(pos))[: max(1, len(pos) * 3 // 4)]]) if pos else set()
     rest = [i for i, t in enumerate(cal) if y[i] == 0 or t not in train]
     kept = [t for t in pos if t in train]
     return fit_toxicity(kept, text_sample(docs, unlabelled), prior, ([cal[i] for i in rest], y[rest]), **options)
