@@ -57,16 +57,18 @@ def map_rows(
     keep: Sequence[str],
     where: str | None = None,
     slice_bytes: int = SLICE_BYTES,
+    reads: Sequence[str] = (),
 ) -> DataFrame:
     """Append ``added`` columns computed by ``fn`` to the columns ``keep`` of ``df``.
 
     ``fn`` gets a slice of rows and returns one array per added column.  An input column that has the
     name of an added one gives way to it.  With ``where`` only rows whose boolean array of that name
-    (returned by ``fn``, not emitted unless added) is true are kept.
+    (returned by ``fn``, not emitted unless added) is true are kept.  ``reads`` names further columns that
+    ``fn`` reads.
     """
     names = [f.name for f in added]
     keep = [c for c in keep if c not in names]
-    need = list(dict.fromkeys([*keep, *([text] if text else [])]))
+    need = list(dict.fromkeys([*keep, *([text] if text else []), *reads]))
     fields = [df.schema[c] for c in keep] + list(added)
     out_types = spark_to_arrow(fields)
 

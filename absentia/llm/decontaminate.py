@@ -162,7 +162,7 @@ def slabs(benchmark: DataFrame, id_col: str, text_col: str, slab_bytes: int) ->
     yield ids, texts
 
 
-_STATE = [T.StructField("_hit", T.BinaryType()), T.StructField("_items", T.ArrayType(T.StringType()))]
+_STATE = [T.StructField("__hit", T.BinaryType()), T.StructField("__items", T.ArrayType(T.StringType()))]
 
 
 def mark(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, window: int = WINDOW, slab_bytes: int = 8 << 20, text_col: str = "text", bench_id: str = "item_id", bench_text: str = "text", only_clean: bool = False) -> DataFrame:
@@ -178,7 +178,7 @@ def mark(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, w
         words = Words(part.column(text_col), ALNUM)
         hit, items = matcher.search(words)
         if state:
-            for d, (packed, names) in enumerate(zip(part.column("_hit").to_pylist(), part.column("_items").to_pylist())):
+            for d, (packed, names) in enumerate(zip(part.column("__hit").to_pylist(), part.column("__items").to_pylist())):
                 lo, hi = words.first[d], words.first[d + 1]
                 hit[lo:hi] |= np.unpackbits(np.frombuffer(packed, np.uint8), count=hi - lo).astype(bool)
                 items[d] = sorted({*items[d], *names})
@@ -189,9 +189,9 @@ def mark(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, w
 
         def step(part: pa.RecordBatch, one=one, k=k) -> dict:
             words, hit, items = hits(part, one.value, k > 0)
-            return {"_hit": pa.array([np.packbits(hit[a:b]).tobytes() for a, b in zip(words.first[:-1], words.first[1:])], pa.binary()), "_items": pa.array(items, pa.list_(pa.string()))}
+            return {"__hit": pa.array([np.packbits(hit[a:b]).tobytes() for a, b in zip(words.first[:-1], words.first[1:])], pa.binary()), "__items": pa.array(items, pa.list_(pa.string()))}
 
-        inner = map_rows(inner, step, _STATE, text_col, list(dict.fromkeys([*keep, text_col])))
+        inner = map_rows(inner, step, _STATE, text_col, list(dict.fromkeys([*keep, text_col])), reads=["__hit", "__items"] if k else [])
     last, state = shared[-1], len(shared) > 1
 
     def finish(part: pa.RecordBatch) -> dict:
@@ -208,11 +208,11 @@ def mark(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, w
         }
 
     added = [T.StructField(n, t()) for n, t in (("n_words", T.LongType), ("n_hit", T.LongType), ("n_items", T.LongType), ("items_sha256", T.StringType), ("contaminated", T.BooleanType))]
-    inner_keep = list(dict.fromkeys([*keep, *(["_hit", "_items"] if state else [])]))
+    inner_keep = list(dict.fromkeys([*keep, *(["__hit", "__items"] if state else [])]))
     if only_clean:
         return map_rows(inner, finish, [], text_col, inner_keep, where="_clean").select(*[F.col(f"`{c}`") for c in keep])
     out = map_rows(inner, finish, added, text_col, inner_keep)
-    return out.drop("_hit", "_items") if state else out
+    return out.drop("__hit", "__items") if state else out
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
