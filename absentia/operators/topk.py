@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import scoring
 from ..functions.scoring import Space
-from ..types import SpatialQuery
+from ..types import QuestionError, SpatialQuery
 
 
 @dataclass
@@ -40,6 +40,8 @@ def at_position(corpus: Corpus, q: SpatialQuery, positions: list[int], model: st
     """Ids at 1-based positions of the order by score, then id (top of the largest position only)."""
     top = scored(corpus, q, model).select("obj_id", "st").orderBy(F.desc("st"), "obj_id").limit(max(positions)).collect()
     top.sort(key=lambda r: (-r.st, r.obj_id))
+    if len(top) < max(positions):
+        raise QuestionError(f"there are only {len(top)} objects")
     return [top[p - 1].obj_id for p in positions]
 
 

@@ -151,8 +151,8 @@ def w13_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A guest who misses one part in a top-3; a merchant who is not in a top-10."""
     parts = Bench(spark, corpus("parts", spark, sf_dir))
     merchants = Bench(spark, corpus("suppliers", spark, sf_dir))
-    words = frequent_words(merchants.plain.objects, 3)
-    return answers(spark, [("hotel", M.bound_prune(parts.question(PARTS_WORDS, (16,), 3), parts.tree)), ("merchant", M.bound_prune(merchants.question(words, (31,), 10), merchants.tree))])
+    words, n = frequent_words(merchants.plain.objects, 3), merchants.plain.space.n
+    return answers(spark, [("hotel", M.bound_prune(parts.question(PARTS_WORDS, (16,), 3), parts.tree)), ("merchant", M.bound_prune(merchants.question(words, (min(31, n),), min(10, max(1, n // 4))), merchants.tree))])
 
 
 # ---------------------------------------------------------------- measures
