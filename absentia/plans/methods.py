@@ -357,12 +357,3 @@ def sampled(ctx: Context, count: int, base: str = "one_scan", tree: Tree | None
     found = run()
     found.exact, found.method = False, f"sampled_{base}"
     return found
-
-
-def choose(ctx: Context, tree: Tree | None) -> str:
-    """Which method suits: no tree or a tiny corpus: one_scan; too many keywords: a sample; else bound_prune."""
-    if ctx.n > 20:
-        return "sampled"
-    if tree is None or ctx.corpus.space.n <= 1_000:
-        return "one_scan"
-    return "bound_prune"

@@ -183,6 +183,75 @@ def questions(b: Bench, count: int, n_keywords: int = 4, k: int = 10, rank: int
     return out
 
 
+def settings(name: str, b: Bench, count: int = 20, seed: int = 42) -> dict[str, list[Context]]:
+    """The questions of a workload by parameter value."""
+    ask = lambda **kw: questions(b, count, seed=seed, **kw)
+    plans: dict[str, Callable[[], dict[str, list[Context]]]] = {
+        "w1": lambda: {str(k): ask(k=k, rank=5 * k + 1) for k in (3, 10, 30, 100)},
+        "w2": lambda: {str(n): ask(n_keywords=n) for n in (2, 4, 6, 8)},
+        "w3": lambda: {str(a): ask(alpha=a) for a in (0.1, 0.3, 0.5, 0.7, 0.9)},
+        "w4": lambda: {str(v): ask(lam=v) for v in (0.1, 0.3, 0.5, 0.7, 0.9)},
+        "w5": lambda: {str(r): ask(rank=r) for r in (31, 51, 101, 151, 201)},
+        "w6": lambda: {str(len(p)): [b.question(PARTS_WORDS, p)] for p in W6_POSITIONS},
+        "w7": lambda: {"4": ask()},
+        "w8": lambda: {"4": ask()},
+        "w9": lambda: {"8": [b.question(frequent_words(b.plain.objects, 8))]},
+    }
+    return plans[name]()
+
+
+def variants(name: str) -> dict[str, Callable[[Context, index.Tree], Refined]]:
+    """The methods a workload compares."""
+    if name == "w7":
+        return {f"{m}/{w}": (lambda c, t, m=m, w=w: getattr(M, m)(c, t, workers=w)) for w in (1, 2, 4, 8) for m in ("seq_pruned", "bound_prune")}
+    if name == "w8":
+        flags = [(s, o, k) for s in (False, True) for o in ("mask", "promising") for k in (False, True)]
+        label = lambda s, o, k: "+".join(n for n, on in (("stop", s), ("order", o != "mask"), ("cache", k)) if on) or "none"
+        return {label(*f): (lambda c, t, f=f: M.seq_pruned(c, t, early_stop=f[0], order=f[1], dominator_cache=f[2])) for f in flags}
+    if name == "w9":
+        exact = {"bound_prune": METHODS["bound_prune"], "seq_pruned": METHODS["seq_pruned"], "one_scan": METHODS["one_scan"]}
+        bases = ("seq_plain", "seq_pruned", "bound_prune")
+        return exact | {f"{p}/{m}/{n}": (lambda c, t, p=p, m=m, n=n: M.sampled(c, n, m, t, p)) for p in ("promising", "ordered") for m in bases for n in W9_SIZES}
+    return METHODS
+
+
+def run_workload(name: str, b: Bench, count: int = 20, seed: int = 42) -> DataFrame:
+    """Measures of a workload: a row per setting, question and method."""
+    return measure(b, name, settings(name, b, count, seed), variants(name))
+
+
+def scale_measures(spark: SparkSession, objects: DataFrame) -> DataFrame:
+    """Cost measures of the methods on growing subsets."""
+    full = Corpus.of(objects.persist())
+    m = at_position(full, SpatialQuery(*full.space.centre, LINE_WORDS), [W10_POSITION])[0]
+    out = None
+    for share in W10_SHARES:
+        b = Bench(spark, subset(objects, share, m))
+        rows = measure(b, "w10", {str(share): [b.question(LINE_WORDS, ids=(m,))]})
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def bound_slack(b: Bench, c: Context) -> DataFrame:
+    """Tightness of the dominator bounds by level: mean of (most - truth) and (truth - fewest) under the original keywords."""
+    import numpy as np
+
+    from ..functions import bounds
+    from .reader import TreeReader
+
+    r, rows = TreeReader(c, b.tree), []
+    bar = c.st_missing([c.mask0])[0]
+    for level, nodes in (r.kept or {}).items():
+        near, far = r.distances(nodes)
+        hi, lo = bounds.box_kernel(nodes, near, far, np.array([c.mask0]), int(c.m_bits[0]), int(c.m_len[0]), float(c.m_dist[0]), c.question.query.alpha, c.question.model)
+        width = b.tree.capacity ** (level - 1)
+        for i, node in enumerate(nodes.ids.tolist()):
+            bits_, n, d = r.objects(np.arange(node * width, (node + 1) * width))
+            truth = int((c.st_objects(c.mask0, bits_, n, d) > bar[0]).sum())
+            rows.append((level, int(hi[i, 0]) - truth, truth - int(lo[i, 0])))
+    return b.spark.createDataFrame(rows, "level int, above long, below long").groupBy("level").agg(F.count("*").alias("nodes"), F.avg("above").alias("above"), F.avg("below").alias("below"), F.min("above").alias("least_above"), F.min("below").alias("least_below"))
+
+
 def measured(workload: str, param: str, method: str, qid: int, run: Callable[[], Refined]) -> tuple:
     began = time.perf_counter()
     r = run()

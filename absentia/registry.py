@@ -11,8 +11,10 @@ from . import oracle as O
 from .functions import bounds, candidates, penalty, scoring
 from .index import tree as index
 from .operators import topk
-from .plans import methods as M
+from .plans import extensions, methods as M
 from .plans import workloads as W
+from .plans.distributed import bound_prune_spark
+from .plans.planner import answer
 from .sources.tables import CORPORA, corpus, corpus_sql
 from .types import SpatialQuery
 
@@ -321,6 +323,9 @@ _METHODS = {
     "answer_bound_single": lambda b, c: M.bound_prune(c, b.tree, batched=False),
     "answer_bound_batched": lambda b, c: M.bound_prune(c, b.tree),
     "answer_bound_parallel": lambda b, c: M.bound_prune(c, b.tree, workers=4),
+    "answer_bound_spark": lambda b, c: bound_prune_spark(c, b.tree),
+    "answer_bound_spark_single": lambda b, c: bound_prune_spark(c, b.tree, batched=False),
+    "answer_planned": lambda b, c: answer(c, b.tree),
     "answer_one_scan": lambda b, c: M.one_scan(c),
 }
 for _name, _run in _METHODS.items():
@@ -421,6 +426,51 @@ query("w10_scale", _union([_tagged(_w10_sql(s), str(s)) for s in W.W10_SHARES]))
 query("w13_scenarios")(W.w13_answers)
 
 
+@query("answer_bound_spark_multi", O.answer_sql("parts", P, (20, 35, 51)))
+def _spark_multi(spark, sf_dir):
+    b = _bench(spark, sf_dir, "parts")
+    return _row(spark, bound_prune_spark(b.question(P, (20, 35, 51)), b.tree))
+
+
+_ALPHAS = ", ".join(f"({(i + 1) / 10!r})" for i in range(9))
+
+
+@query(
+    "refine_alpha",
+    f"""WITH {O.space('parts')}, {O.scored(P, 0.5)}, {O.ranked()}, g AS (SELECT a::DOUBLE AS alpha FROM (VALUES {_ALPHAS}) v(a)), s AS MATERIALIZED (SELECT alpha, obj_id, alpha * (1.0 - d) + (1.0 - alpha) * t AS st FROM scored, g)
+SELECT alpha, round(abs(alpha - 0.5), 9) AS moved, (SELECT count(*) FROM s WHERE s.alpha = g.alpha AND s.st > (SELECT st FROM s m WHERE m.alpha = g.alpha AND m.obj_id = (SELECT obj_id FROM ranked WHERE pos = 51))) + 1 AS rank FROM g""",
+)
+def _alpha(spark, sf_dir):
+    b = _bench(spark, sf_dir, "parts")
+    return extensions.refine_alpha(b.plain, b.question(P).question).select("alpha", "moved", "rank")
+
+
+@query("refine_location")
+def _location(spark, sf_dir):
+    b = _bench(spark, sf_dir, "parts")
+    return extensions.refine_location(b.plain, b.question(P).question)
+
+
+@query("refine_both")
+def _both(spark, sf_dir):
+    b = _bench(spark, sf_dir, "parts")
+    return extensions.refine_both(b.plain, b.question(P).question)
+
+
+@query("bound_slack")
+def _slack(spark, sf_dir):
+    b = _bench(spark, sf_dir, "orders")
+    return W.bound_slack(b, b.question(O4))
+
+
+@query("penalty_loss")
+def _loss(spark, sf_dir):
+    """Penalty loss and time saved of samples against the exact method."""
+    b = _bench(spark, sf_dir, "parts")
+    runs = {"bound_prune": W.METHODS["bound_prune"]} | {f"sampled/{t}": (lambda c, tree, t=t: M.sampled(c, t, "bound_prune", tree)) for t in (20, 50, 100)}
+    return W.losses(W.measure(b, "w9", {"4": [b.question(P, (20, 35, 51))]}, runs), "bound_prune", [r for r in runs if r != "bound_prune"])
+
+
 @query("w1_measures")
 def _measures(spark, sf_dir):
     """Averages of time, page reads and work of the methods on seeded questions."""

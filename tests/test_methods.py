@@ -83,8 +83,6 @@ def test_edges(spark):
         assert M.bound_prune(c, b.tree).row() == want == M.seq_pruned(c, b.tree).row()
         if lam == 0.0:
             assert want[6] == 0.0 and want[1] == c.mask0
-    none = bind(b.corpus, Question(SpatialQuery(0.5, 0.5, (), 3, 0.5), tuple(r.obj_id for r in b.plain.objects.where("doc_len > 2").limit(1).collect()))) if False else None
-    assert none is None
 
 
 def test_rank_all_and_rank_of(spark):
@@ -151,3 +149,35 @@ def test_counters(spark, tiny):
     assert stats["stop+order+cache"]["ranked"] <= stats["order"]["ranked"] <= stats["none"]["ranked"]
     assert M.bound_prune(c, b.tree).stats["nodes"] <= stats["none"]["nodes"]
     assert page_reads([(1, 1, 2), (1, 1, 2), (1, 2, 3)], 4) == 5 and page_reads([(1, 1, 2), (1, 2, 3), (1, 1, 2)], 4) == 7
+
+
+def test_executor_frontier_and_planner(spark, monkeypatch):
+    from absentia.plans import planner, reader
+    from absentia.plans.distributed import bound_prune_spark
+
+    b = W.Bench(spark, make(spark, 90, 11), 4)
+    for positions, model in (((20,), "jaccard"), ((15, 30), "dice")):
+        c = b.question(("a", "b"), positions, 4, model=model)
+        want = M.one_scan(c).row()
+        assert bound_prune_spark(c, b.tree).row() == want
+        assert planner.choose(c, b.tree) == "one_scan" and planner.answer(c, b.tree).row() == want
+        monkeypatch.setattr(reader, "NODE_LIMIT", 0)
+        monkeypatch.setattr(reader, "OBJECT_LIMIT", 0)
+        assert M.bound_prune(c, b.tree).row() == want == M.seq_pruned(c, b.tree).row()  # nodes and leaves are fetched by id
+        monkeypatch.setattr(reader, "FRONTIER_LIMIT", 8)
+        with pytest.raises(reader.FrontierTooLarge):
+            M.bound_prune(c, b.tree)
+        monkeypatch.undo()
+
+
+def test_many_keywords_are_sampled(spark):
+    words = "abcdefghijklmnopqrstuvwxyz"
+    b = W.Bench(spark, make(spark, 80, 12, words), 8)
+    c = b.question(tuple(words[:22]), (30,), 4)
+    from absentia.plans import planner
+
+    assert planner.choose(c, b.tree) == "sampled"
+    r = planner.answer(c, b.tree)
+    assert not r.exact and r.penalty <= 0.5
+    with pytest.raises(QuestionError):
+        M.one_scan(c)
