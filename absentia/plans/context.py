@@ -116,18 +116,22 @@ def exact_cuts(text: np.ndarray, bar: np.ndarray, alpha: float) -> np.ndarray:
     The score falls with the distance in floating point too, so t is found by bisection over doubles.
     """
     text, bar = np.broadcast_arrays(text, bar)
-    beats = lambda d: blend_np(d, text, alpha) > bar
+    shape, text, bar = text.shape, text.ravel(), bar.ravel()
+    beats = lambda d, at: blend_np(d, text[at], alpha) > bar[at]
+    every = np.arange(len(text))
     guess = 1.0 - (bar - (1.0 - alpha) * text) / alpha
-    lo, hi = np.clip(guess - 1e-9, 0.0, None), np.clip(guess + 1e-9, 1e-300, None)
-    lo = np.where(beats(lo), lo, 0.0)
-    hi = np.where(beats(hi), 1e12, hi)
-    never = ~beats(np.zeros(text.shape))
+    lo, hi = np.maximum(guess - 1e-14 / alpha, 0.0), np.maximum(guess + 1e-14 / alpha, 1e-300)
+    lo = np.where(beats(lo, every), lo, 0.0)
+    hi = np.where(beats(hi, every), 1e12, hi)
+    never = ~beats(np.zeros(len(text)), every)
     a, b = lo.view(np.int64).copy(), hi.view(np.int64).copy()
-    while (b - a > 1).any():
-        mid = a + (b - a) // 2
-        ok = beats(mid.view(np.float64))
-        a, b = np.where(ok, mid, a), np.where(ok, b, mid)
-    return np.where(never, 0.0, b.view(np.float64))
+    live = np.flatnonzero((b - a > 1) & ~never)
+    while len(live):
+        mid = a[live] + (b[live] - a[live]) // 2
+        ok = beats(mid.view(np.float64), live)
+        a[live], b[live] = np.where(ok, mid, a[live]), np.where(ok, b[live], mid)
+        live = live[b[live] - a[live] > 1]
+    return np.where(never, 0.0, b.view(np.float64)).reshape(shape)
 
 
 def _combined(contexts: list[Context]) -> DataFrame:
