@@ -225,3 +225,14 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.95, window: int = 64,
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_vectors(table(spark, sf_dir, "embeddings"))
+
+
+ORACLE = """
+WITH RECURSIVE v AS MATERIALIZED (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings
+ WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l AS MATERIALIZED (SELECT a.vec_id AS x, b.vec_id AS y FROM v a JOIN v b ON a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.e, b.e) >= 0.95),
+r AS (SELECT vec_id AS i, vec_id AS c FROM embeddings UNION SELECT l.y, r.c FROM r JOIN l ON l.x = r.i WHERE r.c < l.y),
+n AS (SELECT x, count(*) AS n FROM l GROUP BY x)
+SELECT d.vec_id, coalesce(n.n, 0) AS n_links, m.c AS component_id, m.c = d.vec_id AS kept
+FROM embeddings d LEFT JOIN n ON n.x = d.vec_id JOIN (SELECT i, min(c) AS c FROM r GROUP BY i) m ON m.i = d.vec_id
+"""

@@ -19,5 +19,6 @@ QUERIES = {
 
 ORACLES = {
     "op1_wu_manber_decontamination": decontaminate.ORACLE,
+    "op2_sorted_projections": embeddings.ORACLE,
     "op8_circulant_minhash": minhash.ORACLE,
 }
