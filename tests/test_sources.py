@@ -65,3 +65,41 @@ def test_topk_statement(spark, objs):
     rows = topk_sql(spark, "some_objects", 0.0, 0.0, ["a"], 1, 0.5, (3.0, 4.0, 2.0**0.5)).collect()
     assert rows[0].obj_id == 1
     assert SpatialQuery(0, 0, ("a",)).validate()
+
+
+def test_count_map_udf(spark, objs):
+    from absentia.sql import kw_count_map
+
+    assert objs.agg(kw_count_map("doc").alias("m")).first().m == {"a": 1, "b": 1, "c": 1}
+
+
+def test_stream_joins(spark, tiny):
+    from pyspark.sql import functions as F
+
+    from absentia.sources.tables import table
+    from absentia.streaming import streams
+
+    e = table(spark, tiny, "events")
+    kinds = e.select("event_type").distinct().withColumn("kind", F.upper("event_type"))
+    joined = streams.final_state(streams.with_dimension(streams.events(spark, tiny), kinds, "event_type").select("event_id", "kind"), "append")
+    assert joined.where("kind IS NOT NULL").count() == e.count()
+    pairs = streams.final_state(streams.near_in_time(streams.events(spark, tiny), streams.events(spark, tiny), 600), "append")
+    a, b = e.alias("a"), e.alias("b")
+    want = a.join(b, F.expr("a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 600 SECONDS")).count()
+    assert pairs.count() == want
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    from absentia.streaming import streams
+
+    def events(ids_hours):
+        return spark.createDataFrame([(i, f"2024-01-0{1 + h // 24} {h % 24:02d}:10:00", 1, "view", 1.0, "{}") for i, h in ids_hours], "event_id long, t string, user_id long, event_type string, value double, props string").selectExpr("event_id", "cast(t as timestamp) ts", "user_id", "event_type", "value", "props").coalesce(1)
+
+    import time
+
+    folder = str(tmp_path / "events.parquet")
+    for rows in ([(1, 1), (2, 30)], [(3, 40)], [(4, 2), (5, 41)], [(6, 60)]):
+        events(rows).write.mode("append").parquet(folder)
+        time.sleep(1.1)  # files are taken in the order of their times
+    counts, dropped = streams.late_rows(streams.events(spark, folder))
+    assert dropped == 1 and counts.agg({"n": "sum"}).first()[0] == 4
