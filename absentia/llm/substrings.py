@@ -39,7 +39,7 @@ from .graph import Stashes
 
 LENGTH, GRAM = 100, 32
 NO_ID = -(1 << 63)
-_SLICE, _HOLD, _SORT = 1 << 20, 250_000, 2 << 20
+_SLICE, _HOLD, _SORT = 1 << 20, 150_000, 1 << 20
 
 
 def prefix_hash(raw: np.ndarray) -> np.ndarray:
@@ -342,22 +342,23 @@ def _finish(with_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         types = spark_to_arrow([T.StructField("did", T.LongType()), *_OUT, *([T.StructField("kept", T.BinaryType())] if with_text else [])])
         for batch in batches:
-            rows = []
-            for did, text, early, late in zip(*(batch.column(n).to_pylist() for n in ("did", "text", "early", "late"))):
-                raw = (text or "").encode()
-                spans = sorted([(s["at"] >> 8, s["c"]) for s in early or ()] + [(s["start"], s["size"]) for s in late or ()])
-                kept, at, end, n = [], 0, -1, 0
-                for start, size in spans:
-                    if start > end:
-                        n += 1
-                        kept.append(raw[at:start])
-                    end = max(end, start + size)
-                    at = end
-                kept.append(raw[at:] if at else raw)
-                rest = b"".join(kept)
-                rows.append((did, len(raw), len(raw) - len(rest), n, hashlib.sha256(rest).hexdigest(), *([rest] if with_text else [])))
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types.types)], schema=types)
+            for part in slices(batch, "text", _SLICE):
+                rows = []
+                for did, text, early, late in zip(*(part.column(n).to_pylist() for n in ("did", "text", "early", "late"))):
+                    raw = (text or "").encode()
+                    spans = sorted([(s["at"] >> 8, s["c"]) for s in early or ()] + [(s["start"], s["size"]) for s in late or ()])
+                    kept, at, end, n = [], 0, -1, 0
+                    for start, size in spans:
+                        if start > end:
+                            n += 1
+                            kept.append(raw[at:start])
+                        end = max(end, start + size)
+                        at = end
+                    kept.append(raw[at:] if at else raw)
+                    rest = b"".join(kept)
+                    rows.append((did, len(raw), len(raw) - len(rest), n, hashlib.sha256(rest).hexdigest(), *([rest] if with_text else [])))
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types.types)], schema=types)
 
     return run
 
