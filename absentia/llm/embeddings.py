@@ -3,9 +3,14 @@
 Each pass draws random hyperplanes, orders all vectors lexicographically by the concatenated sign bits, and
 compares every vector with the next ``window`` ones in that order, in double precision.  Sorted partitions
 hand their last and first rows to a border group, so windows cross partition bounds.  The number of passes
-follows from the number of vectors, the window and the wanted recall at the threshold angle.  Pairs verified
-in any pass are united into components.  Inside each component every pair is then compared exactly, in
-blocks of bounded size, so a vector's number of links misses none that its component holds.
+follows from the number of vectors, the window and the wanted recall at the threshold angle, were vectors
+spread evenly.  How crowded the order really is shows in the leading bits a key shares with the keys
+``window`` rows away: they give each vector's chance, over the passes, of meeting a partner at the threshold.
+Vectors below the wanted recall are crowded; they go through further passes among themselves while they are
+many (more than ``exact_rows``, for up to ``ROUNDS`` rounds), and those still crowded are compared exactly with
+each other.  A pair with one vector that isn't crowded has that vector's chance.  Pairs verified in any pass
+are united into components.  Inside each component every pair is then compared exactly, in blocks of bounded
+size, so a vector's number of links misses none that its component holds.
 
 Equal vectors are one class before anything is compared; a class counts once and its size is added.
 
@@ -30,6 +35,8 @@ from .common import U64, spark_to_arrow, table
 from .graph import Forest, Stashes, components
 
 BITS = 62
+#: Rounds of passes at most, before the vectors still crowded are compared exactly.
+ROUNDS = 8
 
 
 def passes_for(n: int, window: int, threshold: float, recall: float) -> int:
@@ -71,19 +78,51 @@ def _packed(classes: DataFrame) -> DataFrame:
     return classes.select("id", "n", "k1", "k2", "v").mapInArrow(run, out)
 
 
-def _keyed(units: DataFrame, dim: int, passes: int, seed: int) -> DataFrame:
+def _shared(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Leading bits that keys share."""
+    return BITS - np.frexp((a ^ b).astype(np.float64))[1]
+
+
+def chances(keys: np.ndarray, window: int, threshold: float, opens: bool = True, ends: bool = True) -> np.ndarray:
+    """The chance of each row of one pass's order to have a partner at the threshold angle in its window.
+
+    A partner that first differs at a bit stands after the row if the row's bit is 0, else before it, and is
+    in the window if the row shares fewer bits with the key ``window`` rows that way.  Where the rows given
+    don't reach that far, the order ends there or the other side stands for this one.
+    """
+    n, same = len(keys), 1.0 - math.acos(threshold) / math.pi
+    if n <= window:
+        after = before = np.full(n, -1 if opens and ends else _shared(keys[:1], keys[-1:])[0])
+    else:
+        step = _shared(keys[:-window], keys[window:])
+        after, before = np.full(n, -1), np.full(n, -1)
+        after[:-window], before[window:] = step, step
+        if not ends:
+            after[-window:] = before[-window:]
+        if not opens:
+            before[:window] = after[:window]
+    at, weight = np.arange(BITS), same ** np.arange(BITS) * (1.0 - same)
+    out = np.empty(n)
+    for k in range(0, n, 4096):
+        part = slice(k, k + 4096)
+        bit = (keys[part, None] >> (BITS - 1 - at)) & 1
+        out[part] = (at > np.where(bit == 0, after[part, None], before[part, None])) @ weight
+    return out + same**BITS * (np.minimum(after, before) < BITS)
+
+
+def _keyed(units: DataFrame, dim: int, turns: range, seed: int) -> DataFrame:
     """One row per vector and pass with the pass's ordering key."""
     out = T.StructType([T.StructField("turn", T.IntegerType()), T.StructField("key", T.LongType()), T.StructField("id", T.LongType()), T.StructField("vec", T.BinaryType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weight = (U64(1) << np.arange(BITS - 1, -1, -1).astype(U64)).astype(np.int64)
-        planes = [np.random.default_rng((seed, t)).normal(size=(dim, BITS)) for t in range(passes)]
+        planes = [np.random.default_rng((seed, t)).normal(size=(dim, BITS)) for t in turns]
         for b in batches:
             for at in range(0, b.num_rows, 4096):
                 part = b.slice(at, 4096)
                 x = _matrix(part.column(1))
-                for t in range(passes):
-                    key = (x @ planes[t] > 0) @ weight
+                for t, plane in zip(turns, planes):
+                    key = (x @ plane > 0) @ weight
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(key), t, np.int32)), pa.array(key), part.column(0), part.column(1)], schema=spark_to_arrow(out.fields))
 
     return units.select("id", "vec").mapInArrow(run, out)
@@ -103,27 +142,28 @@ def _windows(x: np.ndarray, ids: np.ndarray, turns: np.ndarray, window: int, thr
     return (np.concatenate(a), np.concatenate(b)) if a else (np.zeros(0, np.int64), np.zeros(0, np.int64))
 
 
-_SCAN = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType()), T.StructField("border", T.LongType()), T.StructField("seat", T.LongType()), T.StructField("turn", T.IntegerType()), T.StructField("vec", T.BinaryType())])
+_SCAN = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType()), T.StructField("border", T.LongType()), T.StructField("seat", T.LongType()), T.StructField("turn", T.IntegerType()), T.StructField("vec", T.BinaryType()), T.StructField("miss", T.DoubleType())])
 
 
 def _scan(window: int, threshold: float):
-    """Links found inside a sorted partition as a spanning forest, and its first and last rows for the border groups."""
+    """Links found inside a sorted partition as a spanning forest, its first and last rows for the border groups, and the log of each row's chance to miss a partner."""
 
-    def rows(a=(), b=(), border=None, seat=None, turn=None, vec=None):
+    def rows(a=(), b=(), border=None, seat=None, turn=None, vec=None, miss=None):
         n = len(a)
         none = lambda kind: pa.nulls(n, kind)
         return pa.RecordBatch.from_arrays(
-            [pa.array(a, pa.int64()), pa.array(b, pa.int64()) if len(b) else none(pa.int64()), none(pa.int64()) if border is None else pa.array(np.full(n, border)), none(pa.int64()) if seat is None else pa.array(seat), none(pa.int32()) if turn is None else pa.array(turn), none(pa.binary()) if vec is None else vec],
+            [pa.array(a, pa.int64()), pa.array(b, pa.int64()) if len(b) else none(pa.int64()), none(pa.int64()) if border is None else pa.array(np.full(n, border)), none(pa.int64()) if seat is None else pa.array(seat), none(pa.int32()) if turn is None else pa.array(turn), none(pa.binary()) if vec is None else vec, none(pa.float64()) if miss is None else pa.array(miss)],
             schema=spark_to_arrow(_SCAN.fields),
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, forest, held = TaskContext.get().partitionId(), Forest(), None
-        opened = False
+        opened, seen = False, []
         for b in batches:
-            b = b.select(["turn", "id", "vec"])
             if not b.num_rows:
                 continue
+            seen.append([b.column(name).to_numpy() for name in ("turn", "key", "id")])
+            b = b.select(["turn", "id", "vec"])
             if held is not None:
                 b = pa.concat_batches([held, b])
             if not opened:  # the first rows meet the last ones of the partition before
@@ -142,6 +182,11 @@ def _scan(window: int, threshold: float):
         hi, lo = forest.edges()
         if len(hi):
             yield rows(hi, lo)
+        if seen:
+            turns, keys, ids = map(np.concatenate, zip(*seen))
+            cuts = [0, *(np.flatnonzero(np.diff(turns)) + 1).tolist(), len(turns)]
+            for at, to in zip(cuts, cuts[1:]):
+                yield rows(ids[at:to], miss=np.log1p(-np.minimum(chances(keys[at:to], window, threshold, at > 0, to < len(turns)), 1 - 1e-9)))
 
     return run
 
@@ -186,7 +231,42 @@ def _degrees(threshold: float):
     return run
 
 
-def near_vectors(vectors: DataFrame, threshold: float = 0.95, window: int = 64, recall: float = 0.99, id_col: str = "vec_id", vec_col: str = "embedding", seed: int = 20, chunk_rows: int = 8192) -> DataFrame:
+def _between(threshold: float):
+    """Linked pairs of components, by all pairs of two chunks of crowded vectors (or of one)."""
+
+    def run(group: pa.Table) -> pa.Table:
+        group = group.combine_chunks()
+        chunk, i, j = group["chunk"].to_numpy(), group["i"][0].as_py(), group["j"][0].as_py()
+        x, own = _matrix(group["vec"].combine_chunks()), group["component"].to_numpy()
+        left, right = np.flatnonzero(chunk == i), np.flatnonzero(chunk == j)
+        step, pairs = max(1, (8 << 20) // max(1, len(right))), [np.zeros((0, 2), np.int64)]
+        for at in range(0, len(left), step):
+            part = left[at : at + step]
+            near = x[part] @ x[right].T >= threshold
+            near &= own[part][:, None] != own[right][None, :]
+            p, q = np.nonzero(near)
+            pairs.append(np.unique(np.stack([own[part][p], own[right][q]], 1), axis=0))
+        a, b = np.unique(np.concatenate(pairs), axis=0).T
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return run
+
+
+def _joined(found: DataFrame, crowd: DataFrame, units: DataFrame, n: int, threshold: float, chunk_rows: int, stashes: Stashes) -> DataFrame:
+    """The components (node, component) with those united that a link between two crowded vectors joins."""
+    rows = units.select("id", "vec").join(crowd, "id").join(found.withColumnRenamed("node", "id"), "id", "left")
+    chunks = max(min(8, math.ceil(n / 1024)), math.ceil(n / chunk_rows))
+    rows = rows.select("vec", F.coalesce("component", "id").alias("component"), F.pmod(F.xxhash64("id", F.lit(5)), F.lit(chunks)).cast("int").alias("chunk"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1)))).select("vec", "component", "chunk", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"))
+    links = stashes.put(rows.groupBy("i", "j").applyInArrow(_between(threshold), "a long, b long"))
+    if links.isEmpty():
+        return found
+    over = components(links, stashes).select(F.col("node").alias("component"), F.col("component").alias("whole"))
+    lone = over.join(found.select("component").distinct(), "component", "left_anti").select(F.col("component").alias("node"), F.col("whole").alias("component"))
+    return stashes.put(found.join(over, "component", "left").select("node", F.coalesce("whole", "component").alias("component")).unionByName(lone))
+
+
+def near_vectors(vectors: DataFrame, threshold: float = 0.95, window: int = 64, recall: float = 0.99, id_col: str = "vec_id", vec_col: str = "embedding", seed: int = 20, chunk_rows: int = 8192, exact_rows: int = 65_536) -> DataFrame:
     """A row per vector: id, n_links, component_id and kept."""
     spark = vectors.sparkSession
     stashes = Stashes(spark)
@@ -196,13 +276,28 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.95, window: int = 64,
     usable = usable.where(F.size("v") == dim).select("id", "v", F.xxhash64("v").alias("k1"), F.xxhash64(F.lit(7), F.reverse("v")).alias("k2"))
     classes = usable.groupBy("k1", "k2").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.min("v").alias("v"))
     units = stashes.put(_packed(classes))
-    passes = passes_for(units.count(), window, threshold, recall)
-    # a hair below the threshold while searching: the last bit of a product depends on how it is blocked
-    order = _keyed(units, dim, passes, seed).repartitionByRange("turn", "key", "id").sortWithinPartitions("turn", "key", "id")
-    scanned = stashes.put(order.mapInArrow(_scan(window, threshold), _SCAN))
-    borders = scanned.where("border IS NOT NULL AND border >= 0").groupBy("border").applyInArrow(_border(window, threshold), "a long, b long")
-    found = stashes.put(components(scanned.where("border IS NULL").select("a", "b").unionByName(borders), stashes))
-    stashes.drop(scanned)
+    rows, crowd, edges, scans, turns = units, None, None, [], 0
+    passes = most = passes_for(units.count(), window, threshold, recall)
+    for _ in range(ROUNDS):
+        order = _keyed(rows, dim, range(turns, turns + passes), seed).repartitionByRange("turn", "key", "id").sortWithinPartitions("turn", "key", "id")
+        scans.append(scanned := stashes.put(order.mapInArrow(_scan(window, threshold), _SCAN)))
+        borders = scanned.where("border IS NOT NULL AND border >= 0").groupBy("border").applyInArrow(_border(window, threshold), "a long, b long")
+        links = scanned.where("b IS NOT NULL").select("a", "b").unionByName(borders)
+        edges = links if edges is None else edges.unionByName(links)
+        turns += passes
+        miss = scanned.where("miss IS NOT NULL").select(F.col("a").alias("id"), "miss")
+        miss = miss if crowd is None else miss.unionByName(crowd)
+        crowd = stashes.put(miss.groupBy("id").agg(F.sum("miss").alias("miss")).where(F.col("miss") > math.log(1.0 - recall)))
+        need = F.coalesce(turns * (math.log(1.0 - recall) / F.nullif("miss", F.lit(0.0)) - 1.0), F.lit(float(most)))
+        tally = crowd.agg(F.count("*").alias("n"), F.percentile_approx(need, 0.5).alias("need")).first()
+        if tally.n <= exact_rows:
+            break
+        passes = max(1, min(most, math.ceil(tally.need)))
+        rows = units.join(crowd.select("id"), "id", "left_semi")
+    found = stashes.put(components(edges, stashes))
+    stashes.drop(*scans)
+    if tally.n > 1:
+        found = _joined(found, crowd.select("id"), units, tally.n, threshold, chunk_rows, stashes)
     # exact degrees inside each component, by pairs of chunks
     share = stashes.put(found.groupBy("component").agg(F.count("*").alias("size")))
     many = F.greatest(F.least(F.lit(16), F.ceil(F.col("size") / 64)), F.ceil(F.col("size") / chunk_rows)).cast("int")

@@ -168,3 +168,26 @@ def test_pages_odd(spark):
     got = {r.page_id: r for r in html_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert got[1].text == got[2].text == "" and got[6].text.count("\n\n") == 2999 and len(got) == 6
     assert html_text.blocks("<p>a&nbsp;b <b>c</b>\n d<br>e<!-- no --><p>f<style>p{}</style>g") == [("a b c d e", ("p",), 0.0), ("fg", ("p",), 0.0)]
+
+
+@pytest.mark.parametrize("exact_rows", [65_536, 100])
+def test_vectors_in_a_crowd(spark, exact_rows):
+    """Links in a hot cluster (cosine 0.8) keep the recall, however the crowded vectors are found."""
+    rng = np.random.default_rng(12)
+    unit = lambda v: v / np.linalg.norm(v, axis=-1, keepdims=True)
+    x = unit(rng.normal(size=(9000, 64)))
+    axis = unit(rng.normal(size=64))
+    side = unit(x[:6000] - np.outer(x[:6000] @ axis, axis))
+    x[:6000] = np.sqrt(0.8) * axis + np.sqrt(0.2) * side
+    for k in range(400):  # a partner at cosine 0.955
+        a = x[k]
+        off = rng.normal(size=64)
+        x[1000 + k] = 0.955 * a + np.sqrt(1 - 0.955**2) * unit(off - (off @ a) * a)
+    near = x @ x.T >= 0.95
+    np.fill_diagonal(near, False)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {r.vec_id: r for r in embeddings.near_vectors(df.repartition(6), exact_rows=exact_rows).collect()}
+    found = sum(got[i].n_links for i in range(len(x)))
+    assert near.sum() >= 800 and near.sum() * 0.985 <= found <= near.sum()
+    root = groups(len(x), np.argwhere(np.triu(near)).tolist())
+    assert np.mean([got[i].component_id == root[i] for i in range(len(x))]) > 0.998
