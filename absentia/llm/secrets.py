@@ -1,10 +1,12 @@
 """Secret scans: fixed patterns, and a character convolutional network over every candidate.
 
 The base patterns find assignments to secret-like names, access keys and long hexadecimal runs; they are
-always reported.  Every other long run of key-like characters is a candidate.  A numpy network (character
-embedding, two convolution widths, max-pooling over the candidate and over its context, a dense layer)
-reads each candidate with the characters around it.  It is trained here on labelled findings: generated
-secrets and harmless look-alikes in generated contexts, so the model is the same for every input.  A logistic curve calibrates its margins, and the reporting threshold is the
+always reported.  Every run of key-like characters, or what base spans leave of it, is a candidate from the
+least length of a base value (8) on.  A numpy network (character embedding, two convolution widths,
+max-pooling over the candidate and over its context, a dense layer) reads each candidate with the characters
+around it: a candidate longer than the body in overlapping views, of which the best counts.  It is trained
+here on labelled findings: generated secrets, alone or inside longer runs, and harmless look-alikes in
+generated contexts, so the model is the same for every input.  A logistic curve calibrates its margins, and the reporting threshold is the
 largest one that keeps ``recall`` of the labelled secrets held back from training.
 
 Defined cases: a null text is empty and has no spans; repeated rows are scanned each; an empty table gives
@@ -36,9 +38,9 @@ KINDS = ("assign", "access", "hex", "learned")
 #: Faster equals of the two patterns whose failing matches cannot hide later ones.
 _ACCESS = re.compile(r"AKIA[A-Z0-9]{12,}")
 _HEX = re.compile(r"[0-9a-f]{32,}")
-_CANDIDATE = re.compile(r"[A-Za-z0-9+/_.=~-]{18,}")
+_CANDIDATE = re.compile(r"[A-Za-z0-9+/_.=~-]{8,}")
 
-BEFORE, BODY, AFTER = 20, 44, 6
+BEFORE, BODY, AFTER, STEP = 20, 44, 6, 11
 SPAN = BEFORE + BODY + AFTER
 
 
@@ -51,15 +53,25 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 
 
 def candidates(text: str, taken: list[tuple[int, int, str]]) -> list[tuple[int, int]]:
-    """Long runs of key-like characters that overlap no base span."""
+    """Runs of key-like characters outside the base spans, of the least length of a base value or more."""
     out = []
     for m in _CANDIDATE.finditer(text):
-        a, b = m.span()
-        if not any(x < b and a < y for x, y, _ in taken):
-            out.append((a, b))
+        a, end = m.span()
+        for x, y, _ in taken:
+            if a < y and x < end:
+                if x - a >= LEAST["assign"]:
+                    out.append((a, x))
+                a = y
+        if end - a >= LEAST["assign"]:
+            out.append((a, end))
     return out
 
 
+def views(a: int, b: int) -> list[tuple[int, int]]:
+    """Overlapping pieces of a candidate, none longer than the body, that cover all of it."""
+    return [(at, at + BODY) for at in range(a, b - BODY, STEP)] + [(max(a, b - BODY), b)]
+
+
 # ---------------------------------------------------------------- the network
 
 _CODES = np.full(128, 1, np.uint8)
@@ -69,16 +81,14 @@ N_CODES = 100
 
 
 def windows(text: str, spans: list[tuple[int, int]]) -> np.ndarray:
-    """Character codes of each candidate and its context; 0 is padding, 2 a character beyond ASCII.
-
-    A candidate longer than the body is shown by its two ends.
-    """
-    out = np.zeros((len(spans), SPAN), np.uint8)
-    for row, (a, b) in zip(out, spans):
-        body = text[a:b] if b - a <= BODY else text[a : a + BODY // 2] + text[b - BODY // 2 : b]
-        for at, piece in ((BEFORE - min(a, BEFORE), text[max(0, a - BEFORE) : a]), (BEFORE, body), (BEFORE + BODY, text[b : b + AFTER])):
-            codes = np.frombuffer(piece.encode("utf-32-le", "surrogatepass"), np.uint32)
-            row[at : at + len(codes)] = np.where(codes < 128, _CODES[np.minimum(codes, 127)], 2)
+    """Character codes of each view and its context; 0 is padding, 2 a character beyond ASCII."""
+    chars = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+    codes = np.zeros(len(chars) + BEFORE + SPAN, np.uint8)
+    codes[BEFORE : BEFORE + len(chars)] = np.where(chars < 128, _CODES[np.minimum(chars, 127)], 2)
+    a, b = np.array(spans, np.int64).reshape(-1, 2).T
+    out = np.zeros((len(a), SPAN), np.uint8)
+    out[:, : BEFORE + BODY] = codes[a[:, None] + np.arange(BEFORE + BODY)] * (np.arange(-BEFORE, BODY) < (b - a)[:, None])
+    out[:, BEFORE + BODY :] = codes[BEFORE + b[:, None] + np.arange(AFTER)]
     return out
 
 
@@ -90,7 +100,19 @@ class SecretModel:
     threshold: float
 
     def margins(self, x: np.ndarray) -> np.ndarray:
-        return _forward(self.weights, x)[0] if len(x) else np.zeros(0)
+        """The network's outputs; what a character adds to a convolution is looked up by its code."""
+        w, pooled = self.weights, []
+        if not len(x):
+            return np.zeros(0)
+        for k in WIDTHS:
+            cells, n = w[f"c{k}"].reshape(k, EMBED, FILTERS), SPAN - k + 1
+            act = (w["e"] @ cells[0] + w[f"d{k}"])[x[:, :n]]
+            for j in range(1, k):
+                act += (w["e"] @ cells[j])[x[:, j : j + n]]
+            cut = BEFORE - k + 1
+            pooled += [np.maximum(act[:, cut:].max(1), 0), np.maximum(act[:, :cut].max(1), 0)]
+        hidden = np.maximum(np.concatenate([*pooled, _summary(x)], 1) @ w["h"] + w["g"], 0)
+        return hidden @ w["o"] + w["b"][0]
 
     def score(self, x: np.ndarray) -> np.ndarray:
         return 1.0 / (1.0 + np.exp(-np.clip(self.slope * self.margins(x) + self.shift, -40, 40)))
@@ -167,7 +189,7 @@ _ALNUM = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
 
 
 def labelled_findings(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
-    """Windows of generated secrets (1) and harmless look-alikes (0) in generated contexts."""
+    """A view each of generated secrets (1), the one that shows most of it, and of harmless look-alikes (0), in generated contexts."""
     rng = np.random.default_rng(seed)
     pick = lambda seq: seq[int(rng.integers(len(seq)))]
     chars = lambda alphabet, k: "".join(alphabet[i] for i in rng.integers(len(alphabet), size=k))
@@ -176,6 +198,14 @@ def labelled_findings(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
     syllable = lambda: pick(starts) * (rng.random() < 0.8) + pick(vowels) + pick(ends) * (rng.random() < 0.6)
     word = lambda: "".join(syllable() for _ in range(int(rng.integers(1, 5))))
 
+    def short() -> str:
+        """A key of fewer than 20 characters, with letters and digits."""
+        k, alphabet = int(rng.integers(8, 20)), pick([_ALNUM, _ALNUM, _ALNUM + "+/", _ALNUM + "-_", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"])
+        while True:
+            out = chars(alphabet, k)
+            if sum(c.isdigit() for c in out) >= 2 and sum(c.isalpha() for c in out) >= 3:
+                return out
+
     def secret() -> str:
         k = int(rng.integers(20, 64))
         body = chars(_ALNUM, k)
@@ -213,17 +243,53 @@ def labelled_findings(n: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
         )()
         return out + word() * (len(out) < 18) + word() * (len(out) < 12) + "andthe" * (len(out) < 14)
 
+    def brief() -> str:
+        """A harmless run of 8 characters or more, mostly fewer than 18."""
+        digits = lambda *sizes: [chars("0123456789", z) for z in sizes]
+        pieces = "the tion ing ly ed er re on an and ou ment mente ado idad queue que ble ness ung keit lich heit ein ver ja lla rr zca eau".split()
+        natural = lambda: "".join(pick(pieces) if rng.random() < 0.7 else syllable() for _ in range(int(rng.integers(2, 6))))
+        while True:
+            w, case = pick([word, natural])(), pick([str.lower, str.upper, str.title])
+            out = pick(
+                [
+                    lambda: case(w) + pick(["", "", ".", "-"]),
+                    lambda: natural().upper() + pick(["", "", "."]),
+                    lambda: case(w + natural()) + pick(["", ".", "..."]),
+                    lambda: pick(["-", "_", ".", "/", "="]).join([case(w), case(word())]),
+                    lambda: pick(["SS", "Ab", "un"]) + w,
+                    lambda: w.title() + word().title(),
+                    lambda: case(w) + pick(["", ".", "-", "_"]) + digits(int(rng.integers(1, 5)))[0],
+                    lambda: digits(int(rng.integers(8, 18)))[0],
+                    lambda: "-".join(digits(*pick([(3, 4), (4, 2, 2), (2, 2, 4), (3, 3, 4), (5, 4)]))),
+                    lambda: ".".join(str(int(x)) for x in rng.integers(0, 256, size=4)),
+                    lambda: f"{w}{int(rng.integers(10))}.example.{pick(['com', 'org', 'net'])}",
+                    lambda: f"{w}.{pick(['txt', 'pdf', 'html', 'py', 'mp3', 'jpg'])}",
+                    lambda: f"20{int(rng.integers(10, 30))}-0{int(rng.integers(1, 9))}-{int(rng.integers(10, 31))}T1{int(rng.integers(9))}",
+                    lambda: pick("-=_.~+/") * int(rng.integers(8, 18)),
+                ]
+            )()
+            if len(out) >= 8:
+                return out
+
     rows, y = [], []
     for k in range(n):
         good = k % 2 == 0
-        body = secret() if good else harmless()
+        kind, first, last = rng.random(), "", ""
+        body = (short() if kind < 0.3 else secret()) if good else (brief() if kind < 0.5 else harmless())
+        if good and rng.random() < 0.25:  # a key inside a longer run
+            first, last = (harmless() + pick("/./=_-") if rng.random() < 0.8 else ""), (pick("/./=_-") + harmless() if rng.random() < 0.8 else "")
+        elif not good and rng.random() < 0.2:
+            body += pick("/./=_-") + harmless()
         if rng.random() < 0.5:
             lead = f"{pick(['key', 'auth', 'bearer', 'credential', 'private', 'access', 'db_pass', 'signature', 'session', 'id', 'see', 'file', 'url', 'name', 'ref'])}{pick([': ', '=', ' = ', ' ', '=\"'])}"
         else:
             lead = " ".join(word() for _ in range(4)) + pick([" ", ". ", ", ", "\n"])
         tail = pick([" ", "\n", '"', ". "]) + word()
-        text = lead + body + tail
-        rows.append(windows(text, [(len(lead), len(lead) + len(body))]))
+        text = lead + first + body + last + tail
+        own = views(len(lead), len(text) - len(tail))
+        a, b = len(lead + first), len(lead + first + body)
+        shown = [min(y, b) - max(x, a) for x, y in own]
+        rows.append(windows(text, [pick([v for v, m in zip(own, shown) if m == max(shown)] if good else own)]))
         y.append(good)
     return np.concatenate(rows), np.array(y, np.float32)
 
@@ -260,12 +326,28 @@ def find(text: str, base: list[tuple[int, int, str]], wide: list[tuple[int, int]
 
 
 def scan_texts(texts: list[str], model: SecretModel) -> tuple[list[list[tuple[int, int, str]]], list[list[tuple[int, int, str]]]]:
-    """(base spans, all spans) of every text; candidates of all the texts are scored together."""
+    """(base spans, all spans) of every text; a candidate scores as its best view."""
     base = [base_spans(t) for t in texts]
     wide = [candidates(t, b) for t, b in zip(texts, base)]
-    rows = [windows(t, c) for t, c in zip(texts, wide) if c]
-    x = np.concatenate(rows) if rows else np.zeros((0, SPAN), np.uint8)
-    good = np.concatenate([model.score(x[i : i + 512]) for i in range(0, len(x), 512)]) >= model.threshold if len(x) else np.zeros(0, bool)
+    found, held, n = [], [], 0
+
+    def score() -> None:
+        x, first = np.concatenate([v for v, _ in held]), np.cumsum([0, *(k for _, own in held for k in own)])[:-1]
+        best = np.concatenate([model.score(x[i : i + 256]) for i in range(0, len(x), 256)])
+        found.append(np.maximum.reduceat(best, first) >= model.threshold)
+        held.clear()
+
+    for t, c in zip(texts, wide):
+        for at in range(0, len(c), 4096):
+            own = [views(a, b) for a, b in c[at : at + 4096]]
+            held.append((windows(t, [v for o in own for v in o]), [len(o) for o in own]))
+            n += len(held[-1][0])
+            if n >= 8192:
+                score()
+                n = 0
+    if held:
+        score()
+    good = np.concatenate(found) if found else np.zeros(0, bool)
     at, every = 0, []
     for t, b, c in zip(texts, base, wide):
         every.append(find(t, b, c, good[at : at + len(c)]))

@@ -194,3 +194,22 @@ def test_words_and_shingles():
     assert w.counts.tolist() == [len(lower(t).split()) for t in texts]
     h, o = common.shingle_sets(w, 3)
     assert np.diff(o).tolist() == [1, 0, 0, 1, 1, 2]
+
+
+def test_secrets_anywhere_in_a_run(spark, documents):
+    """Keys in the middle of long runs, short keys, and what base spans leave of a run; the pipeline's text keeps none."""
+    rng = np.random.default_rng(21)
+    key = lambda n: "".join("ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz0123456789"[i] for i in rng.integers(0, 59, size=n))
+    inner = [f"see https://example.com/pages/articles/reading/list/{k}/comments/archive/older/entries now" for k in map(key, [32] * 40)]
+    short = [f"the key is {k} today" for k in ("x7Kq92Lm4Zt8", "9aZ3kQ7LmX2v", "Qm48vT2xK9wB6r", "k3J9xQ2w")]
+    beside = [f"password=hunter2hunter2~{k} end" for k in map(key, [30] * 10)]
+    texts, secret = inner + short + beside, re.compile(r"list/(\w+)/|key is (\w+)|~(\w+)")
+    out = {r.doc_id: r.text for r in secrets.redact(documents(list(enumerate(texts)))).collect()}
+    kept = [next(filter(None, secret.search(t).groups())) in out[i] for i, t in enumerate(texts)]
+    assert np.mean(kept[:40]) <= 0.05 and not any(kept[40:44]) and np.mean(kept[44:]) <= 0.1
+    assert secrets.candidates("password=hunter2hunter2~abcdefgh x", [(0, 23, "assign")]) == [(23, 32)]
+    for n in (8, 44, 45, 60, 200):
+        own = secrets.views(5, 5 + n)
+        assert own[0][0] == 5 and own[-1][1] == 5 + n and all(b - a <= secrets.BODY for a, b in own) and all(a[1] > b[0] for a, b in zip(own, own[1:]))
+    plain = "A plain sentence about international cooperation, published 2024-05-12 at https://example.com/articles/reading/list/of/the/older/entries.html for 127.0.0.1 users."
+    assert secrets.scan_texts([plain], secrets.train_secret_model())[1] == [[]]
