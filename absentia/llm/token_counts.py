@@ -4,7 +4,8 @@ A piece model whose pieces hold the blank mark only at their start never merges
 blank run, so a text splits there into units that encode alone.  At load time every vocabulary string is
 encoded by the library; those that come back as the one piece are proven whole tokens and count 1
 wherever they appear as a unit.  Only other units are merged by the library, each distinct one once per
-worker (up to ``CACHE`` remembered units).  A model without that property is encoded text by text.
+worker (up to ``CACHE`` remembered units).  A text that holds the blank mark itself is encoded whole, as
+pieces of several marks can cross its blanks.  A model without that property is encoded text by text.
 
 Defined cases: a null text is empty and has 0 tokens; repeated rows and special strings inside texts count
 as the library counts them; an empty table gives no rows.
@@ -61,7 +62,11 @@ class PieceCounter:
         if self.whole is None:
             return np.array([len(x) for x in self.model.encode(texts, num_threads=1)], np.int64)
         split = []
+        marked = [k for k, t in enumerate(texts) if MARK in t]
         for t in texts:
+            if marked and MARK in t:
+                split.append([])
+                continue
             units = t.split(" ")
             if "" in units:  # blank runs, or no text at all
                 units = [u[1:] for u in _UNIT.findall(" " + t)] if t else []
@@ -72,7 +77,10 @@ class PieceCounter:
             new = list(set().union(*split).difference(self.known))
         self.known.update(zip(new, map(len, self.model.encode(new, num_threads=1))))
         get = self.known.__getitem__
-        return np.array([sum(map(get, units)) for units in split], np.int64)
+        out = np.array([sum(map(get, units)) for units in split], np.int64)
+        for k in marked:
+            out[k] = len(self.model.encode(texts[k]))
+        return out
 
 
 def counter(path: str) -> PieceCounter:

@@ -76,6 +76,13 @@ def test_token_counts(spark, documents, odd):
     assert token_counts.count_tokens(documents([]), path).count() == 0
 
 
+def test_token_counts_of_texts_with_the_blank_mark():
+    c = token_counts.counter(_tokenizer_assets.path("piece_bpe_32k.model"))
+    rng = np.random.default_rng(9)
+    texts = ["a ▁ ▂ ▃ b", "▁ ▁", " ▁▁ x ▁", "load ▁▂▃▁ ▁▁ ▁ ok"] + ["".join(rng.choice(list("▁▁  ab▂"), size=30)) for _ in range(200)]
+    assert c.count(texts + ["a b"]).tolist() == [len(x) for x in c.model.encode(texts + ["a b"])]
+
+
 def test_token_cache_is_bounded(monkeypatch):
     monkeypatch.setattr(token_counts, "CACHE", 16_000)
     c = token_counts.PieceCounter(_tokenizer_assets.path("piece_bpe_32k.model"))
