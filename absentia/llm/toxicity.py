@@ -23,9 +23,10 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM, Words, buckets, distinct_rows, fold_of, labelled_sample, map_rows, row_sums, slices, table, text_sample
+from .common import ALNUM, Words, buckets, distinct_rows, fold_column, fold_of, labelled_sample, map_rows, row_sums, slices, table, text_sample
 from .quality import _platt
 
 BITS = 19
@@ -137,11 +138,17 @@ def _keep(value, offsets, useful):
     return value[ok], total[offsets]
 
 
+def class_prior(labels: DataFrame, label: str, id_col: str = "doc_id") -> float:
+    """The share of label 1 among all labelled rows outside the held-out fold; of an id labelled more than once the largest label counts."""
+    rows = labels.where(F.col(label).isNotNull() & F.col(id_col).isNotNull() & (fold_column(id_col) != 0))
+    return float(rows.groupBy(id_col).agg(F.max(F.col(label).cast("int")).alias("_y")).agg(F.avg("_y")).first()[0] or 0.0)
+
+
 def fit_toxicity_model(docs: DataFrame, labels: DataFrame, positives: int = 3_000, unlabelled: int = 9_000, calibration: int = 4_000, **options) -> ToxicityModel:
     """Fit on bounded samples outside the held-out fold: three quarters of the positives train, all labelled rows of the calibration sample that are not among them calibrate."""
     pos, _ = labelled_sample(docs, labels, "toxic", positives, value=1)
     cal, y = labelled_sample(docs, labels, "toxic", calibration)
-    prior = float(y.mean()) if len(y) else 0.0
+    prior = class_prior(labels, "toxic")
     rng = np.random.default_rng(3)
     train = set(np.array(pos, dtype=object)[rng.permutation(len(pos))[: max(1, len(pos) * 3 // 4)]]) if pos else set()
     rest = [i for i, t in enumerate(cal) if y[i] == 0 or t not in train]

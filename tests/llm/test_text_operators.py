@@ -195,6 +195,15 @@ def test_sample_leaves_out_held_out_rows(spark, documents):
     assert len(common.labelled_sample(docs, labels, "quality", 10)[0]) == 10
 
 
+def test_class_prior_counts_all_labels(spark, documents, monkeypatch):
+    seen = []
+    monkeypatch.setattr(toxicity, "fit_toxicity", lambda pos, unl, prior, cal, **o: seen.append(prior))
+    labels = [(i, int(i % 7 == 0)) for i in range(300)] + [(1, 1), (None, 1), (301, None)]
+    toxicity.fit_toxicity_model(documents([(i, f"t{i}") for i in range(302)]), spark.createDataFrame(labels, "doc_id long, toxic int"), calibration=20)
+    want = [int(i % 7 == 0 or i == 1) for i in range(300) if zlib.crc32(str(i).encode()) % 5]
+    assert abs(seen[0] - np.mean(want)) < 1e-12
+
+
 def test_words_and_shingles():
     texts = ["The Quick  brown", None, "", "ü-x", "one", "a b a b a b"]
     w = common.Words(pa.array(texts), common.NONBLANK)
