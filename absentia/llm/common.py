@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Callable, Iterator, Sequence
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -236,48 +237,41 @@ def fold_column(name: str):
     return F.crc32(F.coalesce(F.col(f"`{name}`").cast("string"), F.lit("")).cast("binary")) % FOLDS
 
 
-def labelled_sample(
-    docs: DataFrame, labels: DataFrame, label: str, bound: int, id_col: str = "doc_id", text_col: str = "text", value: int | None = None
-) -> tuple[list[str], np.ndarray]:
-    """At most ``bound`` labelled texts outside the held-out fold (fold 0), chosen by a hash of the id.
+@dataclass
+class Labelled:
+    """A labelled text; place: its rank among the sample of all labels, None if only in a sample of one label."""
 
-    The ids come from a top-k by hash over all labels, so the driver and the broadcast hold no more than
-    ``bound`` rows whatever the table's size.  Rows with a null label or id are left out; of an id that is
-    labelled more than once the largest label counts.
+    text: str
+    y: int
+    place: int | None
+
+
+def labelled_rows(docs: DataFrame, labels: DataFrame, label: str, bounds: dict[int | None, int], id_col: str = "doc_id", text_col: str = "text") -> list[Labelled]:
+    """Labelled texts outside the held-out fold (fold 0), in the order of a hash of the id.
+
+    bounds: how many rows at most with a label, or of all labels (None).  The ids of all samples come from
+    top-k's by hash over the labels, and their texts from one scan of the documents, so the driver and the
+    broadcast hold no more rows than the bounds whatever the tables' size.  Rows with a null label or id are
+    left out; of an id that is labelled more than once the largest label counts.
     """
     rows = labels.where(F.col(label).isNotNull() & F.col(id_col).isNotNull() & (fold_column(id_col) != 0))
-    if value is not None:
-        rows = rows.where(F.col(label) == value)
-    picked = (
-        rows.select(F.col(id_col).alias("_id"), F.col(label).cast("int").alias("_y"), F.xxhash64(F.col(id_col), F.lit(17)).alias("_h"))
-        .orderBy("_h", "_id", F.col("_y").desc())
-        .limit(bound)
-        .groupBy("_id")
-        .agg(F.max("_y").alias("_y"))
-    )
+    rows = rows.groupBy(F.col(id_col).alias("_id")).agg(F.max(F.col(label).cast("int")).alias("_y")).withColumn("_h", F.xxhash64(F.col("_id"), F.lit(17)))
+    picked = None
+    for value, bound in bounds.items():
+        part = (rows if value is None else rows.where(F.col("_y") == value)).orderBy("_h", "_id").limit(bound).withColumn("_all", F.lit(value is None))
+        picked = part if picked is None else picked.unionByName(part)
+    picked = picked.groupBy("_id", "_y", "_h").agg(F.max("_all").alias("_all"))
     got = (
         docs.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{text_col}`").alias("_t"))
         .join(F.broadcast(picked), "_id")
-        .select("_id", "_y", "_t")
+        .select("_id", "_y", "_t", "_h", "_all")
         .toArrow()
         .combine_chunks()
-        .sort_by([("_id", "ascending"), ("_t", "ascending")])
-    )
-    return strings(got["_t"]), np.array(got["_y"].to_pylist(), dtype=np.int64)
-
-
-def text_sample(docs: DataFrame, bound: int, id_col: str = "doc_id", text_col: str = "text") -> list[str]:
-    """At most ``bound`` texts outside the held-out fold, chosen by a hash of the id, without labels."""
-    picked = (
-        docs.where(F.col(f"`{id_col}`").isNotNull() & (fold_column(id_col) != 0))
-        .select(F.col(f"`{id_col}`").alias("_id"), F.xxhash64(F.col(f"`{id_col}`"), F.lit(29)).alias("_h"))
-        .orderBy("_h", "_id")
-        .limit(bound)
-        .select("_id")
-        .distinct()
+        .sort_by([("_h", "ascending"), ("_id", "ascending"), ("_t", "ascending")])
     )
-    got = docs.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{text_col}`").alias("_t")).join(F.broadcast(picked), "_id").toArrow()
-    return strings(got.sort_by([("_id", "ascending")])["_t"])
+    every = got["_all"].to_pylist()
+    place = np.cumsum(every) - 1
+    return [Labelled(t, y, int(k) if ok else None) for t, y, ok, k in zip(strings(got["_t"]), got["_y"].to_pylist(), every, place)]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -7,9 +7,9 @@ loss and blended with the ratios themselves; a logistic curve fitted on a held-b
 sample turns margins into probabilities.  Fitting happens on a bounded labelled sample (``sample_rows``);
 scoring reads every text whole, with no shuffle.
 
-Defined cases: a null text is an empty one and gets the class prior; rows with equal texts get equal
+Defined cases: a null text is an empty one and scores as the curve maps the bias; rows with equal texts get equal
 scores; an empty table gives no rows; without labels of both classes every score is the share of label 1
-(0.5 without labels).
+(0.5 without labels); a class with a single row goes into the fit, and the curve is then fitted on the same rows.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-from .common import NONBLANK, U64, Words, buckets, distinct_rows, fold_of, labelled_sample, map_rows, ngram_hash, row_sums, slices, table
+from .common import NONBLANK, U64, Words, buckets, distinct_rows, fold_of, labelled_rows, map_rows, ngram_hash, row_sums, slices, table
 
 BITS = 18
 
@@ -91,7 +91,11 @@ def fit_quality(texts: list[str], y: np.ndarray, bits: int = BITS, epochs: int =
     order = np.random.default_rng(seed).permutation(len(y))
     held = np.zeros(len(y), bool)
     held[order[: max(2, len(y) // 5)]] = True
-    model = _fit_part(value, offsets, y, np.flatnonzero(~held), bits, epochs, cost, blend, seed)
+    if any(len(np.unique(part)) < 2 for part in (y[held], y[~held])):  # too few rows to hold a part back
+        held[:] = True
+        model = _fit_part(value, offsets, y, np.arange(len(y)), bits, epochs, cost, blend, seed)
+    else:
+        model = _fit_part(value, offsets, y, np.flatnonzero(~held), bits, epochs, cost, blend, seed)
     margin = row_sums(model[0][value], offsets) / np.sqrt(np.maximum(np.diff(offsets), 1)) + model[1]
     slope, shift = _platt(margin[held], y[held])
     full = _fit_part(value, offsets, y, np.arange(len(y)), bits, epochs, cost, blend, seed)
@@ -168,7 +172,8 @@ def _platt(margin: np.ndarray, y: np.ndarray, steps: int = 60) -> tuple[float, f
 
 def fit_quality_model(docs: DataFrame, labels: DataFrame, sample_rows: int = 6_000, **options) -> QualityModel:
     """Fit on at most ``sample_rows`` labelled rows outside the held-out fold."""
-    return fit_quality(*labelled_sample(docs, labels, "quality", sample_rows), **options)
+    rows = labelled_rows(docs, labels, "quality", {None: sample_rows})
+    return fit_quality([r.text for r in rows], np.array([r.y for r in rows], np.int64), **options)
 
 
 def score_quality(docs: DataFrame, model: QualityModel, threshold: float = 0.3, keep: list[str] | None = None, only_good: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -169,7 +169,7 @@ def test_classifiers_held_out(spark, module, label):
     labels = spark.read.parquet(f"{sf}/labels.parquet").select("doc_id", label)
     rows = scored.join(labels, "doc_id").where("held_out").collect()
     y, p = np.array([r[label] for r in rows]), np.array([r.predicted for r in rows])
-    assert (y == p).mean() > 0.96 and p[y == 1].mean() > 0.7
+    assert (y == p).mean() > (0.96 if module is quality else 0.975) and p[y == 1].mean() > (0.7 if module is quality else 0.8)
     assert all(0.0 <= r.score <= 1.0 for r in rows)
 
 
@@ -190,9 +190,11 @@ def test_classifiers_defined_cases(spark, documents, odd, module, label, score):
 def test_sample_leaves_out_held_out_rows(spark, documents):
     docs = documents([(i, f"t{i}") for i in range(200)])
     labels = spark.createDataFrame([(i, i % 2) for i in range(200)], "doc_id long, quality int")
-    texts, _ = common.labelled_sample(docs, labels, "quality", 1000)
-    assert sorted(int(t[1:]) for t in texts) == [i for i in range(200) if zlib.crc32(str(i).encode()) % 5]
-    assert len(common.labelled_sample(docs, labels, "quality", 10)[0]) == 10
+    rows = common.labelled_rows(docs, labels, "quality", {None: 1000})
+    assert sorted(int(r.text[1:]) for r in rows) == [i for i in range(200) if zlib.crc32(str(i).encode()) % 5] and [r.place for r in rows] == list(range(len(rows)))
+    assert all(r.y == int(r.text[1:]) % 2 for r in rows)
+    both = common.labelled_rows(docs, labels, "quality", {None: 10, 1: 20})
+    assert sum(r.place is not None for r in both) == 10 and sum(r.y for r in both) == 20
 
 
 def test_class_prior_counts_all_labels(spark, documents, monkeypatch):
@@ -204,6 +206,78 @@ def test_class_prior_counts_all_labels(spark, documents, monkeypatch):
     assert abs(seen[0] - np.mean(want)) < 1e-12
 
 
+def _toxic_sample(n=600, seed=3):
+    rng = np.random.default_rng(seed)
+    y = (rng.random(n) < 0.3).astype(int)
+    plain, bad = [f"w{k}" for k in range(200)], [f"bad{k}x" for k in range(6)]
+    return [" ".join([*rng.choice(plain, 12), *(rng.choice(bad, 2) if t else [])]) for t in y], y
+
+
+def test_corrected_risk_and_its_gradient():
+    rng = np.random.default_rng(1)
+    rows = [np.sort(rng.choice(7, size=int(rng.integers(0, 6)), replace=False)) for _ in range(50)]
+    make = lambda own: toxicity.Sample(np.concatenate(own), np.cumsum([0, *map(len, own)]), 7)
+    pos, unl, x = make(rows[:20]), make(rows[20:]), np.array([[*(np.isin(np.arange(7), r)), 1.0] for r in rows])
+    for w in (rng.normal(size=8), np.r_[rng.normal(size=7), -6.0], np.r_[np.full(7, 3.0), 0.0]):
+        for prior in (0.2, 0.9):
+            soft = lambda z: np.log1p(np.exp(z)).mean()
+            parts = lambda v: (prior * soft(-x[:20] @ v), soft(x[20:] @ v) - prior * soft(x[:20] @ v))
+            good, negative, g = toxicity.corrected_risk(w, pos, unl, prior)
+            assert np.allclose((good, negative), parts(w))
+            for k in range(8):
+                e = np.eye(8)[k] * 1e-6
+                up, down = parts(w + e), parts(w - e)
+                slope = (sum(up) - sum(down)) / 2e-6 if negative >= 0 else -(up[1] - down[1]) / 2e-6
+                assert abs(slope - g[k]) < 1e-5
+
+
+def test_toxicity_training_improves_on_its_start():
+    texts, y = _toxic_sample()
+    noisy = [t + " w1 w2 w3" if l else t for t, l in zip(texts, y)]
+    pos = [t for t, l in zip(noisy[:300], y[:300]) if l]
+    rest, own = noisy[:300], y[:300]
+    fit = lambda **o: toxicity.fit_toxicity(pos, rest, float(y.mean()), (rest, own), **o)
+    error = lambda m: np.mean((m.score(pa.array(noisy[300:])) >= 0.5) != y[300:])
+    assert error(fit()) <= error(fit(steps=0)) and error(fit()) < 0.05
+
+
+def test_rising_steps():
+    rng = np.random.default_rng(2)
+    z = rng.integers(0, 12, size=60).astype(float)
+    y = (rng.random(60) < z / 12).astype(int)
+    xs, ys = toxicity.rising_steps(z, y)
+    assert (np.diff(xs) >= 0).all() and (np.diff(ys) >= 0).all() and xs[0] == z.min() and xs[-1] == z.max()
+    mean = {v: y[z == v].mean() for v in np.unique(z)}  # pooled blocks: largest of the least averages over runs
+    for v in mean:
+        best = max(min(y[(z >= a) & (z <= b)].mean() for b in mean if b >= v) for a in mean if a <= v)
+        own = (xs[::2] <= v) & (xs[1::2] >= v)
+        n = int(((z >= xs[::2][own][0]) & (z <= xs[1::2][own][0])).sum())
+        assert abs((best * n + 0.5) / (n + 1) - np.interp(v, xs, ys)) < 1e-9
+
+
+def test_quality_fit_reaches_the_dual_optimum():
+    """The coordinate steps end where primal and dual objectives of the squared hinge loss meet."""
+    rng = np.random.default_rng(5)
+    y = (rng.random(80) < 0.5).astype(int)
+    texts = [" ".join(rng.choice(["aa", "bb", "cc", "dd", "EE", "f1"] if t else ["aa", "bb", "gg", "hh", "ii", "j2"], 6)) for t in y]
+    value, offsets = quality._features(texts, 12)
+    w, bias = quality._fit_part(value, offsets, y, np.arange(80), 12, 4000, 1.0, 1.0, 7)
+    x = np.zeros((80, 1 << 12))
+    for i in range(80):
+        x[i, value[offsets[i] : offsets[i + 1]]] = 1.0 / np.sqrt(offsets[i + 1] - offsets[i])
+    counts = [((x[y == k] > 0).sum(0) + 1.0) / ((y == k).sum() + 2.0) for k in (1, 0)]
+    ratio = np.log(counts[0] / counts[1])
+    z, t = np.c_[x * ratio, np.ones(80)], np.where(y == 1, 1.0, -1.0)
+    cost = np.where(y == 1, 0.5 / y.mean(), 0.5 / (1 - y.mean()))
+    own = np.append(np.divide(w, ratio, out=np.zeros_like(w), where=ratio != 0), bias)
+    slack = np.maximum(0.0, 1.0 - t * (z @ own))
+    primal = 0.5 * own @ own + (cost * slack**2).sum()
+    alpha = 2 * cost * slack  # what the optimum demands of the dual variables
+    dual = alpha.sum() - 0.5 * np.sum((z.T @ (alpha * t)) ** 2) - (alpha**2 / (4 * cost)).sum()
+    assert primal - dual < 1e-2 * primal
+    assert np.allclose(w, own[:-1] * ratio)
+
+
 def test_words_and_shingles():
     texts = ["The Quick  brown", None, "", "ü-x", "one", "a b a b a b"]
     w = common.Words(pa.array(texts), common.NONBLANK)
