@@ -6,19 +6,22 @@ same text) is removed; matches never cross texts.  The work is split so that no
 1. Each window of ``length`` bytes has an anchor, the leftmost of its q-grams with the least hash.  Equal
    windows have the same anchor at the same place, so the q-gram of the anchor is their initial bucket.
    Windows in a row that share an anchor are one run.  A task folds its own equal runs before the shuffle.
-2. Runs meet by q-gram bucket, sorted.  Runs of equal content (64-bit hash beside the q-gram's own) repeat
-   the first of them.  A bucket with several contents keeps the first run of each for the next step.
+2. Runs of equal content (64-bit hash beside the q-gram's own) meet and repeat the first of them; no bucket has
+   to meet whole.  Buckets with several contents keep the first run of each for the next step.
 3. The bytes of those runs are fetched from their texts and sorted as suffixes: initial buckets of 8-byte
-   grams are refined by the bucket pointers at offset 8, 16, 32 and 36 in turn (the last reaches 100);
-   pointers found in one round are the sort keys of the next, and suffixes alone in their bucket drop out.
-   Suffixes left in one bucket are equal strings, compared in full; all but the first repeat it.
-   Buckets of more than ``hot_runs`` runs are instead cut into windows, which are folded in each task and
-   then meet by window hash (128 bits), so that no task has to hold such a bucket.
+   grams are refined by the bucket pointers at offset 8, 16, 32 and 64 in turn.  Buckets are refined in batches
+   from the least on, and each batch sorts by the pointers that the batches before it have already updated.
+   Neighbours in the resulting order are compared in full; all but the first of equal strings repeat it.
+   Buckets of more runs than a sort should hold (``bucket_runs``) are refined across tasks instead: each of
+   their windows sorts by the identifiers of its q-grams' buckets at offset 0, q, 2q, ... (128 bits in all),
+   folded in each task before the shuffle.
 
-Removed runs and the rest are exact unions over all three steps.
+Removed runs and the rest are exact unions over all three steps.  Steps 1 and 2 and the buckets refined across
+tasks rest on hashes of 128 bits, all else on bytes.
 
 Defined cases: a null text is empty; texts shorter than ``length`` lose nothing; rows that repeat an id and
-text are one document and each row gets its result; a null id is one document before all others; an empty
+text are one document and each row gets its result; rows that repeat an id with other texts are documents of
+their own, ordered by a hash of the text; rows of a null id come before all others, in the same way; an empty
 table gives no rows.
 """
 
@@ -84,9 +87,9 @@ def anchored_runs(raw: np.ndarray, offsets: np.ndarray, length: int, gram: int)
 
 
 #: Rows on the way: a run (key: q-gram, c: content, at: start * 256 + windows) or a span (at: start * 256, c: length).
-_ROWS = T.StructType([T.StructField(n, T.LongType()) for n in ("key", "c", "doc", "at")])
-_KIND = T.StructType([*_ROWS.fields, T.StructField("kind", T.IntegerType())])
-SPAN, RUN, HOT = 0, 1, 2
+#: A document is its id (doc) and the hash of its text (h).
+_ROWS = T.StructType([T.StructField(n, T.LongType()) for n in ("key", "c", "doc", "h", "at")])
+_ORDER = ["key", "c", "doc", "h", "at"]
 
 
 def _arrow(schema: T.StructType, *columns: np.ndarray) -> pa.RecordBatch:
@@ -94,58 +97,63 @@ def _arrow(schema: T.StructType, *columns: np.ndarray) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c).cast(t) for c, t in zip(columns, types.types)], schema=types)
 
 
-def _joined(doc: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _joined(doc: np.ndarray, h: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, ...]:
     """Spans that touch or overlap in a document become one."""
     if not len(doc):
-        return doc, start, size
-    order = np.lexsort((start, doc))
-    doc, start, end = doc[order], start[order], (start + size)[order]
+        return doc, h, start, size
+    order = np.lexsort((start, h, doc))
+    doc, h, start, end = doc[order], h[order], start[order], (start + size)[order]
+    other = np.r_[True, (doc[1:] != doc[:-1]) | (h[1:] != h[:-1])]
     # sizes within one call differ little, yet a later span may end before an earlier one
-    new = np.ones(len(doc), bool)
-    reach = end.copy()
-    group = np.cumsum(np.r_[True, doc[1:] != doc[:-1]])
-    lift = (group - group[0]) * (int(end.max()) + 1)
+    lift = (np.cumsum(other) - 1) * (int(end.max()) + 1)
     reach = np.maximum.accumulate(end + lift) - lift
-    new[1:] = (doc[1:] != doc[:-1]) | (start[1:] > reach[:-1])
+    new = other.copy()
+    new[1:] |= start[1:] > reach[:-1]
     at = np.flatnonzero(new)
-    return doc[at], start[at], np.r_[reach[at[1:] - 1], reach[-1]] - start[at]
+    return doc[at], h[at], start[at], np.r_[reach[at[1:] - 1], reach[-1]] - start[at]
 
 
-def _first_in_class(cls: tuple[np.ndarray, ...], doc: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Order by class, document and place; head marks each class's first row, later those at another place than the first."""
-    order = np.lexsort((at, doc, *reversed(cls)))
-    head = np.ones(len(order), bool)
-    if len(order):
-        same = np.ones(len(order) - 1, bool)
-        for c in cls:
-            s = c[order]
-            same &= s[1:] == s[:-1]
-        head[1:] = ~same
-    first = order[np.maximum.accumulate(np.where(head, np.arange(len(order)), 0))] if len(order) else order
-    later = ~head & ((doc[order] != doc[first]) | (at[order] != at[first]))
-    return order, head, later
+def _spans(doc: np.ndarray, h: np.ndarray, start: np.ndarray, size: np.ndarray) -> pa.RecordBatch:
+    """Joined spans as rows; their keys spread them evenly."""
+    doc, h, start, size = _joined(doc, h, start, size)
+    return _arrow(_ROWS, mix(doc.view(U64) + start.view(U64)).view(np.int64), size, doc, h, start * 256)
+
+
+def _first_in_class(cls: tuple[np.ndarray, ...], *place: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Order by class, then place (major first); head marks each class's first row, later those at another place than the first."""
+    order = np.lexsort((*reversed(place), *reversed(cls)))
+    return order, *_heads([c[order] for c in cls], [p[order] for p in place])
+
+
+def _heads(cls: list[np.ndarray], place: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Of rows in order: heads of classes, and the rows at another place than their class's head."""
+    n = len(cls[0])
+    head = np.ones(n, bool)
+    if n:
+        head[1:] = np.any([c[1:] != c[:-1] for c in cls], axis=0)
+    first = np.maximum.accumulate(np.where(head, np.arange(n), 0))
+    return head, ~head & np.any([p != p[first] for p in place], axis=0)
 
 
 def _folded(held: list[tuple[np.ndarray, ...]], length: int) -> Iterator[pa.RecordBatch]:
     """Runs of one task: the first of each content goes on as a run, the others as spans."""
     if not held:
         return
-    key, c, doc, start, n = (np.concatenate(x) for x in zip(*held))
-    order, head, later = _first_in_class((key, c), doc, start * 256 + n)
+    key, c, doc, h, start, n = (np.concatenate(x) for x in zip(*held))
+    order, head, later = _first_in_class((key, c), doc, h, start * 256 + n)
     first, again = order[head], order[later]
-    yield _arrow(_ROWS, key[first].view(np.int64), c[first].view(np.int64), doc[first], start[first] * 256 + n[first])
-    d, s, size = _joined(doc[again], start[again], n[again] + length - 1)
-    yield _arrow(_ROWS, mix(d.view(U64) + s.view(U64)).view(np.int64), size, d, s * 256)
+    yield _arrow(_ROWS, key[first].view(np.int64), c[first].view(np.int64), doc[first], h[first], start[first] * 256 + n[first])
+    yield _spans(doc[again], h[again], start[again], n[again] + length - 1)
 
 
-def _map(id_col: str, text_col: str, length: int, gram: int):
+def _map(length: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, rows = [], 0
         for batch in batches:
-            for part in slices(batch, text_col, _SLICE):
-                ids = part.column(id_col).to_numpy(zero_copy_only=False)
-                key, c, text, start, n = anchored_runs(*flat_bytes(part.column(text_col)), length, gram)
-                held.append((key, c, ids[text].astype(np.int64), start, n))
+            for part in slices(batch, "text", _SLICE):
+                ids, h = (part.column(n).to_numpy(zero_copy_only=False).astype(np.int64) for n in ("did", "h"))
+                key, c, text, start, n = anchored_runs(*flat_bytes(part.column("text")), length, gram)
+                held.append((key, c, ids[text], h[text], start, n))
                 rows += len(key)
                 if rows > _HOLD:
                     yield from _folded(held, length)
@@ -156,51 +164,56 @@ def _map(id_col: str, text_col: str, length: int, gram: int):
 
 
 def _by_key(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.Table]:
-    """Sorted batches regrouped so that no key is split over two tables (a key's rows must fit one task)."""
-    held: list[pa.RecordBatch] = []
+    """Sorted batches regrouped so that no key is split over two tables; keys are of fewer rows than ``rows``."""
+    held, n = [], 0
     for batch in batches:
         if not batch.num_rows:
             continue
         held.append(batch)
-        if sum(b.num_rows for b in held) < rows:
+        n += batch.num_rows
+        if n < rows:
             continue
         whole = pa.Table.from_batches(held)
         key = whole["key"].to_numpy()
         cut = int(np.searchsorted(key, key[-1]))
         if cut:
             yield whole.slice(0, cut)
-            held = whole.slice(cut).to_batches()
-        else:
-            held = whole.combine_chunks().to_batches()
+        held, n = whole.slice(cut).to_batches(), whole.num_rows - cut
     if held:
         yield pa.Table.from_batches(held)
 
 
-def _classes(length: int, hot_runs: int):
-    """Runs sorted by key: repeats of a content become spans, first runs of keys with several contents go on."""
+def _classes(length: int, heads: bool):
+    """Runs in the order of _ORDER: repeats of a content become spans, and its first run goes on (with ``heads``).
+
+    Only the first row of the class at hand is carried from batch to batch.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in _by_key(batches, 200_000):
-            key, c, doc, at = (t[n].to_numpy() for n in ("key", "c", "doc", "at"))
-            is_span = at & 255 == 0
-            out = [(key[is_span], c[is_span], doc[is_span], at[is_span], np.full(is_span.sum(), SPAN))]
-            key, c, doc, at = (x[~is_span] for x in (key, c, doc, at))
-            order, head, later = _first_in_class((key, c), doc, at)
-            again = order[later]
-            d, s, size = _joined(doc[again], at[again] >> 8, (at[again] & 255) + length - 1)
-            out.append((np.zeros(len(d), np.int64), size, d, s << 8, np.full(len(d), SPAN)))
-            first = order[head]
-            k = key[first]
-            new = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
-            many = np.repeat(np.diff(np.r_[new, len(k)]), np.diff(np.r_[new, len(k)]))
-            go = first[many > 1]
-            out.append((key[go], c[go], doc[go], at[go], np.where(many[many > 1] > hot_runs, HOT, RUN)))
-            yield _arrow(_KIND, *(np.concatenate(x) for x in zip(*out)))
+        carried: list[np.ndarray] | None = None
+        for batch in batches:
+            cols = [batch.column(batch.schema.get_field_index(n)).to_numpy() for n in _ORDER]
+            span = cols[4] & 255 == 0
+            if span.any():
+                yield _arrow(_ROWS, *(x[span] for x in cols))
+                cols = [x[~span] for x in cols]
+            if not len(cols[0]):
+                continue
+            if carried is not None:
+                cols = [np.concatenate([a, b]) for a, b in zip(carried, cols)]
+            key, c, doc, h, at = cols
+            head, later = _heads([key, c], [doc, h, at])
+            last = int(np.flatnonzero(head)[-1])
+            if heads:
+                first = np.flatnonzero(head)[carried is not None :]
+                yield _arrow(_ROWS, *(x[first] for x in cols))
+            yield _spans(doc[later], h[later], at[later] >> 8, (at[later] & 255) + length - 1)
+            carried = [x[last : last + 1] for x in cols]
 
     return run
 
 
-_PIECE = T.StructType([T.StructField("key", T.LongType()), T.StructField("doc", T.LongType()), T.StructField("at", T.LongType()), T.StructField("body", T.BinaryType())])
+_PIECE = T.StructType([*[T.StructField(n, T.LongType()) for n in ("key", "doc", "h", "at")], T.StructField("body", T.BinaryType())])
 
 
 def _bodies(length: int):
@@ -210,122 +223,145 @@ def _bodies(length: int):
         types = spark_to_arrow(_PIECE.fields)
         for batch in batches:
             for part in slices(batch, "text", _SLICE):
-                keys, docs, ats, bodies = [], [], [], []
-                for doc, text, wants in zip(part.column("did").to_pylist(), part.column("text").to_pylist(), part.column("wants").to_pylist()):
+                rows = []
+                for doc, h, text, wants in zip(*(part.column(n).to_pylist() for n in ("did", "h", "text", "wants"))):
                     raw = (text or "").encode()
                     for w in wants:
                         start, n = w["at"] >> 8, w["at"] & 255
-                        if start + n + length - 1 <= len(raw):
-                            keys.append(w["key"])
-                            docs.append(doc)
-                            ats.append(w["at"])
-                            bodies.append(raw[start : start + n + length - 1])
-                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((keys, docs, ats, bodies), types.types)], schema=types)
+                        rows.append((w["key"], doc, h, w["at"], raw[start : start + n + length - 1]))
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows) if rows else [[]] * 5, types.types)], schema=types)
 
     return run
 
 
-def bucket_pointers(raw: np.ndarray, ends: np.ndarray, depth: int) -> np.ndarray:
-    """Bucket of every position among positions with ``depth`` bytes before their end: equal buckets, equal strings.
-
-    raw: strings one after another; ends: of each position, where its string ends.  A position without enough
-    bytes has a bucket of its own.
-    """
+def _grams(raw: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """The 8 bytes from every position on as a number; bytes beyond the position's end are 0."""
     n = len(raw)
-    room = ends - np.arange(n)
-    gram = np.zeros(n + 8, U64)
+    gram = np.zeros(n, U64)
     padded = np.concatenate([raw, np.zeros(8, np.uint8)]).astype(U64)
     for k in range(8):
-        gram[:n] |= padded[k : k + n] << U64(56 - 8 * k)
-    alone = -1 - np.arange(n)  # pointers of suffixes that are alone in their bucket
-    live = np.flatnonzero(room >= 8)
-    pointer, live = _rebucket(alone.copy(), live, (gram[live],))
+        gram |= padded[k : k + n] << U64(56 - 8 * k)
+    room = ends - np.arange(n)
+    few = np.flatnonzero(room < 8)
+    gram[few] &= ~U64(0) << (U64(64) - U64(8) * room[few].astype(U64))
+    return gram
+
+
+def bucket_pointers(gram: np.ndarray, ends: np.ndarray, depth: int, batches: int = 4) -> np.ndarray:
+    """The place of every suffix's bucket (of its last member) in the order by ``depth`` bytes or more.
+
+    Suffixes of one bucket start equal, 8 bytes at first; a bucket is sorted by its members' pointers as many bytes
+    on.  Batches of buckets follow each other, and pointers that one batch has refined serve the next ones, so
+    the order can reach further than the round asks.  A suffix alone in its bucket has its final place.
+    """
+    n = len(gram)
+    order = np.argsort(gram, kind="stable")
+    pointer = np.empty(n, np.int64)
+    live = _settle(pointer, order, gram[order], np.full(n, n - 1), np.full(n, n))
     reach = 8
     while reach < depth and len(live):
-        step = min(reach, depth - reach)
-        live = live[room[live] >= reach + step]
-        fresh = alone.copy()
-        pointer, live = _rebucket(fresh, live, (pointer[live], pointer[live + step]))
-        reach += step
+        own, kept = pointer[live], []
+        cuts = np.unique(np.searchsorted(own, own[np.arange(0, len(live), -(-len(live) // batches))]))
+        for a, b in zip(cuts, [*cuts[1:], len(live)]):
+            part = live[a:b]
+            bucket, on = pointer[part], part + reach
+            key = bucket * (n + 1) + np.where(on < ends[part], pointer[np.minimum(on, n - 1)] + 1, 0)
+            turn = np.argsort(key, kind="stable")
+            start = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+            size = np.diff(np.r_[start, len(part)])
+            kept.append(_settle(pointer, part[turn], key[turn], bucket, np.repeat(size, size)))
+        live = np.concatenate(kept)
+        reach *= 2
     return pointer
 
 
-def _rebucket(out: np.ndarray, live: np.ndarray, keys: tuple[np.ndarray, ...]) -> tuple[np.ndarray, np.ndarray]:
-    """Sort live positions by keys; a bucket's pointer is the end of its place in the order; singles drop out."""
-    if not len(live):
-        return out, live
-    if len(keys) == 1:
-        order = np.argsort(keys[0], kind="stable")
-    else:
-        order = np.lexsort(keys[::-1])
-    new = np.zeros(len(live), bool)
-    new[0] = True
-    for k in keys:
-        s = k[order]
-        new[1:] |= s[1:] != s[:-1]
+def _settle(pointer: np.ndarray, order: np.ndarray, key: np.ndarray, bucket: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Give suffixes (ordered, in buckets that end at the places ``bucket`` and hold ``size``) the pointers of their parts; the ones that still share theirs."""
+    n = len(order)
+    if not n:
+        return order
+    new = np.r_[True, key[1:] != key[:-1]]
     start = np.flatnonzero(new)
-    size = np.diff(np.r_[start, len(live)])
-    pointer = np.repeat(start + size - 1, size)
-    shared = np.repeat(size > 1, size)
-    places = live[order]
-    out[places[shared]] = pointer[shared]
-    kept = places[shared]
-    kept.sort()
-    return out, kept
+    many = np.diff(np.r_[start, n])
+    head = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+    begin = np.repeat(head, np.diff(np.r_[head, n]))  # where the bucket begins among these rows
+    place = bucket - size + 1 + (np.arange(n) - begin)
+    pointer[order] = np.repeat(place[start + many - 1], many)
+    return order[np.repeat(many > 1, many)]
 
 
-_SPANS = T.StructType([T.StructField("doc", T.LongType()), T.StructField("start", T.LongType()), T.StructField("size", T.LongType())])
+def equal_strings(raw: np.ndarray, ends: np.ndarray, depth: int) -> np.ndarray:
+    """A number for every position whose next ``depth`` bytes occur at another one too, the same for equal bytes; else -1.
 
+    raw: strings one after another; ends: of each position, where its string ends.
+    """
+    gram, out = _grams(raw, ends), np.full(len(raw), -1)
+    place = bucket_pointers(gram, ends, depth)
+    whole = np.flatnonzero(ends - np.arange(len(raw)) >= depth)
+    whole = whole[np.argsort(place[whole], kind="stable")]
+    same = np.arange(len(whole) - 1)
+    for k in [*range(0, depth - 8, 8), depth - 8]:
+        same = same[gram[whole[same] + k] == gram[whole[same + 1] + k]]
+    joins = np.zeros(len(whole) + 1, bool)
+    joins[same + 1] = True
+    shared = joins[:-1] | joins[1:]
+    out[whole[shared]] = np.cumsum(~joins[:-1])[shared]
+    return out
+
+
+_SPANS = T.StructType([T.StructField(n, T.LongType()) for n in ("doc", "h", "start", "size")])
 
-def repeats(docs: np.ndarray, starts: np.ndarray, windows: np.ndarray, bodies: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+
+def repeats(docs: np.ndarray, hashes: np.ndarray, starts: np.ndarray, windows: np.ndarray, bodies: list[bytes], length: int) -> tuple[np.ndarray, ...]:
     """Spans of the runs covered by strings that start earlier, through the suffixes of the runs' bytes."""
     raw = np.frombuffer(b"".join(bodies), np.uint8)
     sizes = windows + length - 1
     begin = np.cumsum(sizes) - sizes
-    pointer = bucket_pointers(raw, np.repeat(begin + sizes, sizes), length)
+    number = equal_strings(raw, np.repeat(begin + sizes, sizes), length)
     place = np.repeat(begin, windows) + np.arange(windows.sum()) - np.repeat(np.cumsum(windows) - windows, windows)
-    doc, start = np.repeat(docs, windows), np.repeat(starts - begin, windows) + place
-    bucket = pointer[place]
-    shared = np.flatnonzero(bucket >= 0)
-    order, _, later = _first_in_class((bucket[shared],), doc[shared], start[shared])
-    again = shared[order[later]]
-    return _joined(doc[again], start[again], np.full(len(again), length))
+    run = np.repeat(np.arange(len(docs)), windows)
+    shared = np.flatnonzero(number[place] >= 0)
+    run, place = run[shared], place[shared]
+    doc, h, start = docs[run], hashes[run], starts[run] - begin[run] + place
+    order, _, later = _first_in_class((number[place],), doc, h, start)
+    again = order[later]
+    return _joined(doc[again], h[again], start[again], np.full(len(again), length))
 
 
 def _refine(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in _by_key(batches, _SORT // (length + 31)):
             at = t["at"].to_numpy()
-            yield _arrow(_SPANS, *repeats(t["doc"].to_numpy(), at >> 8, at & 255, t["body"].to_pylist(), length))
+            yield _arrow(_SPANS, *repeats(t["doc"].to_numpy(), t["h"].to_numpy(), at >> 8, at & 255, t["body"].to_pylist(), length))
 
     return run
 
 
-def _hot(length: int):
-    """Every window of the runs as a run of its own, with a 128-bit hash of the window as its key and content.
+def _apart(length: int, gram: int):
+    """Every window of the runs as a run of its own, keyed by the identifiers of its q-grams' buckets.
 
     Windows that repeat inside the task are folded before they are dealt out, so a window that very many
     texts hold reaches the next step a bounded number of times per task.
     """
+    offsets = [*range(0, length - gram, gram), length - gram]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, rows = [], 0
         for batch in batches:
-            bodies = batch.column(3).to_pylist()
-            at = batch.column(2).to_numpy()
+            doc, h, at = (batch.column(k).to_numpy() for k in (1, 2, 3))
+            bodies = batch.column(4).to_pylist()
             for lo in range(0, len(bodies), 2000):
-                own = bodies[lo : lo + 2000]
-                if not own:
-                    continue
-                raw = np.frombuffer(b"".join(own), np.uint8)
-                n = at[lo : lo + 2000] & 255
+                own = slice(lo, lo + 2000)
+                raw = np.frombuffer(b"".join(bodies[own]), np.uint8)
+                n = at[own] & 255
                 begin = np.cumsum(n + length - 1) - (n + length - 1)
                 nth = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-                place = np.repeat(begin, n) + nth
-                back = len(raw) - place - length
-                one, two = span_hash(prefix_hash(raw), place, place + length), span_hash(prefix_hash(raw[::-1]), back, back + length)
-                doc = np.repeat(batch.column(1).to_numpy()[lo : lo + 2000], n)
-                held.append((one, two, doc, np.repeat(at[lo : lo + 2000] >> 8, n) + nth, np.ones(len(nth), np.int64)))
+                place, prefix = np.repeat(begin, n) + nth, prefix_hash(raw)
+                one, two = np.zeros(len(nth), U64), np.zeros(len(nth), U64)
+                for k in offsets:
+                    bucket = span_hash(prefix, place + k, place + k + gram)
+                    one, two = mix(one + bucket), mix(two * U64(0xD1342543DE82EF95) + mix(bucket + U64(0x9E3779B97F4A7C15)))
+                held.append((one, two, np.repeat(doc[own], n), np.repeat(h[own], n), np.repeat(at[own] >> 8, n) + nth, np.ones(len(nth), np.int64)))
                 rows += len(nth)
                 if rows > _HOLD:
                     yield from _folded(held, length)
@@ -344,11 +380,10 @@ def _finish(with_text: bool):
         for batch in batches:
             for part in slices(batch, "text", _SLICE):
                 rows = []
-                for did, text, early, late in zip(*(part.column(n).to_pylist() for n in ("did", "text", "early", "late"))):
+                for did, text, spans in zip(*(part.column(n).to_pylist() for n in ("did", "text", "spans"))):
                     raw = (text or "").encode()
-                    spans = sorted([(s["at"] >> 8, s["c"]) for s in early or ()] + [(s["start"], s["size"]) for s in late or ()])
                     kept, at, end, n = [], 0, -1, 0
-                    for start, size in spans:
+                    for start, size in sorted((s["start"], s["size"]) for s in spans or ()):
                         if start > end:
                             n += 1
                             kept.append(raw[at:start])
@@ -363,30 +398,33 @@ def _finish(with_text: bool):
     return run
 
 
-def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot_runs: int = 20_000, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bucket_runs: int = 2_000, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """A row per document: id, n_bytes, n_removed, n_spans and kept_sha256 (with_text: also the remaining bytes, ``kept``)."""
     spark = docs.sparkSession
     stashes = Stashes(spark)
-    plain = docs.select(F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(NO_ID)).alias("did"), F.col(f"`{text_col}`").alias("text"))
-    runs = plain.mapInArrow(_map("did", "text", length, gram), _ROWS)
+    plain = docs.select(F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(NO_ID)).alias("did"), F.xxhash64(F.col(f"`{text_col}`")).alias("h"), F.col(f"`{text_col}`").alias("text"))
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
-    by_gram = runs.repartition(parts, "key").sortWithinPartitions("key", "c", "doc", "at")
-    known = stashes.put(by_gram.mapInArrow(_classes(length, hot_runs), _KIND))
-    hot = not known.where(F.col("kind") == HOT).isEmpty()
-
-    def pieces(kind: int) -> DataFrame:
-        wants = known.where(F.col("kind") == kind).groupBy("doc").agg(F.collect_list(F.struct("key", "at")).alias("wants"))
-        return plain.join(wants.hint("merge"), plain.did == wants.doc).select("did", "text", "wants").mapInArrow(_bodies(length), _PIECE)
-
-    late = pieces(RUN).repartition(parts, "key").sortWithinPartitions("key").mapInArrow(_refine(length), _SPANS)
-    if hot:
-        each = pieces(HOT).mapInArrow(_hot(length), _ROWS).repartition(parts, "key").sortWithinPartitions("key", "c", "doc", "at")
-        again = each.mapInArrow(_classes(length, hot_runs), _KIND).where(F.col("kind") == SPAN)
-        late = late.unionByName(again.select("doc", F.shiftright("at", 8).alias("start"), F.col("c").alias("size")))
-    early = known.where(F.col("kind") == SPAN).groupBy("doc").agg(F.collect_list(F.struct("at", "c")).alias("early"))
-    late = late.groupBy("doc").agg(F.collect_list(F.struct("start", "size")).alias("late"))
-    # merge joins at every size: the texts are dealt out by id once and that exchange serves both uses
-    joined = plain.join(early.hint("merge"), plain.did == early.doc, "left").drop("doc").join(late.hint("merge"), F.col("did") == late.doc, "left").select("did", "text", "early", "late")
+
+    def met(runs: DataFrame, heads: bool) -> DataFrame:
+        return runs.repartition(parts, "key", "c").sortWithinPartitions(*_ORDER).mapInArrow(_classes(length, heads), _ROWS)
+
+    known = stashes.put(met(plain.mapInArrow(_map(length, gram), _ROWS), True))
+    is_span = F.col("at").bitwiseAND(F.lit(255)) == 0
+    # buckets of several contents, with their number of runs: counted in the tasks first, joined by merging (a much-met bucket can be split)
+    several = known.where(~is_span).groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    wanted = stashes.put(known.where(~is_span).join(several.hint("merge"), "key").select("key", "doc", "h", "at", (F.col("n") > bucket_runs).alias("large")))
+
+    def pieces(large: bool) -> DataFrame:
+        wants = wanted.where(F.col("large") == large).groupBy("doc", "h").agg(F.collect_list(F.struct("key", "at")).alias("wants")).withColumnRenamed("h", "wh")
+        return plain.join(wants.hint("merge"), (plain.did == wants.doc) & (plain.h == wants.wh)).select("did", "h", "text", "wants").mapInArrow(_bodies(length), _PIECE)
+
+    as_span = [F.col("doc"), F.col("h"), F.shiftright("at", 8).alias("start"), F.col("c").alias("size")]
+    spans = known.where(is_span).select(*as_span).unionByName(pieces(False).repartition(parts, "key").sortWithinPartitions("key").mapInArrow(_refine(length), _SPANS))
+    if not wanted.where("large").isEmpty():
+        spans = spans.unionByName(met(pieces(True).mapInArrow(_apart(length, gram), _ROWS), False).select(*as_span))
+    # merge joins at every size: the texts are dealt out by document once and that exchange serves all uses
+    spans = spans.groupBy("doc", F.col("h").alias("sh")).agg(F.collect_list(F.struct("start", "size")).alias("spans"))
+    joined = plain.join(spans.hint("merge"), (plain.did == spans.doc) & (plain.h == spans.sh), "left").select("did", "text", "spans")
     fields = [T.StructField("did", T.LongType()), *_OUT] + ([T.StructField("kept", T.BinaryType())] if with_text else [])
     out = joined.mapInArrow(_finish(with_text), T.StructType(fields))
     return out.select(F.when(F.col("did") != NO_ID, F.col("did")).cast(docs.schema[id_col].dataType).alias(id_col), *[f.name for f in fields[1:]])

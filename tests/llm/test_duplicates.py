@@ -95,9 +95,16 @@ def test_vectors(spark):
     assert len(got) == len(rows) and embeddings.near_vectors(df.where("vec_id < 0")).count() == 0
 
 
-def covered(rows, length):
-    seen, out = set(), {}
-    for d, t in sorted({(-1 if d is None else d, t) for d, t in rows}, key=lambda r: r[0]):
+def row_hashes(spark, rows):
+    from pyspark.sql import functions as F
+
+    return [r.h for r in spark.createDataFrame([(k, t) for k, (_, t) in enumerate(rows)], "k long, t string").select("k", F.xxhash64("t").alias("h")).orderBy("k").collect()]
+
+
+def covered(spark, rows, length):
+    """(n_bytes, n_removed, n_spans, kept_sha256) of each row; documents are ordered by id, then by the hash of their text."""
+    hashes, seen, done = row_hashes(spark, rows), set(), {}
+    for d, h, t in sorted({(-(1 << 63) if d is None else d, h, t) for (d, t), h in zip(rows, hashes)}, key=lambda r: r[:2]):
         raw = (t or "").encode()
         cov = np.zeros(len(raw), bool)
         for i in range(len(raw) - length + 1):
@@ -107,19 +114,22 @@ def covered(rows, length):
             else:
                 seen.add(w)
         kept = bytes(b for b, c in zip(raw, cov) if not c)
-        out[d] = (len(raw), int(cov.sum()), int((np.diff(np.r_[0, cov.astype(int)]) == 1).sum()), hashlib.sha256(kept).hexdigest())
-    return out
+        done[d, h] = (len(raw), int(cov.sum()), int((np.diff(np.r_[0, cov.astype(int)]) == 1).sum()), hashlib.sha256(kept).hexdigest())
+    return sorted((-(1 << 63) if d is None else d, *done[-(1 << 63) if d is None else d, h]) for (d, _), h in zip(rows, hashes))
 
 
-@pytest.mark.parametrize("hot", [20_000, 2])
-def test_repeated_substrings(documents, hot):
+@pytest.mark.parametrize("runs", [20_000, 2])
+def test_repeated_substrings(spark, documents, runs):
     rng = np.random.default_rng(7)
     text = lambda n: "".join(rng.choice(list("abc dé"), size=n))
     passage, line = text(160), text(101)
     docs = [(i, text(int(rng.integers(0, 250))) + (passage if i % 3 == 0 else "") + text(50) + (line if i % 4 == 0 else "") + text(int(rng.integers(0, 40)))) for i in range(60)]
     docs += [(100, docs[3][1]), (101, docs[3][1][20:180]), (102, "ab" * 300), (103, "ab" * 200), (104, None), (105, ""), (106, "z" * 99), (107, "z" * 100), (108, "z" * 101), (None, passage)]
-    got = {-1 if r.doc_id is None else r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in substrings.remove_repeats(documents(docs).repartition(5), hot_runs=hot).collect()}
-    assert got == covered(docs, 100)
+    # rows of one id: equal texts, unlike texts that share a passage, unlike texts that share nothing
+    one, two = text(150), text(130)
+    docs += [(200, one), (201, one + "XX"), (201, two + "XX" + "y" * 80), (202, text(30) + line), (202, line + text(20)), (202, line + text(20)), (203, one), (203, one), (None, text(120)), (None, passage + text(9))]
+    got = [(-(1 << 63) if r.doc_id is None else r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in substrings.remove_repeats(documents(docs).repartition(5), bucket_runs=runs).collect()]
+    assert sorted(got) == covered(spark, docs, 100)
 
 
 def test_repeated_rows_are_one_document(documents):
@@ -128,17 +138,28 @@ def test_repeated_rows_are_one_document(documents):
     assert substrings.remove_repeats(documents([])).count() == 0
 
 
-def test_bucket_pointers():
+@pytest.mark.parametrize("cuts", [1, 40])
+def test_equal_strings(cuts):
     rng = np.random.default_rng(8)
-    raw = np.frombuffer(bytes(rng.choice(list(b"ab"), size=3000)), np.uint8)
+    raw = np.frombuffer(bytes(rng.choice(list(b"ab\0"), size=3000, p=[0.6, 0.35, 0.05])) + b"ab" * 300 + b"\0" * 200, np.uint8)
+    bounds = np.unique(np.r_[rng.integers(0, len(raw), size=cuts - 1), len(raw)])
+    ends = np.repeat(bounds, np.diff(np.r_[0, bounds]))
     for depth in (8, 24, 100):
-        p = substrings.bucket_pointers(raw, np.full(len(raw), len(raw)), depth)
+        p = substrings.equal_strings(raw, ends, depth)
         seen = {}
-        for i in range(len(raw) - depth + 1):
-            seen.setdefault(raw[i : i + depth].tobytes(), []).append(i)
-        for where in seen.values():
-            own = {int(p[i]) for i in where}
-            assert len(own) == 1 and (len(where) == 1) == (own.pop() < 0)
+        for i in range(len(raw)):
+            if i + depth <= ends[i]:
+                seen.setdefault(raw[i : i + depth].tobytes(), []).append(i)
+            else:
+                assert p[i] == -1
+        numbers = [{int(p[i]) for i in where} for where in seen.values()]
+        assert all(len(own) == 1 and (len(where) == 1) == (min(own) < 0) for own, where in zip(numbers, seen.values()))
+        used = [min(own) for own in numbers if min(own) >= 0]
+        assert len(used) == len(set(used))
+        order = substrings.bucket_pointers(substrings._grams(raw, ends), ends, depth)
+        for i, j in rng.integers(0, len(raw), size=(400, 2)):
+            a, b = (raw[k : min(k + depth, ends[k])].tobytes().ljust(depth, b"\0") for k in (i, j))
+            assert not a < b or order[i] < order[j]
 
 
 def test_pages(spark):
