@@ -14,8 +14,10 @@ size, so a vector's number of links misses none that its component holds.
 
 Equal vectors are one class before anything is compared; a class counts once and its size is added.
 
-Defined cases: vectors that are null, zero, or hold a null or a non-finite component link with nothing, nor
-do those of a length other than the commonest; repeated rows link with each other; a null id links with
+Vectors of unlike lengths have no cosine: each pass orders them by length first, and only equal lengths are compared.
+
+Defined cases: vectors that are null, zero, or hold a null or a non-finite component link with nothing; vectors
+of every length link with those of the same length; repeated rows link with each other; a null id links with
 nothing; an empty table gives no rows.
 """
 
@@ -26,6 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -110,51 +113,66 @@ def chances(keys: np.ndarray, window: int, threshold: float, opens: bool = True,
     return out + same**BITS * (np.minimum(after, before) < BITS)
 
 
-def _keyed(units: DataFrame, dim: int, turns: range, seed: int) -> DataFrame:
+def _runs(*columns: np.ndarray) -> list[tuple[int, int]]:
+    """(from, to) of the stretches of rows on which all columns stay the same."""
+    n = len(columns[0])
+    cuts = np.flatnonzero(np.any([c[1:] != c[:-1] for c in columns], axis=0)) + 1 if n else []
+    return list(zip([0, *cuts], [*cuts, n])) if n else []
+
+
+def _keyed(units: DataFrame, turns: range, seed: int) -> DataFrame:
     """One row per vector and pass with the pass's ordering key."""
-    out = T.StructType([T.StructField("turn", T.IntegerType()), T.StructField("key", T.LongType()), T.StructField("id", T.LongType()), T.StructField("vec", T.BinaryType())])
+    out = T.StructType([T.StructField("turn", T.IntegerType()), T.StructField("dim", T.IntegerType()), T.StructField("key", T.LongType()), T.StructField("id", T.LongType()), T.StructField("vec", T.BinaryType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weight = (U64(1) << np.arange(BITS - 1, -1, -1).astype(U64)).astype(np.int64)
-        planes = [np.random.default_rng((seed, t)).normal(size=(dim, BITS)) for t in turns]
+        planes: dict[int, list[np.ndarray]] = {}
         for b in batches:
-            for at in range(0, b.num_rows, 4096):
-                part = b.slice(at, 4096)
-                x = _matrix(part.column(1))
-                for t, plane in zip(turns, planes):
-                    key = (x @ plane > 0) @ weight
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(key), t, np.int32)), pa.array(key), part.column(0), part.column(1)], schema=spark_to_arrow(out.fields))
+            sizes = pc.binary_length(b.column(1)).to_numpy() // 8
+            for dim in np.unique(sizes).tolist():
+                if dim not in planes:
+                    if len(planes) > 16:
+                        planes.clear()
+                    planes[dim] = [np.random.default_rng((seed, t)).normal(size=(dim, BITS)) for t in turns]
+                own = b if (sizes == dim).all() else b.filter(pa.array(sizes == dim))
+                for at in range(0, own.num_rows, 4096):
+                    part = own.slice(at, 4096)
+                    x = _matrix(part.column(1))
+                    for t, plane in zip(turns, planes[dim]):
+                        key = (x @ plane > 0) @ weight
+                        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(key), t, np.int32)), pa.array(np.full(len(key), dim, np.int32)), pa.array(key), part.column(0), part.column(1)], schema=spark_to_arrow(out.fields))
 
     return units.select("id", "vec").mapInArrow(run, out)
 
 
-def _windows(x: np.ndarray, ids: np.ndarray, turns: np.ndarray, window: int, threshold: float) -> tuple[np.ndarray, np.ndarray]:
-    """Verified pairs among rows at most ``window`` apart in the given order, within a pass; in blocks."""
-    a, b = [], []
+def _windows(vecs: pa.Array, ids: np.ndarray, dims: np.ndarray, turns: np.ndarray, window: int, threshold: float) -> Iterator[tuple[int, int]]:
+    """Verified pairs among rows at most ``window`` apart in the given order, within a pass and a length; in blocks."""
     block = max(window, 256)
-    for at in range(0, len(x), block):
-        to = min(len(x), at + block + window)
-        near = x[at : min(at + block, len(x))] @ x[at:to].T >= threshold
-        i, j = np.nonzero(near)
-        ok = (j > i) & (j - i <= window) & (turns[at + i] == turns[at + j])
-        a.append(ids[at + i[ok]])
-        b.append(ids[at + j[ok]])
-    return (np.concatenate(a), np.concatenate(b)) if a else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+    for lo, hi in _runs(turns, dims):
+        x, own = _matrix(vecs.slice(lo, hi - lo)), ids[lo:hi]
+        for at in range(0, len(x), block):
+            to = min(len(x), at + block + window)
+            i, j = np.nonzero(x[at : at + block] @ x[at:to].T >= threshold)
+            ok = (j > i) & (j - i <= window)
+            yield from zip(own[at + i[ok]].tolist(), own[at + j[ok]].tolist())
 
 
-_SCAN = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType()), T.StructField("border", T.LongType()), T.StructField("seat", T.LongType()), T.StructField("turn", T.IntegerType()), T.StructField("vec", T.BinaryType()), T.StructField("miss", T.DoubleType())])
+_SCAN = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType()), T.StructField("border", T.LongType()), T.StructField("seat", T.LongType()), T.StructField("turn", T.IntegerType()), T.StructField("dim", T.IntegerType()), T.StructField("vec", T.BinaryType()), T.StructField("miss", T.DoubleType())])
 
 
 def _scan(window: int, threshold: float):
     """Links found inside a sorted partition as a spanning forest, its first and last rows for the border groups, and the log of each row's chance to miss a partner."""
 
-    def rows(a=(), b=(), border=None, seat=None, turn=None, vec=None, miss=None):
-        n = len(a)
-        none = lambda kind: pa.nulls(n, kind)
-        return pa.RecordBatch.from_arrays(
-            [pa.array(a, pa.int64()), pa.array(b, pa.int64()) if len(b) else none(pa.int64()), none(pa.int64()) if border is None else pa.array(np.full(n, border)), none(pa.int64()) if seat is None else pa.array(seat), none(pa.int32()) if turn is None else pa.array(turn), none(pa.binary()) if vec is None else vec, none(pa.float64()) if miss is None else pa.array(miss)],
-            schema=spark_to_arrow(_SCAN.fields),
-        )
+    types = spark_to_arrow(_SCAN.fields)
+
+    def rows(**given):
+        """A batch of the given columns (arrays, or one value for all rows); the others are null."""
+        n = len(given["a"])
+        columns = []
+        for t in types:
+            v = given.get(t.name)
+            columns.append(pa.nulls(n, t.type) if v is None else v.cast(t.type) if isinstance(v, pa.Array) else pa.array(np.broadcast_to(v, n).copy(), t.type))
+        return pa.RecordBatch.from_arrays(columns, schema=types)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, forest, held = TaskContext.get().partitionId(), Forest(), None
@@ -162,31 +180,32 @@ def _scan(window: int, threshold: float):
         for b in batches:
             if not b.num_rows:
                 continue
-            seen.append([b.column(name).to_numpy() for name in ("turn", "key", "id")])
-            b = b.select(["turn", "id", "vec"])
+            seen.append([b.column(name).to_numpy() for name in ("turn", "dim", "key", "id")])
+            b = b.select(["turn", "dim", "id", "vec"])
             if held is not None:
                 b = pa.concat_batches([held, b])
+            turns, dims, ids = (b.column(k).to_numpy() for k in range(3))
             if not opened:  # the first rows meet the last ones of the partition before
-                first = b.slice(0, window)
-                yield rows(first.column(1).to_numpy(), (), part - 1, np.arange(len(first)) + window, first.column(0).to_numpy(), first.column(2))
+                n = min(window, len(ids))
+                yield rows(a=ids[:n], border=part - 1, seat=np.arange(n) + window, turn=turns[:n], dim=dims[:n], vec=b.column(3).slice(0, n))
                 opened = True
-            ids, turns = b.column(1).to_numpy(), b.column(0).to_numpy()
-            for p, q in zip(*(v.tolist() for v in _windows(_matrix(b.column(2)), ids, turns, window, threshold))):
+            for p, q in _windows(b.column(3), ids, dims, turns, window, threshold):
                 forest.union(p, q)
             held = b.slice(max(0, b.num_rows - window))
             if len(forest.parent) > 500_000:
-                yield rows(*forest.edges())
+                hi, lo = forest.edges()
+                yield rows(a=hi, b=lo)
                 forest = Forest()
         if held is not None:
-            yield rows(held.column(1).to_numpy(), (), part, np.arange(len(held)) + window - len(held), held.column(0).to_numpy(), held.column(2))
+            n = len(held)
+            yield rows(a=held.column(2), border=part, seat=np.arange(n) + window - n, turn=held.column(0), dim=held.column(1), vec=held.column(3))
         hi, lo = forest.edges()
         if len(hi):
-            yield rows(hi, lo)
+            yield rows(a=hi, b=lo)
         if seen:
-            turns, keys, ids = map(np.concatenate, zip(*seen))
-            cuts = [0, *(np.flatnonzero(np.diff(turns)) + 1).tolist(), len(turns)]
-            for at, to in zip(cuts, cuts[1:]):
-                yield rows(ids[at:to], miss=np.log1p(-np.minimum(chances(keys[at:to], window, threshold, at > 0, to < len(turns)), 1 - 1e-9)))
+            turns, dims, keys, ids = map(np.concatenate, zip(*seen))
+            for at, to in _runs(turns, dims):
+                yield rows(a=ids[at:to], miss=np.log1p(-np.minimum(chances(keys[at:to], window, threshold, at > 0, to < len(turns)), 1 - 1e-9)))
 
     return run
 
@@ -194,10 +213,9 @@ def _scan(window: int, threshold: float):
 def _border(window: int, threshold: float):
     def run(group: pa.Table) -> pa.Table:
         group = group.sort_by("seat").combine_chunks()
-        ids, turns = group["a"].to_numpy(), group["turn"].to_numpy()
-        a, b = _windows(_matrix(group["vec"].combine_chunks()), ids, turns, window, threshold)
+        ids, dims, turns = (group[n].to_numpy() for n in ("a", "dim", "turn"))
         forest = Forest()
-        for p, q in zip(a.tolist(), b.tolist()):
+        for p, q in _windows(group["vec"].combine_chunks(), ids, dims, turns, window, threshold):
             forest.union(p, q)
         hi, lo = forest.edges()
         return pa.table({"a": pa.array(hi, pa.int64()), "b": pa.array(lo, pa.int64())})
@@ -257,8 +275,8 @@ def _joined(found: DataFrame, crowd: DataFrame, units: DataFrame, n: int, thresh
     rows = units.select("id", "vec").join(crowd, "id").join(found.withColumnRenamed("node", "id"), "id", "left")
     chunks = max(min(8, math.ceil(n / 1024)), math.ceil(n / chunk_rows))
     rows = rows.select("vec", F.coalesce("component", "id").alias("component"), F.pmod(F.xxhash64("id", F.lit(5)), F.lit(chunks)).cast("int").alias("chunk"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1)))).select("vec", "component", "chunk", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"))
-    links = stashes.put(rows.groupBy("i", "j").applyInArrow(_between(threshold), "a long, b long"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1)))).select("vec", "component", "chunk", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), F.length("vec").alias("dim"))
+    links = stashes.put(rows.groupBy("dim", "i", "j").applyInArrow(_between(threshold), "a long, b long"))
     if links.isEmpty():
         return found
     over = components(links, stashes).select(F.col("node").alias("component"), F.col("component").alias("whole"))
@@ -266,20 +284,18 @@ def _joined(found: DataFrame, crowd: DataFrame, units: DataFrame, n: int, thresh
     return stashes.put(found.join(over, "component", "left").select("node", F.coalesce("whole", "component").alias("component")).unionByName(lone))
 
 
-def near_vectors(vectors: DataFrame, threshold: float = 0.95, window: int = 64, recall: float = 0.99, id_col: str = "vec_id", vec_col: str = "embedding", seed: int = 20, chunk_rows: int = 8192, exact_rows: int = 65_536) -> DataFrame:
+def near_vectors(vectors: DataFrame, threshold: float = 0.95, window: int = 256, recall: float = 0.99, id_col: str = "vec_id", vec_col: str = "embedding", seed: int = 20, chunk_rows: int = 8192, exact_rows: int = 65_536) -> DataFrame:
     """A row per vector: id, n_links, component_id and kept."""
     spark = vectors.sparkSession
     stashes = Stashes(spark)
     usable = _valid(vectors, id_col, vec_col)
-    sizes = usable.groupBy(F.size("v").alias("dim")).count().orderBy(F.desc("count"), "dim").first()
-    dim = sizes.dim if sizes else 1
-    usable = usable.where(F.size("v") == dim).select("id", "v", F.xxhash64("v").alias("k1"), F.xxhash64(F.lit(7), F.reverse("v")).alias("k2"))
+    usable = usable.select("id", "v", F.xxhash64("v").alias("k1"), F.xxhash64(F.lit(7), F.reverse("v")).alias("k2"))
     classes = usable.groupBy("k1", "k2").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.min("v").alias("v"))
     units = stashes.put(_packed(classes))
     rows, crowd, edges, scans, turns = units, None, None, [], 0
     passes = most = passes_for(units.count(), window, threshold, recall)
     for _ in range(ROUNDS):
-        order = _keyed(rows, dim, range(turns, turns + passes), seed).repartitionByRange("turn", "key", "id").sortWithinPartitions("turn", "key", "id")
+        order = _keyed(rows, range(turns, turns + passes), seed).repartitionByRange("turn", "dim", "key", "id").sortWithinPartitions("turn", "dim", "key", "id")
         scans.append(scanned := stashes.put(order.mapInArrow(_scan(window, threshold), _SCAN)))
         borders = scanned.where("border IS NOT NULL AND border >= 0").groupBy("border").applyInArrow(_border(window, threshold), "a long, b long")
         links = scanned.where("b IS NOT NULL").select("a", "b").unionByName(borders)

@@ -4,12 +4,14 @@ Two permutations make a whole signature: the first scatters shingles over a circ
 second is read off at circularly shifted places, one shift per coordinate.  Coordinates are cut into bands;
 texts that agree on a band share a bucket.
 
-No bucket is expanded into rows of all its pairs.  Texts with equal shingle sets are one class with its
-least id as representative.  In each bucket a hub (the least member) is checked exactly against every other
-member; verified links form components.  Buckets that still hold several components are dealt out in cells
-of two chunks of bounded size; a cell counts the common shingles of its members through an inverted list and
-returns links between components only.  So every pair that shares a bucket is either linked through verified
-links or was itself compared on full sets.
+No bucket is expanded into rows of all its pairs.  Texts with equal shingle sets are one class, named by a hash
+of the set; ids play no part in it, so rows that repeat an id with other texts stay apart.  In each bucket a hub
+(the least member) is checked exactly against every other member; verified links form components.  Buckets that
+still hold several components are cut into chunks of bounded size, and their members outside the bucket's largest
+component into blocks of queries; a cell of one chunk and one block counts the common shingles through an inverted
+list and returns links between components only.  So every pair that shares a bucket is either linked through
+verified links or was itself compared on full sets, and a large group goes once through its chunks for every
+block of those that were left outside of it.
 
 With ``rows`` = 6 and ``bands`` = 20 a pair at Jaccard 0.85 misses every bucket with a chance of 8e-5, one
 at 0.8 with 2e-3 (``bands`` = 32: 3e-5).
@@ -17,22 +19,26 @@ at 0.8 with 2e-3 (``bands`` = 32: 3e-5).
 Joins that carry texts or sets are merge joins at every size, so a small run does what a large one does.
 
 Defined cases: a null text, or one without words, has an empty set and links with nothing; repeated rows
-link with each other; a null id links with nothing; an empty table gives no rows.
+link with each other; rows of one id and unlike texts are documents of their own (each has its component and is
+kept if its id is the component's least); a null id links with nothing; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import NONBLANK, U64, Words, map_rows, mix, shingle_sets, table
+from .common import NONBLANK, U64, Words, map_rows, mix, shingle_sets, slices, table
 from .graph import Forest, Stashes, components
 
 ROWS, BANDS = 6, 20
-CELL_GRAMS = 400_000
+CELL_GRAMS = 200_000
+NAME = 0xA0761D6478BD642F
 
 
 def signature(hashes: np.ndarray, offsets: np.ndarray, size: int) -> np.ndarray:
@@ -66,37 +72,68 @@ def band_keys(sig: np.ndarray, rows: int) -> np.ndarray:
     return out.view(np.int64)
 
 
-_SIGNED = [T.StructField("n_shingles", T.LongType()), T.StructField("k1", T.LongType()), T.StructField("k2", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType()))]
+_SIGNED = [T.StructField("n_shingles", T.LongType()), T.StructField("node", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType()))]
 
 
 def signed(docs: DataFrame, words: int, rows: int, bands: int, id_col: str, text_col: str, chars: np.ndarray) -> DataFrame:
-    """id, n_shingles, a 128-bit key of the shingle set, and the band keys (null for empty sets)."""
+    """id, text_hash, n_shingles, the class of the shingle set, and the band keys (null for empty sets)."""
 
     def run(part: pa.RecordBatch) -> dict:
         hashes, offsets = shingle_sets(Words(part.column(text_col), chars), words)
         n = np.diff(offsets)
-        total = np.zeros((2, len(hashes) + 1), U64)
-        for k, salt in enumerate((0xA0761D6478BD642F, 0xE7037ED1A0B428DB)):
-            np.cumsum(mix(hashes + U64(salt)), out=total[k, 1:])
-        key = (total[:, offsets[1:]] - total[:, offsets[:-1]]).view(np.int64)
         keys = band_keys(signature(hashes, offsets, rows * bands), rows)
         at = np.arange(len(n) + 1, dtype=np.int32) * bands
         lists = pa.ListArray.from_arrays(pa.array(at, pa.int32(), mask=np.append(n == 0, False)), pa.array(keys.ravel()))
-        return {"n_shingles": n.astype(np.int64), "k1": key[0], "k2": key[1], "bands": lists}
+        return {"n_shingles": n.astype(np.int64), "node": set_names(hashes, offsets, NAME), "bands": lists}
 
-    return map_rows(docs, run, _SIGNED, text_col, [id_col])
+    return map_rows(docs.withColumn("text_hash", F.xxhash64(F.col(f"`{text_col}`"))), run, _SIGNED, text_col, [id_col, "text_hash"])
 
 
-def full_sets(docs: DataFrame, nodes: DataFrame, words: int, id_col: str, text_col: str, chars: np.ndarray) -> DataFrame:
-    """(node, grams): the sorted 64-bit shingle hashes of the documents among nodes."""
+def set_names(hashes: np.ndarray, offsets: np.ndarray, salt: int) -> np.ndarray:
+    """A 64-bit hash of each shingle set, by which its class is named."""
+    total = np.zeros(len(hashes) + 1, U64)
+    np.cumsum(mix(hashes + U64(salt)), out=total[1:])
+    return (total[offsets[1:]] - total[offsets[:-1]]).view(np.int64)
 
-    def run(part: pa.RecordBatch) -> dict:
-        hashes, offsets = shingle_sets(Words(part.column("_t"), chars), words)
-        raw = hashes.astype("<u8").tobytes()
-        return {"grams": pa.array([raw[8 * a : 8 * b] for a, b in zip(offsets[:-1], offsets[1:])], pa.binary())}
 
-    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("node"), F.col(f"`{text_col}`").alias("_t")).join(nodes.hint("merge"), "node", "left_semi")
-    return map_rows(own, run, [T.StructField("grams", T.BinaryType())], "_t", ["node"])
+def full_sets(docs: DataFrame, ids: DataFrame, words: int, id_col: str, text_col: str, chars: np.ndarray) -> DataFrame:
+    """(node, grams): class and sorted 64-bit shingle hashes of the documents among ids, each class of an id once."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, done = None, set()
+        for batch in batches:
+            for part in slices(batch, "_t"):
+                hashes, offsets = shingle_sets(Words(part.column("_t"), chars), words)
+                node, raw = set_names(hashes, offsets, NAME), hashes.astype("<u8").tobytes()
+                rows = []
+                for d, k, a, b in zip(part.column("doc").to_pylist(), node.tolist(), offsets[:-1].tolist(), offsets[1:].tolist()):
+                    if d != now:  # the rows of an id follow each other
+                        now, done = d, set()
+                    if b > a and k not in done:
+                        done.add(k)
+                        rows.append((k, raw[8 * a : 8 * b]))
+                k, g = zip(*rows) if rows else ((), ())
+                yield pa.RecordBatch.from_arrays([pa.array(k, pa.int64()), pa.array(g, pa.binary())], ["node", "grams"])
+
+    own = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc"), F.col(f"`{text_col}`").alias("_t")).join(ids.hint("merge"), "doc", "left_semi")
+    return own.sortWithinPartitions("doc").mapInArrow(run, "node long, grams binary")
+
+
+def _sets(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The hashes of a column of sets one after another, and the n+1 offsets of the rows."""
+    column = column.cast(pa.large_binary())
+    offsets = np.frombuffer(column.buffers()[1], np.int64)[column.offset : column.offset + len(column) + 1]
+    raw = column.buffers()[2]
+    data = np.frombuffer(raw, np.uint8)[offsets[0] : offsets[-1]].tobytes() if raw is not None and len(column) else b""
+    return np.frombuffer(data, "<u8"), (offsets - offsets[0]) // 8
+
+
+def alike(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """100 * intersection >= percent * union of two sets without repeats."""
+    both = np.concatenate([x, y])
+    both.sort(kind="stable")
+    same = int(np.count_nonzero(both[1:] == both[:-1]))
+    return 100 * same >= percent * (len(both) - same)
 
 
 def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -106,46 +143,37 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            a, b = batch.column(batch.schema.get_field_index("ga")), batch.column(batch.schema.get_field_index("gb"))
-            ok = np.zeros(batch.num_rows, bool)
-            for k in range(batch.num_rows):
-                x, y = np.frombuffer(a[k].as_py(), "<u8"), np.frombuffer(b[k].as_py(), "<u8")
-                if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
-                    continue
-                both = np.concatenate([x, y])
-                both.sort(kind="stable")
-                same = int((both[1:] == both[:-1]).sum())
-                ok[k] = 100 * same >= percent * (len(both) - same)
+            (x, xo), (y, yo) = (_sets(batch.column(batch.schema.get_field_index(n))) for n in ("ga", "gb"))
+            nx, ny = np.diff(xo), np.diff(yo)
+            ok = 100 * np.minimum(nx, ny) >= percent * np.maximum(nx, ny)
+            for k in np.flatnonzero(ok):
+                ok[k] = alike(x[xo[k] : xo[k + 1]], y[yo[k] : yo[k + 1]], percent)
             yield batch.select(["a", "b"]).filter(pa.array(ok))
 
     return with_sets.select("a", "b", "ga", "gb").mapInArrow(run, "a long, b long")
 
 
 def _cell(percent: int):
-    """Links that join different components among the full sets of one cell (at most one for each pair joined)."""
+    """Links from the queries of a cell to members of other components (at most one for each two components joined)."""
 
     def run(group: pa.Table) -> pa.Table:
         group = group.combine_chunks()
-        node, label = group["node"].to_numpy(), group["label"].to_numpy()
-        raw = group["grams"].to_pylist()
-        size = np.array([len(x) // 8 for x in raw], np.int64)
-        grams = np.frombuffer(b"".join(raw), "<u8")
-        owner = np.repeat(np.arange(len(raw)), size)
-        order = np.argsort(grams, kind="stable")
-        new = np.r_[True, grams[order][1:] != grams[order][:-1]] if len(grams) else np.zeros(0, bool)
-        lists, gram = owner[order], np.empty(len(grams), np.int64)
-        gram[order] = np.cumsum(new) - 1
-        start = np.flatnonzero(new)
-        width = np.diff(np.r_[start, len(grams)])
-        first = np.cumsum(size) - size
-        names, inverse, many = np.unique(label, return_inverse=True, return_counts=True)
+        node, label, query = (group[n].to_numpy() for n in ("node", "label", "query"))
+        grams, offsets = _sets(group["grams"].combine_chunks())
+        size = np.diff(offsets)
+        member = np.flatnonzero(~query)
+        lists = np.repeat(np.arange(len(member)), size[member])
+        own = np.concatenate([grams[offsets[k] : offsets[k + 1]] for k in member]) if len(member) else grams[:0]
+        order = np.argsort(own, kind="stable")
+        own, lists = own[order], lists[order]
         forest, out = Forest(), []
-        for i in np.flatnonzero(inverse != many.argmax()):  # members of the largest component only answer
-            own = gram[first[i] : first[i] + size[i]]
-            n = width[own]
-            at = np.repeat(start[own] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-            same = np.bincount(lists[at], minlength=len(raw))
-            for j in np.flatnonzero((100 * same >= percent * (size + size[i] - same)) & (label != label[i])):
+        for i in np.flatnonzero(query):
+            asked = grams[offsets[i] : offsets[i + 1]]
+            lo = np.searchsorted(own, asked)
+            n = np.searchsorted(own, asked, side="right") - lo
+            at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            same = np.bincount(lists[at], minlength=len(member))
+            for j in member[(100 * same >= percent * (size[member] + size[i] - same)) & (label[member] != label[i])]:
                 if forest.union(int(label[i]), int(label[j])):
                     out.append((max(node[i], node[j]), min(node[i], node[j])))
         a, b = zip(*out) if out else ((), ())
@@ -154,35 +182,52 @@ def _cell(percent: int):
     return run
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, rows: int = ROWS, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text", chars: np.ndarray = NONBLANK) -> DataFrame:
-    """A row per document: id, n_shingles, component_id (least id reachable by links) and kept (its own)."""
+def _cells(labelled: DataFrame, sets: DataFrame) -> DataFrame:
+    """(band, i, j, node, label, query, grams): the members of mixed buckets in chunks i, those outside the largest component also as queries in blocks j."""
+    by_label = labelled.groupBy("band", "label").agg(F.sum("size").alias("s"))
+    bands = by_label.groupBy("band").agg(F.max(F.struct("s", "label")).alias("top"), F.sum("s").alias("all"), F.count("*").alias("labels")).where("labels > 1")
+    parts = lambda n: F.greatest(F.ceil(n / CELL_GRAMS), F.lit(1)).cast("int")
+    bands = bands.select("band", F.col("top.label").alias("top"), parts(F.col("all")).alias("chunks"), parts(F.col("all") - F.col("top.s")).alias("blocks"))
+    of = lambda n, salt: F.pmod(F.xxhash64("node", F.lit(salt)), F.col(n)).cast("int")
+    every = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    as_member = F.transform(every("blocks"), lambda j: F.struct(of("chunks", 1).alias("i"), j.alias("j"), F.lit(False).alias("query")))
+    as_query = F.transform(every("chunks"), lambda i: F.struct(i.alias("i"), of("blocks", 2).alias("j"), F.lit(True).alias("query")))
+    seats = labelled.join(bands, "band").select("band", "node", "label", F.explode(F.when(F.col("label") == F.col("top"), as_member).otherwise(F.concat(as_member, as_query))).alias("seat"))
+    return seats.select("band", "seat.*", "node", "label").join(sets.hint("merge"), "node")
+
+
+def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, rows: int = ROWS, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text", chars: np.ndarray = NONBLANK, with_hash: bool = False) -> DataFrame:
+    """A row per document: id, n_shingles, component_id (least id reachable by links) and kept (its own).
+
+    with_hash adds text_hash, the xxhash64 of the text, which tells rows of one id apart.
+    """
     spark = docs.sparkSession
     stashes = Stashes(spark)
     table_ = stashes.put(signed(docs, words, rows, bands, id_col, text_col, chars).withColumnRenamed(id_col, "doc"))
-    # classes of equal sets
-    twins = stashes.put(table_.where("n_shingles > 0 AND doc IS NOT NULL").groupBy("k1", "k2", "n_shingles").agg(F.min("doc").alias("rep"), F.count("*").alias("n")).where("n > 1").drop("n"))
+    usable = (F.col("n_shingles") > 0) & F.col("doc").isNotNull()
+    # classes of equal sets: the bands go on with the row of the least id
+    twins = stashes.put(table_.where(usable).groupBy("node").agg(F.min("doc").cast("long").alias("rep"), F.count("*").alias("n")).where("n > 1").drop("n"))
     classed = stashes.put(
-        table_.join(twins, ["k1", "k2", "n_shingles"], "left").select("doc", "n_shingles", F.coalesce("rep", "doc").cast("long").alias("class"), F.when(F.coalesce("rep", "doc") == F.col("doc"), F.col("bands")).alias("bands"))
+        table_.withColumn("node", F.when(usable, F.col("node"))).join(twins, "node", "left").withColumn("rep", F.coalesce("rep", F.col("doc").cast("long"))).select("doc", "text_hash", "n_shingles", "node", "rep", F.when(F.col("node").isNotNull() & (F.col("rep") == F.col("doc")), F.col("bands")).alias("bands"))
     )
     stashes.drop(table_, twins)
-    bucket_rows = classed.where("bands IS NOT NULL AND doc IS NOT NULL").select(F.explode("bands").alias("band"), F.col("class").alias("node"), F.col("n_shingles").alias("size"))
-    hubs = stashes.put(bucket_rows.groupBy("band").agg(F.min("node").alias("hub"), F.count("*").alias("n")).where("n > 1"))
+    bucket_rows = classed.where("bands IS NOT NULL").select(F.explode("bands").alias("band"), "node", "rep", F.col("n_shingles").alias("size"))
+    hubs = stashes.put(bucket_rows.groupBy("band").agg(F.min("node").alias("hub"), F.max("node").alias("most"), F.count("*").alias("n")).where("hub != most").drop("most"))
     shared = stashes.put(bucket_rows.join(hubs, "band"))
     stashes.drop(hubs)
-    sets = stashes.put(full_sets(docs, shared.select("node").distinct(), words, id_col, text_col, chars))
+    sets = stashes.put(full_sets(docs, shared.select(F.col("rep").alias("doc")).distinct(), words, id_col, text_col, chars))
     links = stashes.put(verified(shared.where("node != hub").select(F.col("node").alias("a"), F.col("hub").alias("b")).distinct(), sets, percent))
     # what the hubs left apart: buckets of more than a pair that still hold several components
     found = stashes.put(components(links, stashes))
-    labelled = stashes.put(shared.where("n > 2").join(found, "node", "left").select("band", "node", "size", F.coalesce("component", "node").alias("label")))
-    mixed = stashes.put(labelled.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.sum("size").alias("grams_in")).where("x != y").select("band", F.ceil(F.col("grams_in") / CELL_GRAMS).cast("int").alias("chunks")))
-    apart = labelled.join(mixed, "band").join(sets.hint("merge"), "node").withColumn("chunk", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int"))
-    cells = apart.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select("band", F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"), "node", "label", "grams")
-    more = stashes.put(cells.groupBy("band", "i", "j").applyInArrow(_cell(percent), "a long, b long").distinct())
+    labelled = stashes.put(shared.where("n > 2").select("band", "node", "size").join(found, "node", "left").select("band", "node", "size", F.coalesce("component", "node").alias("label")))
+    more = stashes.put(_cells(labelled, sets).groupBy("band", "i", "j").applyInArrow(_cell(percent), "a long, b long").distinct())
     links = stashes.put(links.unionByName(more))
-    stashes.drop(labelled, mixed, more)
-    found = stashes.put(components(links, stashes).withColumnRenamed("node", "class"))
+    stashes.drop(labelled, more)
+    found = components(links, stashes)
+    reps = shared.select("node", "rep").distinct().join(found, "node")
+    found = stashes.put(reps.join(reps.groupBy("component").agg(F.min("rep").alias("least")), "component").select("node", "least"))
     stashes.drop(sets, shared, links)
-    out = classed.join(found, "class", "left").select(F.col("doc").alias(id_col), "n_shingles", F.coalesce("component", "class").alias("component_id"))
+    out = classed.join(found, "node", "left").select(F.col("doc").alias(id_col), *(["text_hash"] if with_hash else []), "n_shingles", F.coalesce("least", "rep").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True)))
 
 

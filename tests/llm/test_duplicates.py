@@ -51,6 +51,7 @@ def test_near_duplicates(spark, documents, monkeypatch, words, percent, cell):
         for _ in range(int(rng.integers(0, 6))):
             w[int(rng.integers(len(w)))] = f"v{int(rng.integers(9))}"
         docs.append((k, " ".join(w)))
+    docs += [(3000, base[3]), (3001, base[4]), (3001, base[5]), (3002, base[5] + " x"), (3003, base[4]), (3003, base[4]), (3004, base[6]), (3004, base[6])]  # ids with unlike or repeated texts
     docs += [(2000, base[0].upper()), (2001, None), (2002, ""), (2003, " \t"), (2004, "one"), (2005, "One"), (2006, "one two")]
     sets = [shingles(t, words) for _, t in docs]
     links = [(a, b) for a in range(len(docs)) for b in range(a) if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b])]
@@ -58,10 +59,9 @@ def test_near_duplicates(spark, documents, monkeypatch, words, percent, cell):
     least = {}
     for i, r in enumerate(root):
         least[r] = min(least.get(r, 1 << 60), docs[i][0])
-    rows = {r.doc_id: r for r in minhash.near_duplicates(documents(docs).repartition(5), words, percent, bands=28).collect()}
-    assert len(rows) == len(docs)
-    for i, (d, _) in enumerate(docs):
-        assert (rows[d].n_shingles, rows[d].component_id, rows[d].kept) == (len(sets[i]), least[root[i]], least[root[i]] == d)
+    got = minhash.near_duplicates(documents(docs).repartition(5), words, percent, bands=28).collect()
+    want = [(d, len(sets[i]), least[root[i]], least[root[i]] == d) for i, (d, _) in enumerate(docs)]
+    assert sorted((r.doc_id, r.n_shingles, r.component_id, r.kept) for r in got) == sorted(want)
 
 
 def test_near_duplicates_odd(documents, odd):
@@ -75,8 +75,17 @@ def test_vectors(spark):
     centres = rng.normal(size=(40, 16))
     rows = [(i, (centres[i % 40] + rng.normal(size=16) * (0.08 if i % 3 else 0.3)).astype(float).tolist(), i % 3) for i in range(700)]
     rows += [(1000 + i, rows[0][1], 0) for i in range(120)] + [(2000, None, 0), (2001, [0.0] * 16, 0), (2002, [float("nan")] * 16, 0), (2003, [1.0] * 15 + [None], 0), (2004, [float("inf")] + [1.0] * 15, 0), (2005, [2.0 * v for v in rows[1][1]], 0), (2006, [1e-300 * v for v in rows[1][1]], 0), (2007, [1.0] * 3, 0)]
+    other = rng.normal(size=(30, 5))
+    rows += [(3000 + i, v, 0) for i, v in enumerate([other[0].tolist(), (other[0] * 3).tolist(), *(other[i % 30] + rng.normal(size=5) * 0.05 for i in range(60))])]
+    rows = [(i, None if v is None else [None if e is None else float(e) for e in v], k) for i, v, k in rows]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
     got = {r.vec_id: r for r in embeddings.near_vectors(df.repartition(6), window=16).collect()}
+    small = np.array([v for i, v, _ in rows if i >= 3000])
+    small /= np.linalg.norm(small, axis=1, keepdims=True)
+    links = (small @ small.T >= 0.95).sum(1) - 1
+    assert [got[3000 + i].n_links for i in range(62)] == links.tolist() and got[3001].component_id == 3000
+    rows = [r for r in rows if r[0] < 3000]
+    got = {i: r for i, r in got.items() if i < 3000}
     good = [r for r in rows if r[1] is not None and len(r[1]) == 16 and None not in r[1] and np.isfinite(r[1]).all() and any(r[1])]
     x = np.array([r[1] for r in good])
     x /= np.abs(x).max(1, keepdims=True)
