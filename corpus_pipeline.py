@@ -8,7 +8,7 @@
 5. ``packing``: the documents that are left are tokenised, cut and packed into sequences.
 
 All but the last return the columns they were given.  Models are fitted on bounded samples of the labelled
-rows; nothing else depends on a sample.  Null texts are empty ones; rows that repeat an id share its fate;
+rows; nothing else depends on a sample.  Null texts are empty ones; rows that repeat an id and text share one fate;
 an empty table goes through every stage; extra columns are carried along.
 """
 
@@ -33,9 +33,10 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies."""
-    found = near_duplicates(docs, words=5, percent=80, bands=28)
-    return docs.join(found.where(~F.col("kept")).select("doc_id").hint("merge"), "doc_id", "left_anti").select(*docs.columns)
+    """One document of each group of near copies; of an id with unlike texts each row is judged by its own."""
+    found = near_duplicates(docs, words=5, percent=80, bands=28, with_hash=True)
+    gone = found.where(~F.col("kept")).select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash")).hint("merge")
+    return docs.join(gone, (F.col("doc_id") == F.col("_id")) & (F.xxhash64("text") == F.col("_hash")), "left_anti").select(*docs.columns)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
