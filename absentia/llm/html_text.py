@@ -10,7 +10,8 @@ Kept blocks: character references decoded, white space turned into single spaces
 order by a blank line.  Nothing else is dropped or cut.
 
 Defined cases: null or empty html gives an empty text; pages without markup are one block; unclosed and
-stray tags are tolerated; repeated rows give equal results; an empty table gives no rows.
+stray tags are tolerated, at a cost in proportion to their number; a quote in a tag opens a value only behind an
+equals sign; text inside svg and math is text; a tag or quoted value that never ends takes the rest of the page; repeated rows give equal results; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -18,6 +19,7 @@ from __future__ import annotations
 import html
 import re
 import zlib
+from collections import Counter
 from dataclasses import dataclass
 from functools import lru_cache
 
@@ -30,25 +32,54 @@ from .common import NONBLANK, U64, Words, map_rows, strings, table
 
 #: Element names.
 BLOCKS = frozenset(
-    "address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html iframe legend li main menu nav noscript ol optgroup option p pre search section select summary table tbody td tfoot th thead title tr ul video audio canvas object textarea label".split()
+    "address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html iframe legend li main menu nav noscript ol optgroup option p pre search section select summary table tbody td tfoot th thead title tr ul video audio canvas object textarea label xmp plaintext".split()
 )
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style template svg math xmp noembed noframes".split())
+RAW = frozenset("script style template noembed noframes".split())
+#: Shown as they stand up to their end tag.
+VERBATIM = frozenset(["xmp", "plaintext"])
+#: Elements in which a slash ends a tag's element at once.
+FOREIGN = frozenset(["svg", "math"])
 #: An opening tag of the key ends an open element of the values.
 ENDS = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",), "body": ("head",)}
 #: Where such an ending stops looking.
 SCOPE = frozenset("ul ol dl table body article section div main aside nav header footer form blockquote td th".split())
 CLOSES_P = BLOCKS - {"button", "label", "select", "option", "optgroup"}
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
-_ATTR = re.compile(r"(?i)\b(class|id|role|hidden|itemprop)\b(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
+# A quote opens a value only behind "="; elsewhere in a tag it is part of a name.
+_VALUE = r"\s*+=\s*+(?:\"([^\"]*+)(?:\"|\Z)|'([^']*+)(?:'|\Z)|([^\s>\"'][^\s>]*+))?+"
+_PLAIN = _VALUE.replace("([", "(?:[")
+_TOKEN = re.compile(rf"<!--(?:-?>|.*?(?:--!?>|\Z))|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|</(?:>|[^a-zA-Z][^>]*(?:>|\Z))|<(/?)([a-zA-Z][^\s/>]*+)((?:[\s/]++|[^\s/>][^\s/>=]*+(?:{_PLAIN})?+)*+)(?:>|\Z)", re.S)
+_ATTR = re.compile(rf"([^\s/>][^\s/>=]*+)(?:{_VALUE})?+")
+#: Attributes that say what a block is.
+_TELLING = frozenset("class id role hidden itemprop".split())
 _NAME = re.compile(r"[a-z]+|[0-9]+")
 
 
-def blocks(page: str) -> list[tuple[str, tuple[str, ...], float]]:
-    """(text, path words, share of link characters) of every leaf block with text."""
-    out: list[tuple[str, tuple[str, ...], float]] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+class Path:
+    """An open element: its words, the hashed words of all elements from the root to it, and whether one is a link.
+
+    Only its own words and one vector are held, so a chain of unclosed elements costs its length.
+    """
+
+    __slots__ = ("name", "own", "above", "hashed", "linked", "foreign")
+
+    def __init__(self, name: str, own: tuple[str, ...], above: Path | None):
+        self.name, self.own, self.above = name, own, above
+        self.hashed = _word_vector(own) if above is None else above.hashed + _word_vector(own)
+        self.linked = name == "a" or (above is not None and above.linked)
+        self.foreign = name in FOREIGN or (above is not None and above.foreign)
+
+    @property
+    def words(self) -> tuple[str, ...]:
+        return (*(self.above.words if self.above is not None else ()), *self.own)
+
+
+def blocks(page: str) -> list[tuple[str, Path | None, float]]:
+    """(text, innermost open element, share of link characters) of every leaf block with text."""
+    out: list[tuple[str, Path | None, float]] = []
+    stack: list[Path] = []
+    open_: Counter[str] = Counter()
     texts: list[str] = []
     linked = 0
 
@@ -57,20 +88,36 @@ def blocks(page: str) -> list[tuple[str, tuple[str, ...], float]]:
         if texts:
             text = " ".join(html.unescape("".join(texts)).split())
             if text:
-                path = tuple(w for _, words in stack for w in words)
-                out.append((text, path, min(1.0, linked / len(text))))
+                out.append((text, stack[-1] if stack else None, min(1.0, linked / len(text))))
         texts, linked = [], 0
 
     def pop_to(k: int) -> None:
+        for e in stack[k:]:
+            open_[e.name] -= 1
         del stack[k:]
 
+    def end_of(names: tuple[str, ...], stops: frozenset[str]) -> None:
+        """End the innermost open element of the names, unless one of the stops comes first."""
+        if any(open_[n] for n in names):
+            for k in range(len(stack) - 1, -1, -1):
+                if stack[k].name in names:
+                    pop_to(k)
+                    return
+                if stack[k].name in stops:
+                    return
+
+    def verbatim(name: str, at: int) -> tuple[int, int]:
+        """Where the element's content ends, and where the page goes on."""
+        end = re.compile(rf"</{re.escape(name)}(?=[\s>/])[^>]*(?:>|\Z)", re.I).search(page, at) if name != "plaintext" else None
+        return end.span() if end else (n, n)
+
     at, n = 0, len(page)
     while at < n:
         m = _TOKEN.search(page, at)
         piece = page[at : m.start()] if m else page[at:]
         if piece:
             texts.append(piece)
-            if any(t == "a" for t, _ in stack):
+            if stack and stack[-1].linked:
                 linked += len(piece.strip())
         if not m:
             break
@@ -81,18 +128,20 @@ def blocks(page: str) -> list[tuple[str, tuple[str, ...], float]]:
         if m[1]:
             if name in BLOCKS:
                 close()
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == name:
-                    pop_to(k)
-                    break
-                if name not in BLOCKS and stack[k][0] in BLOCKS:
-                    break
+            end_of((name,), frozenset() if name in BLOCKS else BLOCKS)
             continue
+        at_once = m[3].endswith("/")
         if name in RAW:
-            if not m[3].rstrip().endswith("/"):
-                end = re.compile(rf"</{re.escape(name)}\s*(?:>|/|\s)", re.I).search(page, at)
-                stop = page.find(">", end.start()) if end else -1
-                at = stop + 1 if stop >= 0 else n
+            if not (at_once and stack and stack[-1].foreign):
+                at = verbatim(name, at)[1]
+            continue
+        if name in VERBATIM:
+            close()
+            stop, on = verbatim(name, at)
+            shown = " ".join(page[at:stop].split())
+            if shown:
+                out.append((shown, Path(name, (name,), stack[-1] if stack else None), 0.0))
+            at = on
             continue
         if name in VOID:
             if name == "br":
@@ -103,23 +152,18 @@ def blocks(page: str) -> list[tuple[str, tuple[str, ...], float]]:
         if name in BLOCKS:
             close()
             if name in CLOSES_P:
-                for k in range(len(stack) - 1, -1, -1):
-                    if stack[k][0] == "p":
-                        pop_to(k)
-                        break
-                    if stack[k][0] in SCOPE:
-                        break
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] in ENDS.get(name, ()):
-                    pop_to(k)
-                    break
-                if stack[k][0] in SCOPE and stack[k][0] not in ("td", "th"):
-                    break
+                end_of(("p",), SCOPE)
+            if name in ENDS:
+                end_of(ENDS[name], SCOPE - {"td", "th"})
         words = [name]
         if m[3]:
             for a in _ATTR.finditer(m[3]):
-                words += [f"{a[1].lower()}={w}" for w in _NAME.findall((a[2] or a[3] or a[4] or "on").lower())]
-        stack.append((name, tuple(words)))
+                if a[1].lower() in _TELLING:
+                    words += [f"{a[1].lower()}={w}" for w in _NAME.findall((a[2] or a[3] or a[4] or "on").lower())]
+        element = Path(name, tuple(words), stack[-1] if stack else None)
+        if not (at_once and element.foreign):
+            stack.append(element)
+            open_[name] += 1
     close()
     return out
 
@@ -132,21 +176,27 @@ _WORD_VECTORS = np.random.default_rng(71).normal(size=(1 << WORD_BITS, WORD_DIM)
 
 
 @lru_cache(maxsize=50_000)
-def _path_vector(path: tuple[str, ...]) -> np.ndarray:
-    """Hashed words of the whole path, and of its last element apart."""
-    v = np.zeros(2 * PATH_DIM, np.float32)
-    for w in path:
+def _word_vector(words: tuple[str, ...]) -> np.ndarray:
+    """Hashed words of an element."""
+    v = np.zeros(PATH_DIM, np.float32)
+    for w in words:
         plain = w.split("=", 1)[-1]  # a class word and an element name may say the same
         for text in {w, plain}:
             h = zlib.crc32(text.encode())
             v[h % PATH_DIM] += 1.0 if h >> 16 & 1 else -1.0
-    for w in path[-1:]:
-        h = zlib.crc32(b"last " + w.encode())
-        v[PATH_DIM + h % PATH_DIM] = 1.0
     return v
 
 
-def vectors(pages: list[list[tuple[str, tuple[str, ...], float]]]) -> list[np.ndarray]:
+def _path_vector(path: Path | None) -> np.ndarray:
+    """Hashed words of the whole path, and its last word apart."""
+    v = np.zeros(2 * PATH_DIM, np.float32)
+    if path is not None:
+        v[:PATH_DIM] = path.hashed
+        v[PATH_DIM + zlib.crc32(b"last " + path.own[-1].encode()) % PATH_DIM] = 1.0
+    return v
+
+
+def vectors(pages: list[list[tuple[str, Path | None, float]]]) -> list[np.ndarray]:
     """A matrix of block vectors for every page."""
     flat = [b for p in pages for b in p]
     if not flat:
@@ -240,16 +290,21 @@ class BlockLabeller:
         state = np.concatenate([ahead, back[::-1], x], 2)
         return state @ p["o"] + p["ob"][0], state, s1, s2
 
-    def label(self, pages: list[np.ndarray], group: int = 64) -> list[np.ndarray]:
-        """Whether each block of each page is main text; pages of like length run together."""
+    def label(self, pages: list[np.ndarray], room: int = 8_192) -> list[np.ndarray]:
+        """Whether each block of each page is main text; pages of like length run together, in at most ``room`` padded places (or one page)."""
         out: list[np.ndarray] = [np.zeros(0, bool) for _ in pages]
         order = [k for k in np.argsort([len(x) for x in pages], kind="stable") if len(pages[k])]
-        for at in range(0, len(order), group):
-            own = order[at : at + group]
+        at = 0
+        while at < len(order):
+            to = at + 1
+            while to < len(order) and (to + 1 - at) * len(pages[order[to]]) <= room:
+                to += 1
+            own = order[at:to]
             x, mask = self._padded([pages[k] for k in own])
             z = self.logits(x, mask)[0]
             for j, k in enumerate(own):
                 out[k] = z[: len(pages[k]), j] > 0
+            at = to
         return out
 
 

@@ -3,6 +3,7 @@
 import hashlib
 import html
 import re
+import time
 
 import numpy as np
 import pytest
@@ -197,7 +198,57 @@ def test_pages_odd(spark):
     rows = [(1, "u", None), (2, "u", ""), (3, "u", "just text &amp; more"), (4, "u", "<p>a<p>b<script>x<y</script"), (5, "u", "<div" * 500), (6, "u", "<article>" + "<p>word word word.</p>" * 3000)]
     got = {r.page_id: r for r in html_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert got[1].text == got[2].text == "" and got[6].text.count("\n\n") == 2999 and len(got) == 6
-    assert html_text.blocks("<p>a&nbsp;b <b>c</b>\n d<br>e<!-- no --><p>f<style>p{}</style>g") == [("a b c d e", ("p",), 0.0), ("fg", ("p",), 0.0)]
+    assert parsed("<p>a&nbsp;b <b>c</b>\n d<br>e<!-- no --><p>f<style>p{}</style>g") == [("a b c d e", ("p",), 0.0), ("fg", ("p",), 0.0)]
+
+
+def parsed(page):
+    return [(t, () if p is None else p.words, share) for t, p, share in html_text.blocks(page)]
+
+
+@pytest.mark.parametrize(
+    "page,texts",
+    [
+        ("<p>sum <math><mi>x</mi><mo>+</mo></math> end</p>", ["sum x+ end"]),
+        ("<p>a <svg viewBox='0 0 1 1'><path d='m 0'/><text>in</text></svg> b</p><p>c</p>", ["a in b", "c"]),
+        ("<p don't>one two</p><p>it's three</p><p>four</p>", ["one two", "it's three", "four"]),
+        ("<p title=\"a > b\" x='>'>one</p><p a=b'c>two</p><p 'q' = >three</p>", ["one", "two", "three"]),
+        ("<a href=x\"y>one</a> 1 < 2 </3> <3 </> z<!--> w <!-- > --!>v", ["one 1 < 2 <3 z w v"]),
+        ("<div>one<xmp><b>two</b></xmp>three</div>", ["one", "<b>two</b>", "three"]),
+        ("<p>kept<p title='never ends><p>lost", ["kept"]),
+        ("<script>a</scripty></script>b<style/>c</style>d", ["bd"]),
+        ("<img alt='my class' class=big><p class='x y' id = z>t", ["t"]),
+    ],
+)
+def test_tags(page, texts):
+    assert [t for t, *_ in html_text.blocks(page)] == texts
+
+
+def test_pages_of_many_open_tags_and_blocks():
+    began = time.perf_counter()
+    for page, n in (("<div>x" * 40_000, 40_000), ("<b>" * 40_000 + "<p>x</i>" * 4_000, 4_000), ("<div>" * 40_000 + "x</span></article>" * 4_000, 4_000)):
+        assert len(html_text.blocks(page)) == n
+    model = html_text.train_labeller()
+    pages = [html_text.blocks("<p>word word.</p>" * n) for n in (30_000, *[3] * 63)]
+    assert [len(x) for x in model.label(html_text.vectors(pages))] == [30_000, *[3] * 63]
+    assert time.perf_counter() - began < 120
+    rows = html_text.vectors(pages)[1:20]
+    assert all((a == b).all() for a, b in zip(model.label(rows), model.label(rows, room=1)))
+
+
+def test_gradients_of_the_block_labeller():
+    rng = np.random.default_rng(4)
+    x, mask = rng.normal(size=(5, 3, 4)), np.array([[1, 1, 1], [1, 1, 0], [1, 1, 0], [1, 0, 0], [1, 0, 0]], float)
+    w, u, b, out = rng.normal(size=(4, 8)), rng.normal(size=(2, 8)), rng.normal(size=8), rng.normal(size=(5, 3, 2))
+    loss = lambda: float((html_text._run(x, mask, w, u, b)[0].astype(float) * out).sum())
+    steps = html_text._run(x, mask, w, u, b, trace=True)[1]
+    for got, v in zip(html_text._back(x, w, u, steps, out), (w, u, b)):
+        for k in rng.integers(0, v.size, size=8):
+            kept = v.flat[k]
+            v.flat[k] = kept + 1e-3
+            up = loss()
+            v.flat[k] = kept - 1e-3
+            down, v.flat[k] = loss(), kept
+            assert abs((up - down) / 2e-3 - got.flat[k]) < 2e-3 * max(1.0, abs(got.flat[k]))
 
 
 @pytest.mark.parametrize("exact_rows", [65_536, 100])
