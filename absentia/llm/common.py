@@ -184,6 +184,12 @@ class Words:
             self.__dict__[key] = prefix
         return mix((prefix[end] - prefix[start]) * inverse[start] + (end - start).astype(U64))
 
+    def slim(self) -> Words:
+        """Without what only further hashes of spans need."""
+        for name in ("raw", "start", "end", "prefix", "prefix_l"):
+            self.__dict__.pop(name, None)
+        return self
+
     @property
     def counts(self) -> np.ndarray:
         return np.diff(self.first)

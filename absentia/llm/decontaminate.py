@@ -6,9 +6,9 @@ blocks with shift 0 open a suffix bucket of test strings, a test of the first wo
 word-by-word comparison confirms each occurrence.  Texts are cut into lanes (runs of window ends) that
 advance together, each by its own shift, so the skipping scan runs vectorised.
 
-The benchmark is read in slabs of at most ``slab_bytes`` of text; each slab is one broadcast, and the
-documents flow through one narrow map per slab, so nothing is shuffled and no broadcast exceeds the slab
-whatever the benchmark's size.
+The benchmark is read in slabs of at most ``slab_bytes`` of text; each slab's tables are one broadcast of some
+30 bytes a word (four to five times the slab's text), and the documents flow through one narrow map, so nothing is shuffled and a
+worker holds one slab whatever the benchmark's size.  Words are compared by 64-bit hashes.
 
 Defined cases: null or wordless texts have no words and no hits; null or wordless items match nothing;
 an item that is repeated counts once per distinct item id; items with a null id are left out; an empty
@@ -22,11 +22,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import ALNUM, U64, Words, map_rows, table
+from .common import ALNUM, U64, Words, slices, spark_to_arrow, table
 
 WINDOW = 10
 LANE = 256
@@ -35,19 +36,18 @@ _PAIRS = 1 << 20
 
 
 class _Search:
-    """Wu-Manber tables for distinct patterns of one length, as rows of word numbers (1..)."""
+    """Wu-Manber tables for distinct patterns of one length: words[at : at + length] for each start ``at`` (word numbers 1..)."""
 
-    def __init__(self, patterns: np.ndarray):
-        self.patterns = patterns
-        m = self.length = patterns.shape[1]
-        self.block = b = min(2, m)
+    def __init__(self, words: np.ndarray, starts: np.ndarray, length: int):
+        self.words, self.starts, self.length = words, starts.astype(np.int32), length
+        m, self.block = length, min(2, length)
+        b = self.block
         self.shift = np.full(1 << _TABLE_BITS, m - b + 1, np.uint8 if m < 250 else np.int32)
-        for at in range(m - b + 1):
-            key = self.key(patterns[:, at : at + b])
-            np.minimum.at(self.shift, key, m - b - at)
-        tail = self.key(patterns[:, m - b :])
-        self.order = np.argsort(tail, kind="stable")
-        self.tails = tail[self.order]
+        for at in range(m - b + 1):  # later blocks allow smaller shifts, and the smallest is set last
+            tail = self.key(np.stack([words[starts + at + k] for k in range(b)], 1))
+            self.shift[tail] = m - b - at
+        self.order = np.argsort(tail, kind="stable").astype(np.int32)
+        self.tails = tail[self.order].astype(np.int32)
 
     def key(self, block: np.ndarray) -> np.ndarray:
         h = block[:, 0].astype(np.int64)
@@ -87,10 +87,10 @@ class _Search:
             n = size[i:j]
             where = np.repeat(at[i:j], n)
             which = self.order[np.repeat(lo[i:j], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
-            ok = ids[where - m + 1] == self.patterns[which, 0]
+            ok = ids[where - m + 1] == self.words[self.starts[which]]
             where, which = where[ok], which[ok]
             for k in range(1, m):
-                ok = ids[where - m + 1 + k] == self.patterns[which, k]
+                ok = ids[where - m + 1 + k] == self.words[self.starts[which] + k]
                 where, which = where[ok], which[ok]
             found_at.append(where)
             found.append(which)
@@ -104,24 +104,25 @@ class Matcher:
     def __init__(self, item_ids: list, texts: list[str], window: int = WINDOW):
         words = Words(pa.array(texts, pa.large_string()), ALNUM)
         self.vocabulary = np.unique(words.hash)
-        ids = np.searchsorted(self.vocabulary, words.hash) + 1
+        ids = (np.searchsorted(self.vocabulary, words.hash) + 1).astype(np.int32)
         self.filter = np.zeros(1 << 16, bool)
         self.filter[(self.vocabulary >> U64(48)).astype(np.int64)] = True
         self.names = sorted({str(x) for x in item_ids})
         number = {x: k for k, x in enumerate(self.names)}
-        rows: dict[int, list[tuple[np.ndarray, int]]] = {}
+        where: dict[int, list[tuple[np.ndarray, int]]] = {}
         for k, item in enumerate(item_ids):
-            own = ids[words.first[k] : words.first[k + 1]]
-            m = min(window, len(own))
+            first, last = words.first[k], words.first[k + 1]
+            m = int(min(window, last - first))
             if m:
-                rows.setdefault(m, []).append((np.lib.stride_tricks.sliding_window_view(own, m), number[str(item)]))
+                where.setdefault(m, []).append((np.arange(first, last - m + 1), number[str(item)]))
         self.searches = []
-        for parts in rows.values():
-            stacked = np.concatenate([p for p, _ in parts])
+        for m, parts in where.items():
+            starts = np.concatenate([p for p, _ in parts])
             owner = np.repeat([o for _, o in parts], [len(p) for p, _ in parts])
-            patterns, which = np.unique(stacked, axis=0, return_inverse=True)
-            pairs = np.unique(np.stack([which.ravel(), owner], 1), axis=0)
-            self.searches.append((_Search(patterns), np.searchsorted(pairs[:, 0], np.arange(len(patterns) + 1)), pairs[:, 1]))
+            rows = np.lib.stride_tricks.sliding_window_view(ids, m)[starts]
+            _, first, which = np.unique(np.ascontiguousarray(rows).view(np.dtype((np.void, 4 * m))).ravel(), return_index=True, return_inverse=True)
+            pairs = np.unique(np.stack([which, owner], 1), axis=0)
+            self.searches.append((_Search(ids, starts[first], m), np.searchsorted(pairs[:, 0], np.arange(len(first) + 1)).astype(np.int32), pairs[:, 1].astype(np.int32)))
 
     def search(self, words: Words) -> tuple[np.ndarray, list[list[str]]]:
         """Which words are hit, and the sorted items with occurrences in each text."""
@@ -162,57 +163,61 @@ def slabs(benchmark: DataFrame, id_col: str, text_col: str, slab_bytes: int) ->
     yield ids, texts
 
 
-_STATE = [T.StructField("__hit", T.BinaryType()), T.StructField("__items", T.ArrayType(T.StringType()))]
+def _groups(batches: Iterator[pa.RecordBatch], column: str, limit: int) -> Iterator[list[pa.RecordBatch]]:
+    """Slices of the batches, together at most ``limit`` bytes of the column (or one slice)."""
+    held, size = [], 0
+    for batch in batches:
+        for part in slices(batch, column):
+            own = pc.sum(pc.binary_length(part.column(column))).as_py() or 0
+            if held and size + own > limit:
+                yield held
+                held, size = [], 0
+            held.append(part)
+            size += own
+    if held:
+        yield held
 
 
-def mark(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, window: int = WINDOW, slab_bytes: int = 8 << 20, text_col: str = "text", bench_id: str = "item_id", bench_text: str = "text", only_clean: bool = False) -> DataFrame:
+def mark(docs: DataFrame, benchmark: DataFrame, keep: list[str] | None = None, window: int = WINDOW, slab_bytes: int = 8 << 20, group_bytes: int = 8 << 20, text_col: str = "text", bench_id: str = "item_id", bench_text: str = "text", only_clean: bool = False) -> DataFrame:
     """Columns ``keep`` of docs with n_words, n_hit, n_items, items_sha256 and contaminated.
 
-    With only_clean just the uncontaminated rows, unchanged.
+    With only_clean just the uncontaminated rows, unchanged.  With several slabs a worker takes ``group_bytes`` of
+    texts through one slab after the other and holds one at a time.
     """
     context = docs.sparkSession.sparkContext
     keep = [c for c in (docs.columns if keep is None else keep)]
     shared = [context.broadcast(Matcher(i, t, window)) for i, t in slabs(benchmark, bench_id, bench_text, slab_bytes)]
-
-    def hits(part: pa.RecordBatch, matcher: Matcher, state: bool) -> tuple[Words, np.ndarray, list[list[str]]]:
-        words = Words(part.column(text_col), ALNUM)
-        hit, items = matcher.search(words)
-        if state:
-            for d, (packed, names) in enumerate(zip(part.column("__hit").to_pylist(), part.column("__items").to_pylist())):
-                lo, hi = words.first[d], words.first[d + 1]
-                hit[lo:hi] |= np.unpackbits(np.frombuffer(packed, np.uint8), count=hi - lo).astype(bool)
-                items[d] = sorted({*items[d], *names})
-        return words, hit, items
-
-    inner = docs
-    for k, one in enumerate(shared[:-1]):
-
-        def step(part: pa.RecordBatch, one=one, k=k) -> dict:
-            words, hit, items = hits(part, one.value, k > 0)
-            return {"__hit": pa.array([np.packbits(hit[a:b]).tobytes() for a, b in zip(words.first[:-1], words.first[1:])], pa.binary()), "__items": pa.array(items, pa.list_(pa.string()))}
-
-        inner = map_rows(inner, step, _STATE, text_col, list(dict.fromkeys([*keep, text_col])), reads=["__hit", "__items"] if k else [])
-    last, state = shared[-1], len(shared) > 1
-
-    def finish(part: pa.RecordBatch) -> dict:
-        words, hit, items = hits(part, last.value, state)
-        total = np.concatenate([[0], np.cumsum(hit)])
-        n_hit = total[words.first[1:]] - total[words.first[:-1]]
-        return {
-            "n_words": words.counts.astype(np.int64),
-            "n_hit": n_hit.astype(np.int64),
-            "n_items": np.array([len(x) for x in items], np.int64),
-            "items_sha256": pa.array([hashlib.sha256(",".join(x).encode()).hexdigest() for x in items], pa.string()),
-            "contaminated": n_hit > 0,
-            "_clean": n_hit == 0,
-        }
-
-    added = [T.StructField(n, t()) for n, t in (("n_words", T.LongType), ("n_hit", T.LongType), ("n_items", T.LongType), ("items_sha256", T.StringType), ("contaminated", T.BooleanType))]
-    inner_keep = list(dict.fromkeys([*keep, *(["__hit", "__items"] if state else [])]))
-    if only_clean:
-        return map_rows(inner, finish, [], text_col, inner_keep, where="_clean").select(*[F.col(f"`{c}`") for c in keep])
-    out = map_rows(inner, finish, added, text_col, inner_keep)
-    return out.drop("__hit", "__items") if state else out
+    added = [] if only_clean else [T.StructField(n, t()) for n, t in (("n_words", T.LongType), ("n_hit", T.LongType), ("n_items", T.LongType), ("items_sha256", T.StringType), ("contaminated", T.BooleanType))]
+    keep = [c for c in keep if c not in [f.name for f in added]]
+    fields = [docs.schema[c] for c in keep] + added
+    schema = spark_to_arrow(fields)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # one slab stays loaded; of several, each is read from the worker's broadcast file when its turn comes
+        load = (lambda b: b.value) if len(shared) == 1 else (lambda b: b.load_from_path(b._path))
+        for group in _groups(batches, text_col, group_bytes if len(shared) > 1 else 1):
+            words = [Words(part.column(text_col), ALNUM).slim() for part in group]
+            found: list = [None] * len(group)
+            for one in shared:
+                matcher = load(one)
+                for k, w in enumerate(words):
+                    hit, items = matcher.search(w)
+                    if found[k] is not None:
+                        hit |= found[k][0]
+                        items = [sorted({*a, *b}) if a and b else a or b for a, b in zip(items, found[k][1])]
+                    found[k] = (hit, items)
+            for part, w, (hit, items) in zip(group, words, found):
+                total = np.concatenate([[0], np.cumsum(hit)])
+                n_hit = total[w.first[1:]] - total[w.first[:-1]]
+                columns = [part.column(c) for c in keep]
+                if added:
+                    digests = [hashlib.sha256(",".join(x).encode()).hexdigest() for x in items]
+                    columns += [pa.array(w.counts.astype(np.int64)), pa.array(n_hit.astype(np.int64)), pa.array([len(x) for x in items], pa.int64()), pa.array(digests, pa.string()), pa.array(n_hit > 0)]
+                out = pa.RecordBatch.from_arrays([c if c.type == t else c.cast(t) for c, t in zip(columns, schema.types)], schema=schema)
+                yield out.filter(pa.array(n_hit == 0)) if only_clean else out
+
+    need = list(dict.fromkeys([*keep, text_col]))
+    return docs.select(*[F.col(f"`{c}`") for c in need]).mapInArrow(run, T.StructType(fields))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,9 +13,12 @@ from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the cluster names for checkpoints; a local one only where none is set (tests)."""
+    """The folder that the cluster names for checkpoints; a machine's own only where driver and executors are one process (tests)."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        master = spark.sparkContext.master or ""
+        if master != "local" and not master.startswith("local["):
+            raise RuntimeError("name a folder that all machines share in spark.checkpoint.dir")
         folder = "file:///tmp/checkpoints"
         spark.sparkContext.setCheckpointDir(folder)
     return folder.rstrip("/")

@@ -16,9 +16,11 @@ gives no rows.
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -39,7 +41,7 @@ class Encoder:
     """Token ids as the tokenizers library gives them for ``path``.
 
     ``ranks_path`` names the same vocabulary as ranks; the faster library encodes with it texts of
-    characters on which both agree and that hold no special string.
+    characters on which both agree and that hold no special string.  ``same_ids`` proves that it may.
     """
 
     def __init__(self, path: str, ranks_path: str | None):
@@ -55,8 +57,8 @@ class Encoder:
             import tiktoken
 
             with open(ranks_path, "rb") as f:
-                ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-            self.fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+                self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+            self.fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=self.ranks, special_tokens={})
 
     def ids(self, text: str) -> np.ndarray:
         if self.fast is not None and _SAME.fullmatch(text) and not any(s in text for s in self.special):
@@ -64,6 +66,52 @@ class Encoder:
         return np.array(self.slow.encode(text, add_special_tokens=False).ids, np.uint32)
 
 
+def _byte_names() -> dict[str, int]:
+    """The byte that each character of a byte-level vocabulary string stands for."""
+    shown = [b for b in range(256) if 0x21 <= b <= 0x7E or 0xA1 <= b <= 0xAC or 0xAE <= b]
+    other = [b for b in range(256) if b not in set(shown)]
+    return {chr(b): b for b in shown} | {chr(256 + k): b for k, b in enumerate(other)}
+
+
+@lru_cache(maxsize=4)
+def same_ids(path: str, ranks_path: str) -> bool:
+    """Whether both libraries give equal ids to every text of the characters ``_SAME`` without special strings.
+
+    Both merge neighbours of least rank first, one by listed pairs, the other whenever the joined bytes are a
+    token.  Pieces that tile a token's bytes were merged inside of them only, so both do the same if, for each
+    token, the merges of lower rank bring its bytes to just the listed pair, and ranks follow the list.  Texts are
+    split by one pattern whose only classes are letters, numbers, blanks and others, so probes of every
+    character of ``_SAME`` beside each class show whether the splits agree.
+    """
+    with open(path, encoding="utf-8") as f:
+        spec = json.load(f)
+    model, names = spec["model"], _byte_names()
+    plain = model["type"] == "BPE" and not any(model.get(k) for k in ("dropout", "unk_token", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges")) and spec["normalizer"] is None
+    plain = plain and spec["pre_tokenizer"] == {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": True}
+    if not plain:
+        return False
+    both = Encoder(path, ranks_path)
+    special = set(both.special)
+    rank = {bytes(names[c] for c in t): k for t, k in model["vocab"].items() if t not in special}
+    ranks = {t: k for t, k in both.ranks.items() if t.decode("utf-8", "replace") not in special}
+    pairs = [tuple(bytes(names[c] for c in x) for x in (m.split(" ") if isinstance(m, str) else m)) for m in model["merges"]]
+    order = [rank.get(a + b, -1) for a, b in pairs]
+    if rank != ranks or any(x >= y for x, y in zip(order, order[1:])) or len(rank) != 256 + len(pairs) or not all(bytes([b]) in rank for b in range(256)):
+        return False
+    for (a, b), own in zip(pairs, order):
+        parts = [bytes([x]) for x in a + b]
+        while len(parts) > 2:
+            best, k = min((rank.get(x + y, own), k) for k, (x, y) in enumerate(zip(parts, parts[1:])))
+            if best >= own:
+                return False
+            parts[k : k + 2] = [parts[k] + parts[k + 1]]
+        if tuple(parts) != (a, b):
+            return False
+    chars = [c for c in map(chr, range(0x2100)) if _SAME.fullmatch(c)]
+    probes = [f"a{c} {c}{c}1{c}!{c}\n{c} {c}a{c} 1{c} !{c}  {c}" for c in chars] + ["I'm you're they've he'd she'll it's 'twas x't", "'S'T'RE"]
+    return all(both.slow.encode(p, add_special_tokens=False).ids == both.ids(p).tolist() for p in probes)
+
+
 def encoder(path: str, ranks_path: str | None) -> Encoder:
     if (path, ranks_path) not in _loaded:
         _loaded[path, ranks_path] = Encoder(path, ranks_path)
@@ -109,9 +157,14 @@ _FIELDS = [T.StructField(n, T.LongType()) for n in ("start", "length", "ids_crc3
 
 
 def pack(docs: DataFrame, path: str, ranks_path: str | None = None, length: int = LENGTH, end_id: int = 0, group_tokens: int = 1 << 19, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
-    """A row per piece: id, start, length, ids_crc32, doc_tokens, sequence_id, offset (with_ids: also the ids)."""
+    """A row per piece: id, start, length, ids_crc32, doc_tokens, sequence_id, offset (with_ids: also the ids).
+
+    ``ranks_path`` is used only if it is proven, once on the driver, to give the ids of ``path``.
+    """
     fields = [docs.schema[id_col], *_FIELDS] + ([T.StructField("ids", T.BinaryType())] if with_ids else [])
     schema = spark_to_arrow(fields)
+    if ranks_path is not None and not same_ids(path, ranks_path):
+        ranks_path = None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(path, ranks_path)
@@ -155,11 +208,13 @@ def pack(docs: DataFrame, path: str, ranks_path: str | None = None, length: int
     return docs.select(F.col(f"`{id_col}`"), F.col(f"`{text_col}`")).mapInArrow(run, T.StructType(fields))
 
 
-def padding(pieces: DataFrame, length: int = LENGTH) -> DataFrame:
-    """Measure: sequences, tokens, padding to ``length`` of sequences that are not a power of two, and costs' spread."""
-    size = pieces.groupBy("sequence_id").agg(F.sum("length").alias("n"))
+def padding(pieces: DataFrame, length: int = LENGTH, linear: float = 1.0, quadratic: float = 1.0 / 4096) -> DataFrame:
+    """Measure: sequences, tokens, padding to ``length`` of sequences that are not a power of two, and mean and deviation of full sequences' costs."""
+    cost = F.sum(F.lit(linear) * F.col("length") + F.lit(quadratic) * F.col("length") * F.col("length"))
+    size = pieces.groupBy("sequence_id").agg(F.sum("length").alias("n"), cost.alias("cost"))
     pad = F.when(F.expr("bit_count(n) = 1"), 0).otherwise(length - F.col("n"))
-    return size.agg(F.count("*").alias("sequences"), F.sum("n").alias("tokens"), F.sum(pad).alias("padding"))
+    full = F.when(F.col("n") == length, F.col("cost"))
+    return size.agg(F.count("*").alias("sequences"), F.sum("n").alias("tokens"), F.sum(pad).alias("padding"), F.avg(full).alias("cost"), F.stddev_pop(full).alias("cost_deviation"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -53,15 +53,18 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 
 
 def candidates(text: str, taken: list[tuple[int, int, str]]) -> list[tuple[int, int]]:
-    """Runs of key-like characters outside the base spans, of the least length of a base value or more."""
-    out = []
+    """Runs of key-like characters outside the base spans (in order), of the least length of a base value or more; both lists are walked once."""
+    out, k, reach = [], 0, 0  # reach: where the base spans passed so far end
     for m in _CANDIDATE.finditer(text):
         a, end = m.span()
-        for x, y, _ in taken:
-            if a < y and x < end:
-                if x - a >= LEAST["assign"]:
-                    out.append((a, x))
-                a = y
+        while True:
+            a = max(a, min(reach, end))
+            if k == len(taken) or taken[k][0] >= end:
+                break
+            if taken[k][0] - a >= LEAST["assign"]:
+                out.append((a, taken[k][0]))
+            reach = max(reach, taken[k][1])
+            k += 1
         if end - a >= LEAST["assign"]:
             out.append((a, end))
     return out

@@ -1,7 +1,9 @@
 """Decontamination, token counts, packing, secrets, quality and toxicity against plain versions."""
 
 import hashlib
+import json
 import re
+import time
 import zlib
 from collections import defaultdict
 
@@ -116,7 +118,7 @@ def test_packing_round_trip(spark, documents, odd, paths):
         own.sort()
         assert [o for o, _ in own] == np.cumsum([0, *(n for _, n in own)])[:-1].tolist() and sum(n for _, n in own) <= 1024
     row = packing.padding(df).first()
-    assert row.padding == 0 and row.tokens == sum(map(len, want.values()))
+    assert row.cost >= 1024 and row.cost_deviation >= 0 and row.padding == 0 and row.tokens == sum(map(len, want.values()))
     assert packing.pack(documents([]), *paths).count() == 0
 
 
@@ -131,6 +133,17 @@ def test_packing_balances_cost():
     assert full.std() / full.mean() < 0.08
 
 
+def test_proof_of_equal_ids(paths, tmp_path):
+    assert packing.same_ids(*paths)
+    spec = json.loads(open(paths[0], encoding="utf-8").read())
+    merges = spec["model"]["merges"]
+    for k, change in enumerate([lambda: merges.__setitem__(slice(500, 502), [merges[501], merges[500]]), lambda: merges.pop(700), lambda: spec.__setitem__("normalizer", {"type": "NFC"})]):
+        change()
+        other = tmp_path / f"{k}.json"
+        other.write_text(json.dumps(spec), encoding="utf-8")
+        assert not packing.same_ids(str(other), paths[1])
+
+
 def test_encoders_agree(paths):
     both = packing.Encoder(*paths)
     for o in [f"a{chr(i)} {chr(i)}{chr(i)}1{chr(i)}b \n{chr(i)}" for i in [*range(0x250), *range(0x2010, 0x2028), 0x20AC]] + ["I'm  the x", "²½ 12¹ ªx"]:
@@ -146,6 +159,35 @@ def test_secret_patterns():
         assert sorted(secrets.base_spans(t)) == sorted(want)
 
 
+def test_candidates_leave_base_spans_out():
+    rng = np.random.default_rng(6)
+    for _ in range(300):
+        text = "".join(rng.choice(list("abcdefgh  "), size=200, p=[*[0.12] * 8, 0.02, 0.02]))
+        starts = np.sort(rng.integers(0, 190, size=int(rng.integers(0, 6))))
+        taken = [(int(a), int(min(200, a + rng.integers(1, 40))), "hex") for a in starts]
+        free = "".join(" " if any(a <= k < b for a, b, _ in taken) else c for k, c in enumerate(text))
+        assert secrets.candidates(text, taken) == [m.span() for m in re.finditer("[^ ]{8,}", free)]
+    long = "password=abcdefgh~keykeykey " * 20_000
+    began = time.perf_counter()
+    assert len(secrets.candidates(long, secrets.base_spans(long))) == 20_000 and time.perf_counter() - began < 5
+
+
+def test_gradients_of_the_secret_network():
+    rng = np.random.default_rng(2)
+    w = {k: v.astype(np.float64) for k, v in secrets._start(rng).items()}
+    x, y = secrets.labelled_findings(12, 3)
+    loss = lambda: float((np.logaddexp(0, z := secrets._forward(w, x)[0]) - y * z).mean())
+    g = secrets._gradients(w, x, y)
+    for name, v in w.items():
+        for k in np.argsort(-np.abs(np.asarray(g[name]).ravel()))[:4]:
+            kept = v.flat[k]
+            v.flat[k] = kept + 1e-5
+            up = loss()
+            v.flat[k] = kept - 1e-5
+            down, v.flat[k] = loss(), kept
+            assert abs((up - down) / 2e-5 - np.asarray(g[name]).flat[k]) < 1e-4
+
+
 def test_secret_network(spark, documents, odd):
     model = secrets.train_secret_model()
     x, y = secrets.labelled_findings(1500, 77)
