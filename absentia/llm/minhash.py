@@ -37,7 +37,7 @@ from .common import NONBLANK, U64, Words, map_rows, mix, shingle_sets, slices, t
 from .graph import Forest, Stashes, components
 
 ROWS, BANDS = 6, 20
-CELL_GRAMS = 200_000
+CELL_GRAMS = 100_000
 NAME = 0xA0761D6478BD642F
 
 
