@@ -144,13 +144,25 @@ def _sums(nodes: Nodes, node: np.ndarray, s: np.ndarray, a: np.ndarray) -> tuple
 
 
 def _largest(accepts, cnt: np.ndarray) -> np.ndarray:
-    """Largest a in [0, cnt] that is accepted; accepted values run from 0 without a gap."""
-    lo, hi = np.zeros_like(cnt), cnt.copy()
-    while (lo < hi).any():
+    """Largest a in [0, cnt] that ``accepts`` (a, rows) takes; accepted values run from 0 without a gap.
+
+    Most pairs are all or nothing, so both ends are tried before the others are bisected.
+    """
+    out = np.zeros_like(cnt)
+    rows = np.flatnonzero(cnt > 0)
+    whole = accepts(cnt[rows], rows)
+    out[rows[whole]] = cnt[rows[whole]]
+    rows = rows[~whole]
+    rows = rows[accepts(np.ones_like(rows), rows)]
+    lo, hi = np.ones_like(rows), cnt[rows] - 1
+    while len(rows):
+        out[rows] = lo
+        open_ = lo < hi
+        rows, lo, hi = rows[open_], lo[open_], hi[open_]
         mid = (lo + hi + 1) >> 1
-        ok = accepts(mid)
+        ok = accepts(mid, rows) if len(rows) else mid > 0
         lo, hi = np.where(ok, mid, lo), np.where(ok, hi, mid - 1)
-    return lo
+    return out
 
 
 def maxdom(nodes: Nodes, node: np.ndarray, s: np.ndarray, low: np.ndarray, model: str = "jaccard") -> np.ndarray:
@@ -159,21 +171,18 @@ def maxdom(nodes: Nodes, node: np.ndarray, s: np.ndarray, low: np.ndarray, model
     if model == "dice":  # increasing in Jaccard: D = 2J / (1 + J)
         none, low = low >= 2.0, np.where(low < 2.0, low / np.maximum(2.0 - low, 1e-12), 0.0)
         low = np.where(low < 0, -1.0, low)
-    if model == "cosine":
-        kappa = low * np.sqrt(size / np.maximum(nodes.max_len[node], 1))
-
-        def accepts(a):
-            hi, _, out_lo, _ = _sums(nodes, node, s, a)
-            return hi * (1.0 - kappa) >= kappa * out_lo
-
-        found = _largest(lambda a: accepts(a) & ((kappa < 1.0) | (a == 0)), cnt)
-        return np.where(low < 0, cnt, np.where((size == 0) & (low >= 0), 0, found))
+    kappa = low * np.sqrt(size / np.maximum(nodes.max_len[node], 1)) if model == "cosine" else None
 
-    def accepts(a):
-        hi, _, out_lo, _ = _sums(nodes, node, s, a)
-        return hi >= low * (size * a + out_lo)
+    def accepts(a, rows):
+        hi, _, out_lo, _ = _sums(nodes, node[rows], s[rows], a)
+        if model == "cosine":
+            return (hi * (1.0 - kappa[rows]) >= kappa[rows] * out_lo) & (kappa[rows] < 1.0)
+        return hi >= low[rows] * (size[rows] * a + out_lo)
 
-    found = np.where(low < 0, cnt, _largest(accepts, cnt))
+    found, open_ = cnt.copy(), np.flatnonzero(low >= 0)
+    found[open_] = _largest(lambda a, rows: accepts(a, open_[rows]), cnt[open_])
+    if model == "cosine":
+        return np.where((size == 0) & (low >= 0), 0, found)
     return np.where(none, 0, found) if model == "dice" else found
 
 
@@ -183,21 +192,18 @@ def mindom(nodes: Nodes, node: np.ndarray, s: np.ndarray, high: np.ndarray, mode
     if model == "dice":
         all_fail = high >= 2.0
         high = np.where(high < 0, -1.0, np.where(high < 2.0, high / np.maximum(2.0 - high, 1e-12), 1e12))
-    if model == "cosine":
-        kappa = high * np.sqrt(size / np.maximum(nodes.min_len[node], 1))
-
-        def accepts(b):
-            _, lo, _, out_hi = _sums(nodes, node, s, b)
-            return (kappa >= 1.0) | (lo * (1.0 - kappa) <= kappa * out_hi)
+    kappa = high * np.sqrt(size / np.maximum(nodes.min_len[node], 1)) if model == "cosine" else None
 
-        found = cnt - _largest(accepts, cnt)
-        return np.where(high < 0, cnt, np.where(size == 0, 0, found))
+    def accepts(b, rows):
+        _, lo, _, out_hi = _sums(nodes, node[rows], s[rows], b)
+        if model == "cosine":
+            return (kappa[rows] >= 1.0) | (lo * (1.0 - kappa[rows]) <= kappa[rows] * out_hi)
+        return lo <= high[rows] * (size[rows] * b + out_hi)
 
-    def accepts(b):
-        _, lo, _, out_hi = _sums(nodes, node, s, b)
-        return lo <= high * (size * b + out_hi)
-
-    found = np.where(high < 0, cnt, cnt - _largest(accepts, cnt))
+    found, open_ = cnt.copy(), np.flatnonzero(high >= 0)
+    found[open_] = cnt[open_] - _largest(lambda b, rows: accepts(b, open_[rows]), cnt[open_])
+    if model == "cosine":
+        return np.where((high >= 0) & (size == 0), 0, found)
     return np.where(all_fail, 0, found) if model == "dice" else found
 
 

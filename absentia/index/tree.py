@@ -79,10 +79,29 @@ def str_pack(objects: DataFrame, space: Space, capacity: int = CAPACITY) -> Data
     return numbered(by_x, ["slice", "y", "obj_id"]).drop("sx", "slice").withColumn("leaf_id", F.floor(F.col("seq") / capacity).cast("long"))
 
 
+def text_pack(objects: DataFrame, space: Space, capacity: int = CAPACITY, share: float = 0.6) -> DataFrame:
+    """Objects with their leaf by keywords, then place: the keywords that halve the corpus best split it first, Z-order goes on inside.
+
+    ``share`` of the bits that tell leaves apart are keywords, so leaves agree in keywords and still are boxes.
+    Objects with equal keywords and places are ordered by id, as in ``pack``.
+    """
+    leaves = max(1, -(-space.n // capacity))
+    bits_ = min(int(round(share * np.log2(leaves))) if leaves > 1 else 0, 30)
+    words = [r.k for r in objects.select(F.explode("doc").alias("k")).groupBy("k").count().orderBy(F.abs(2 * F.col("count") - F.lit(space.n)), "k").limit(bits_).collect()] if bits_ else []
+    key = F.lit(0).cast("long")
+    for w in words:
+        key = key * 2 + F.array_contains("doc", w).cast("long")
+    placed = objects.withColumn("tkey", key).withColumn("zkey", morton(F.col("x"), F.col("y"), space))
+    return numbered(placed, ["tkey", "zkey", "obj_id"]).drop("tkey").withColumn("leaf_id", F.floor(F.col("seq") / capacity).cast("long"))
+
+
+PACKINGS = {"morton": pack, "str": str_pack, "text": text_pack}
+
+
 def build(objects: DataFrame, space: Space | None = None, capacity: int = CAPACITY, curve: str = "morton") -> Tree:
     """Bulk-load: one range shuffle for the leaves, one aggregation per level for boxes and counts."""
     space = space or space_of(objects)
-    placed = (pack if curve == "morton" else str_pack)(objects, space, capacity).persist()
+    placed = PACKINGS[curve](objects, space, capacity).persist()
     height, width, counts = 1, -(-max(space.n, 1) // capacity), {1: -(-max(space.n, 1) // capacity)}
     while width > 1:
         width, height = -(-width // capacity), height + 1

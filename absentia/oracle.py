@@ -5,7 +5,18 @@ from __future__ import annotations
 from .sources.tables import corpus_sql
 
 
+class Frequent(tuple):
+    """Stands for the n commonest keywords of a corpus (ties by word), which SQL finds itself."""
+
+    def __new__(cls, name: str, n: int):
+        own = super().__new__(cls, ("",) * n)
+        own.sql = f"(SELECT list(k ORDER BY n DESC, k) FROM (SELECT k, count(*) AS n FROM (SELECT unnest(doc) AS k FROM ({corpus_sql(name)})) GROUP BY k ORDER BY n DESC, k LIMIT {n}))"
+        return own
+
+
 def lit(words) -> str:
+    if isinstance(words, Frequent):
+        return words.sql
     return "[" + ", ".join("'" + w.replace("'", "''") + "'" for w in words) + "]"
 
 

@@ -42,10 +42,10 @@ def _towards(corpus: Corpus, question: Question, steps: int) -> list[tuple[float
 def refine_location(corpus: Corpus, question: Question, steps: int = 8) -> DataFrame:
     """Ranks for query points on the way to the middle of the missing objects."""
     way = _towards(corpus, question, steps)
-    return _grid(corpus, question, [(x, y, question.query.alpha) for x, y, _ in way]).orderBy("rank")
+    return _grid(corpus, question, [(x, y, question.query.alpha) for x, y, _ in way]).orderBy("rank", "x", "y")
 
 
 def refine_both(corpus: Corpus, question: Question, steps: int = 4) -> DataFrame:
     """Ranks over points on the way and weights."""
     way = _towards(corpus, question, steps)
-    return _grid(corpus, question, [(x, y, (i + 1) / (steps + 1)) for x, y, _ in way for i in range(steps)]).orderBy("rank")
+    return _grid(corpus, question, [(x, y, (i + 1) / (steps + 1)) for x, y, _ in way for i in range(steps)]).orderBy("rank", "x", "y", "alpha")

@@ -10,9 +10,10 @@ Every method returns the answer of least (penalty, edits, -particularity, mask).
 
 from __future__ import annotations
 
+import math
 import threading
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from concurrent.futures import ThreadPoolExecutor
 
 import numpy as np
@@ -22,9 +23,16 @@ from ..functions import candidates as cand
 from ..functions.penalty import penalty, rank_limit, text_cost
 from ..functions.scoring import bits_np
 from ..index.tree import Tree
-from ..types import Refined
+from ..types import QuestionError, Refined
 from .context import Context, rank_scan, ranks_one_scan
-from .reader import TreeReader
+from .reader import FrontierTooLarge, TreeReader
+
+
+BATCH_LIMIT = 1 << 20
+
+
+class TooManyCandidates(QuestionError):
+    """A batch of one edit distance is larger than BATCH_LIMIT, and a cheaper answer could be in it."""
 
 
 class Best:
@@ -122,29 +130,36 @@ def _ranker(ctx: Context, reader: TreeReader | None) -> Callable:
     return lambda mask, limit=None, cache=None: rank_until(ctx, reader, mask, limit, cache)
 
 
-def seq_plain(ctx: Context, tree: Tree | None = None, masks: np.ndarray | None = None, budget_s: float | None = None) -> Refined:
+def seq_plain(ctx: Context, tree: Tree | TreeReader | None = None, masks: np.ndarray | None = None, budget_s: float | None = None, workers: int = 1) -> Refined:
     """Rank every candidate; with a tree through it, else by scans.  Past ``budget_s`` the answer is marked inexact."""
     began = time.time()
-    reader = TreeReader(ctx, tree) if tree is not None else None
-    rank, best, done = _ranker(ctx, reader), Best(ctx, ctx.basic()), 0
+    reader = TreeReader.of(ctx, tree) if tree is not None else None
+    rank, best = _ranker(ctx, reader), Best(ctx, ctx.basic())
     masks = ctx.all_masks() if masks is None else masks
-    for mask in masks.tolist():
-        if budget_s is not None and time.time() - began > budget_s:
-            break
-        best.offer(mask, ctx.r0 if mask == ctx.mask0 else rank(mask))
-        done += 1
+
+    def work(own: np.ndarray) -> int:
+        done = 0
+        for mask in own.tolist():
+            if budget_s is not None and time.time() - began > budget_s:
+                break
+            best.offer(mask, ctx.r0 if mask == ctx.mask0 else rank(mask))
+            done += 1
+        return done
+
+    with ThreadPoolExecutor(workers) as pool:
+        done = sum(pool.map(work, [masks[k::workers] for k in range(workers)]))
     stats = {"enumerated": done, "ranked": done, "pruned": 0, "stopped": 0} | (reader.stats() if reader else {})
     return ctx.refined(best.mask, best.rank, "seq_plain", stats, exact=done == len(masks))
 
 
-def seq_pruned(ctx: Context, tree: Tree | None = None, masks: np.ndarray | None = None, early_stop: bool = True, order: str = "promising", dominator_cache: bool = True, workers: int = 1, policy: str = "union") -> Refined:
+def seq_pruned(ctx: Context, tree: Tree | TreeReader | None = None, masks: np.ndarray | None = None, early_stop: bool = True, order: str = "promising", dominator_cache: bool = True, workers: int = 1, policy: str = "union") -> Refined:
     """Sequential candidates with any of the optimizations.
 
     early_stop: a ranked query ends once the candidate can't cost as little as the best answer.  order
     "promising" or "ascending": by edit distance, which also ends the enumeration when edits alone cost more;
     "mask": none.  dominator_cache: a candidate goes unranked if cached dominators alone push it past its limit.
     """
-    reader = TreeReader(ctx, tree) if tree is not None else None
+    reader = TreeReader.of(ctx, tree) if tree is not None else None
     rank, best = _ranker(ctx, reader), Best(ctx, ctx.basic())
     cache = DominatorCache(ctx, policy) if dominator_cache else None
     queue = cand.ordered(ctx.all_masks() if masks is None else masks, ctx.mask0, ctx.weights, order).tolist()
@@ -193,78 +208,136 @@ def seq_pruned(ctx: Context, tree: Tree | None = None, masks: np.ndarray | None
     return ctx.refined(best.mask, best.rank, "seq_pruned", stats | (reader.stats() if reader else {}))
 
 
+class Frontier:
+    """The nodes that are still open in a pass, with their bounds for every live candidate and missing object."""
+
+    def __init__(self, live: int, missing: int):
+        self.level, self.ids = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.hi = self.lo = np.zeros((0, live, missing), np.int64)
+
+    def __len__(self) -> int:
+        return len(self.ids)
+
+    def add(self, level: int, ids: np.ndarray, hi: np.ndarray, lo: np.ndarray) -> None:
+        self.level, self.ids = np.append(self.level, np.full(len(ids), level)), np.append(self.ids, ids)
+        self.hi, self.lo = np.concatenate([self.hi, hi]), np.concatenate([self.lo, lo])
+
+    def candidates(self, keep: np.ndarray) -> None:
+        self.hi, self.lo = self.hi[:, keep], self.lo[:, keep]
+
+    def drop(self, rows: np.ndarray) -> None:
+        stay = np.ones(len(self.ids), bool)
+        stay[rows] = False
+        self.level, self.ids, self.hi, self.lo = self.level[stay], self.ids[stay], self.hi[stay], self.lo[stay]
+
+    def settled(self) -> np.ndarray:
+        """Nodes whose bounds agree for all live candidates."""
+        return np.flatnonzero((self.hi == self.lo).all((1, 2)))
+
+    def widest(self, count: int) -> np.ndarray:
+        """The nodes that leave most open."""
+        gap = (self.hi - self.lo).sum((1, 2))
+        return np.argpartition(-gap, count - 1)[:count] if count < len(gap) else np.arange(len(gap))
+
+
 def bound_prune_pass(ctx: Context, reader: TreeReader, masks: np.ndarray, best: Best, multi: str = "per_object", stats: dict | None = None) -> None:
     """One descent for a set of candidates; offers the survivors to ``best``.
 
     Each candidate has an interval for every missing object's number of dominators: settled nodes count
-    exactly, open ones by their bounds.  Level by level open nodes give way to their children, the intervals
-    shrink, the least upper cost lowers the bar, and candidates whose lower cost is above it go.  A node whose
-    bounds agree for all undecided candidates is settled and not opened.
+    exactly, open ones by their bounds.  Wave by wave the open nodes that leave most undecided give way to their
+    children, or leaves to their objects; after each wave the intervals shrink, the least upper answer lowers
+    the bar, and candidates whose lower answer stands behind it go.  A node whose bounds agree for all
+    candidates that are left is settled and never opened, so the fewer are left the fewer nodes are read.
     """
     stats = {} if stats is None else stats
     q, lam, n = ctx.question.query, ctx.question.lam, ctx.n
     alpha, model, m = q.alpha, ctx.question.model, len(ctx.m_bits)
     live = np.asarray(masks, np.int64)
-    d = bits_np(live ^ ctx.mask0)
-    settled = np.zeros((len(live), m), np.int64)
-    nodes, level = reader.root(), reader.tree.height
-    bar = best.penalty
+    d, gain = bits_np(live ^ ctx.mask0), cand.total_particularity(live, ctx.mask0, ctx.weights)
+    counted = np.zeros((len(live), m), np.int64)
+    front = Frontier(len(live), m)
+    joint = multi == "paper" and m > 1  # bounds of a node: the largest upper and the least lower over the missing objects
+
+    def bounded(level: int, nodes) -> None:
+        near, far = reader.distances(nodes)
+        pair = [bounds.box_kernel(nodes, near, far, live, int(ctx.m_bits[j]), int(ctx.m_len[j]), float(ctx.m_dist[j]), alpha, model) for j in range(m)]
+        hi, lo = np.stack([p[0] for p in pair], 2), np.stack([p[1] for p in pair], 2)
+        if joint:
+            hi[:], lo[:] = hi.max(2, keepdims=True), lo.min(2, keepdims=True)
+        front.add(level, nodes.ids, hi, lo)
 
     def costs(ranks: np.ndarray) -> np.ndarray:
         return np.array([penalty(int(r), int(e), q.k, ctx.r0, n, lam) for r, e in zip(ranks, d)])
 
+    def keys(cost: np.ndarray) -> list[tuple]:
+        return [(float(c), int(e), -float(g), int(k)) for c, e, g, k in zip(cost, d, gain, live)]
+
+    bounded(reader.tree.height, reader.root())
     while len(live):
-        near, far = reader.distances(nodes)
-        hi, lo = np.zeros((len(nodes), len(live), m), np.int64), np.zeros((len(nodes), len(live), m), np.int64)
-        for j in range(m):
-            hi[:, :, j], lo[:, :, j] = bounds.box_kernel(nodes, near, far, live, int(ctx.m_bits[j]), int(ctx.m_len[j]), float(ctx.m_dist[j]), alpha, model)
-        if multi == "paper" and m > 1:  # bounds of a node: the largest upper and the least lower over the missing objects
-            hi[:], lo[:] = hi.max(2, keepdims=True), lo.min(2, keepdims=True)
-        high, low = (settled + hi.sum(0)).max(1) + 1, (settled + lo.sum(0)).max(1) + 1
-        if multi == "paper" and m > 1:
-            low = (settled + lo.sum(0)).min(1) + 1
+        high = (counted + front.hi.sum(0)).max(1) + 1
+        low = (counted + front.lo.sum(0)).min(1) + 1 if joint else (counted + front.lo.sum(0)).max(1) + 1
         cost_hi, cost_lo = costs(high), costs(low)
-        bar = min(bar, float(cost_hi.min()), best.penalty)
-        keep = cost_lo <= bar
-        stats["pruned"] = stats.get("pruned", 0) + int((~keep).sum())
-        live, d, settled, hi, lo, cost_hi, cost_lo, low, high = live[keep], d[keep], settled[keep], hi[:, keep], lo[:, keep], cost_hi[keep], cost_lo[keep], low[keep], high[keep]
-        if not len(live):
-            return
-        undecided = cost_hi > cost_lo
-        if not undecided.any():  # costs are exact; only the winner's rank is still open
-            first = min(range(len(live)), key=lambda i: (cost_hi[i], int(d[i]), -float(cand.total_particularity(live[i : i + 1], ctx.mask0, ctx.weights)[0]), int(live[i])))
-            stats["ranked"] = stats.get("ranked", 0) + 1
-            best.offer(int(live[first]), int(low[first]) if low[first] == high[first] else rank_until(ctx, reader, int(live[first])))
-            return
-        same = (hi == lo).all(2)
-        done = same.all(1) if multi == "per_object" or m == 1 else np.zeros(len(nodes), bool)
-        settled = settled + hi[done].sum(0)
-        open_ = np.flatnonzero(~done)
-        if not len(open_):
+        bar = min([best.key, *keys(cost_hi)])
+        keep = np.array([k <= bar for k in keys(cost_lo)])
+        if not keep.all():
+            stats["pruned"] = stats.get("pruned", 0) + int((~keep).sum())
+            live, d, gain, counted, low, high, cost_hi, cost_lo = (x[keep] for x in (live, d, gain, counted, low, high, cost_hi, cost_lo))
+            front.candidates(keep)
+            if not len(live):
+                return
+        if not (cost_hi > cost_lo).any():  # costs are exact; only the winner's rank is still open
+            order = keys(cost_hi)
+            first = order.index(min(order))
+            if order[first] >= best.key:
+                stats["pruned"] = stats.get("pruned", 0) + len(live)
+                return
+            stats["pruned"] = stats.get("pruned", 0) + len(live) - 1
+            live, d, gain, counted = (x[first : first + 1] for x in (live, d, gain, counted))
+            front.candidates(np.array([first]))
+        if not joint:
+            done = front.settled()
+            counted = counted + front.hi[done].sum(0)
+            front.drop(done)
+        if not len(front):
             break
-        if level > 1:
-            nodes = reader.children(level - 1, nodes.ids[open_])
-            level -= 1
-            continue
-        b, length, dist = reader.objects(np.sort(nodes.ids[open_]))
-        for i, mask in enumerate(live.tolist()):
-            settled[i] += (ctx.st_objects(mask, b, length, dist)[:, None] > ctx.st_missing([mask])[0][None, :]).sum(0)
-        break
+        if len(front) * len(live) * m > reader.room:
+            raise FrontierTooLarge(f"{len(front)} nodes are open for {len(live)} candidates")
+        rows = front.widest(max(reader.wave, len(front) // 8))
+        level, ids = front.level[rows], front.ids[rows]
+        front.drop(rows)
+        for one in np.unique(level).tolist():
+            own = np.sort(ids[level == one])
+            if one > 1:
+                bounded(one - 1, reader.children(one - 1, own))
+                continue
+            b, length, dist = reader.objects(own)
+            for i, mask in enumerate(live.tolist()):
+                counted[i] += (ctx.st_objects(mask, b, length, dist)[:, None] > ctx.st_missing([mask])[0][None, :]).sum(0)
     stats["ranked"] = stats.get("ranked", 0) + len(live)
-    for mask, counts in zip(live.tolist(), settled):
+    for mask, counts in zip(live.tolist(), counted):
         best.offer(mask, int(counts.max()) + 1)
 
 
-def bound_prune(ctx: Context, tree: Tree, masks: np.ndarray | None = None, batched: bool = True, workers: int = 1, multi: str = "per_object", chunk: int = 4096) -> Refined:
+def _by_distance(ctx: Context, best: Best) -> Iterator[np.ndarray]:
+    """All candidates at edit distance 1, 2, ..., while edits alone don't cost more than the best answer."""
+    for d in range(1, ctx.n + 1):
+        if text_cost(d, ctx.n, ctx.question.lam) > best.penalty:
+            return
+        if math.comb(ctx.n, d) > BATCH_LIMIT:
+            raise TooManyCandidates(f"{math.comb(ctx.n, d)} candidates at distance {d}")
+        yield cand.at_distance(ctx.n, ctx.mask0, d)
+
+
+def bound_prune(ctx: Context, tree: Tree | TreeReader, masks: np.ndarray | None = None, batched: bool = True, workers: int = 1, multi: str = "per_object", chunk: int = 4096) -> Refined:
     """Candidates of growing edit distance, each batch in one pass; ends when edits alone cost more than the best.
 
     batched=False: all candidates in a single pass.  workers: the batch is split, the bar is shared.
     """
-    reader, best = TreeReader(ctx, tree), Best(ctx, ctx.basic())
+    reader, best = TreeReader.of(ctx, tree), Best(ctx, ctx.basic())
     stats: dict[str, float] = {"enumerated": 0, "ranked": 0, "pruned": 0, "stopped": 0}
     lam, n = ctx.question.lam, ctx.n
     if masks is None:
-        batches = (cand.at_distance(n, ctx.mask0, d) for d in range(1, n + 1)) if batched else iter([ctx.all_masks()])
+        batches = _by_distance(ctx, best) if batched else iter([ctx.all_masks()])
     else:
         dist = bits_np(masks ^ ctx.mask0)
         batches = (masks[dist == d] for d in range(0, n + 1)) if batched else iter([masks])
@@ -350,7 +423,7 @@ def sample_masks(ctx: Context, count: int, pick: str = "promising", seed: int =
     return np.unique(np.append(chosen, ctx.mask0))
 
 
-def sampled(ctx: Context, count: int, base: str = "one_scan", tree: Tree | None = None, pick: str = "promising", seed: int = 42, **options) -> Refined:
+def sampled(ctx: Context, count: int, base: str = "one_scan", tree: Tree | TreeReader | None = None, pick: str = "promising", seed: int = 42, **options) -> Refined:
     """A method restricted to a sample of candidates."""
     masks = sample_masks(ctx, count, pick, seed)
     run = {"one_scan": lambda: one_scan(ctx, masks), "seq_plain": lambda: seq_plain(ctx, tree, masks, **options), "seq_pruned": lambda: seq_pruned(ctx, tree, masks, **options), "bound_prune": lambda: bound_prune(ctx, tree, masks, **options)}[base]

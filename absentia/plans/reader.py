@@ -6,6 +6,7 @@ driver holds no more than the frontier and its children.
 
 from __future__ import annotations
 
+import copy
 import threading
 from collections import OrderedDict
 
@@ -17,7 +18,10 @@ from ..functions.bounds import Nodes, box_distances
 from ..index.tree import Tree, pages
 from .context import Context
 
-NODE_LIMIT, OBJECT_LIMIT, FRONTIER_LIMIT = 50_000, 2_000_000, 200_000
+#: Trees and corpora up to these sizes are read once; beyond them the nodes and leaves asked for, a wave at a time.
+NODE_LIMIT, OBJECT_LIMIT = 50_000, 250_000
+#: Nodes read at once, and open nodes x candidates x missing objects that the driver holds.
+FRONTIER_LIMIT, ROOM = 200_000, 20_000_000
 
 
 class FrontierTooLarge(RuntimeError):
@@ -36,6 +40,7 @@ class TreeReader:
         self.leaves: DataFrame = ctx.encoded.join(tree.objects.select("obj_id", "leaf_id"), "obj_id").select("leaf_id", "b", "doc_len", "d") if "leaf_id" not in ctx.corpus.objects.columns else ctx.corpus.objects.select("leaf_id", *self._encoded_columns())
         self.kept: dict[int, Nodes] | None = None
         self.held = None
+        self.room = ROOM
         if sum(tree.counts.values()) <= NODE_LIMIT:
             rows = self.view.collect()
             self.kept = {level: self._nodes([r for r in rows if r.level == level]) for level in range(1, tree.height + 1)}
@@ -44,6 +49,18 @@ class TreeReader:
             leaf = t["leaf_id"].to_numpy()
             order = np.argsort(leaf, kind="stable")
             self.held = tuple(t[c].to_numpy()[order] for c in ("leaf_id", "b", "doc_len", "d"))
+        self.wave = 16 if self.held is not None else 1024  # a wave from Spark costs a job
+
+    @classmethod
+    def of(cls, ctx: Context, tree: Tree | TreeReader) -> TreeReader:
+        """A reader of the tree, or what a reader of this question holds already, with a log of its own."""
+        if not isinstance(tree, TreeReader):
+            return cls(ctx, tree)
+        if tree.ctx is not ctx:
+            raise ValueError("this reader belongs to another question")
+        own = copy.copy(tree)
+        own.lock, own.log, own.objects_read = threading.Lock(), [], 0
+        return own
 
     def _encoded_columns(self):
         from ..functions import candidates as cand
@@ -69,20 +86,17 @@ class TreeReader:
         box = np.array([[r.x0, r.x1, r.y0, r.y1] for r in rows], np.float64).reshape(-1, 4)
         return Nodes(col(lambda r: r.node_id, np.int64), col(lambda r: -1 if r.parent_id is None else r.parent_id, np.int64), box, col(lambda r: r.cnt, np.int64), counts, hist, col(lambda r: r.min_len or 0, np.int64), col(lambda r: r.max_len or 0, np.int64))
 
-    def _touch(self, level: int, nodes: Nodes) -> None:
+    def _touch(self, level: int, ids: np.ndarray, entries: np.ndarray) -> None:
+        """Log opened nodes: the page of an inner node holds its children's boxes and counts, that of a leaf its objects."""
         with self.lock:
-            for i, size in zip(nodes.ids.tolist(), nodes.cnt.tolist()):
-                entries = min(self.tree.capacity, size)
-                self.log.append((level, i, pages(entries, 16 if level > 1 else 8 * entries)))
+            self.log += [(level, i, pages(n, 16 if level > 1 else 8 * n)) for i, n in zip(ids.tolist(), entries.tolist())]
 
     def root(self) -> Nodes:
         level = self.tree.height
-        nodes = self.kept[level] if self.kept is not None else self._nodes(self.view.where(F.col("level") == level).collect())
-        self._touch(level, nodes)
-        return nodes
+        return self.kept[level] if self.kept is not None else self._nodes(self.view.where(F.col("level") == level).collect())
 
     def children(self, level: int, parents: np.ndarray) -> Nodes:
-        """Nodes of ``level`` under the given parents."""
+        """Nodes of ``level`` under the given parents, which are opened."""
         if len(parents) * self.tree.capacity > FRONTIER_LIMIT:
             raise FrontierTooLarge(f"{len(parents)} nodes to open")
         if self.kept is not None:
@@ -90,7 +104,7 @@ class TreeReader:
             nodes = own.take(np.flatnonzero(np.isin(own.parents, parents)))
         else:
             nodes = self._nodes(self.view.where((F.col("level") == level) & F.col("parent_id").isin(parents.tolist())).collect())
-        self._touch(level, nodes)
+        self._touch(level + 1, *np.unique(nodes.parents, return_counts=True))
         return nodes
 
     def distances(self, nodes: Nodes) -> tuple[np.ndarray, np.ndarray]:
@@ -98,15 +112,16 @@ class TreeReader:
         return box_distances(nodes.box, q.x, q.y, self.ctx.corpus.space)
 
     def objects(self, leaves: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(bits, length, distance) of the objects of some leaves."""
+        """(bits, length, distance) of the objects of some leaves, which are opened."""
         if self.held is not None:
             leaf, b, n, d = self.held
             lo, hi = np.searchsorted(leaf, leaves), np.searchsorted(leaf, leaves, side="right")
             rows = np.concatenate([np.arange(x, y) for x, y in zip(lo, hi)] or [np.zeros(0, np.int64)])
-            b, n, d = b[rows], n[rows], d[rows]
+            leaf, b, n, d = leaf[rows], b[rows], n[rows], d[rows]
         else:
             t = self.leaves.where(F.col("leaf_id").isin(leaves.tolist())).toArrow()
-            b, n, d = (t[c].to_numpy() for c in ("b", "doc_len", "d"))
+            leaf, b, n, d = (t[c].to_numpy() for c in ("leaf_id", "b", "doc_len", "d"))
+        self._touch(1, *np.unique(leaf, return_counts=True))
         with self.lock:
             self.objects_read += len(b)
         return b, n, d

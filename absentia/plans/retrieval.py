@@ -1,4 +1,4 @@
-"""Top-k through the tree: best-first over levels."""
+"""Top-k through the tree, best bound first."""
 
 from __future__ import annotations
 
@@ -14,7 +14,7 @@ from .reader import TreeReader
 
 
 def topk_index(bench, q: SpatialQuery, model: str = "jaccard", wave: int = 16) -> DataFrame:
-    """The k best objects: leaves by falling bound, until no unread leaf can reach the k-th score.
+    """The k best objects: nodes of any level by falling bound, ``wave`` at a time, until none that is unopened can reach the k-th score.
 
     Only the bounds are worked out on the driver; the objects of the leaves read are scored by Spark.
     """
@@ -26,19 +26,30 @@ def topk_index(bench, q: SpatialQuery, model: str = "jaccard", wave: int = 16) -
     encoded = c.objects.select("obj_id", cand.bits(F.col("doc"), q.keywords).alias("b"), F.col("doc_len").cast("long").alias("doc_len"), sdist(F.col("x"), F.col("y"), q.x, q.y, c.space).alias("d"))
     ctx = Context(c, Question(q, (0,), 0.5, model), q.keywords, (1 << n) - 1, encoded, np.zeros(1, np.int64), np.zeros(1, np.int64), np.zeros(1), np.zeros(n))
     r = TreeReader(ctx, bench.tree)
-    nodes, level = r.root(), bench.tree.height
-    while level > 1:
-        nodes, level = r.children(level - 1, nodes.ids), level - 1
-    near, _ = r.distances(nodes)
-    upper = bounds.st_upper(nodes, near, np.array([ctx.mask0]), q.alpha, model)[:, 0]
-    order = np.argsort(-upper, kind="stable")
-    best: np.ndarray = np.zeros(0)
-    read = 0
-    while read < len(order) and (len(best) < q.k or upper[order[read]] + bounds.SLACK >= best.min()):
-        own = order[read : read + wave]
-        b, length, d = r.objects(np.sort(nodes.ids[own]))
-        best = np.sort(np.concatenate([best, ctx.st_objects(ctx.mask0, b, length, d)]))[::-1][: q.k]
-        read += len(own)
-    leaves = nodes.ids[order[:read]].tolist()
+    level, ids, upper = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
+
+    def bounded(at: int, nodes) -> None:
+        nonlocal level, ids, upper
+        near, _ = r.distances(nodes)
+        own = bounds.st_upper(nodes, near, np.array([ctx.mask0]), q.alpha, model)[:, 0]
+        level, ids, upper = np.append(level, np.full(len(own), at)), np.append(ids, nodes.ids), np.append(upper, own)
+
+    bounded(bench.tree.height, r.root())
+    best, leaves = np.zeros(0), []
+    while len(ids) and (len(best) < q.k or upper.max() + bounds.SLACK >= best.min()):
+        rows = np.argsort(-upper, kind="stable")[:wave]
+        if len(best) == q.k:
+            rows = rows[upper[rows] + bounds.SLACK >= best.min()]
+        taken = [(at, np.sort(ids[rows][level[rows] == at])) for at in np.unique(level[rows]).tolist()]
+        stay = np.ones(len(ids), bool)
+        stay[rows] = False
+        level, ids, upper = level[stay], ids[stay], upper[stay]
+        for at, own in taken:
+            if at > 1:
+                bounded(at - 1, r.children(at - 1, own))
+                continue
+            b, length, d = r.objects(own)
+            best = np.sort(np.concatenate([best, ctx.st_objects(ctx.mask0, b, length, d)]))[::-1][: q.k]
+            leaves += own.tolist()
     chosen = Corpus(c.objects.where(F.col("leaf_id").isin(leaves)), c.space)
     return scored(chosen, q, model).select("obj_id", "st").orderBy(F.desc("st"), "obj_id").limit(q.k)

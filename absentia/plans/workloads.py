@@ -9,32 +9,36 @@ from __future__ import annotations
 import time
 from collections.abc import Callable, Iterable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.scoring import blend, similarity
 from ..index import tree as index
-from ..operators.topk import Corpus, at_position, keyword_counts
+from ..operators.topk import Corpus, at_position, keyword_counts, topk_scan
 from ..sources.tables import CORPORA, corpus
-from ..types import Question, QuestionError, Refined, SpatialQuery
+from ..types import MAX_ENUMERATED, Question, QuestionError, Refined, SpatialQuery
 from . import methods as M
 from .context import Context, bind
 
 PARTS_WORDS = ("red", "widget", "PROMO", "small")
 ORDERS_WORDS = ("red", "widget", "BUILDING", "hot")
 MORE_WORDS = ("red", "widget", "BUILDING", "hot", "small", "blue", "steel", "FURNITURE")
+MERCHANT_WORDS = ("PROMO", "SMALL", "ASIA")
 LINE_WORDS = ("red", "widget", "PROMO", "flag:A")
 
 ANSWER = "param string, keywords string, mask long, rank long, k_prime long, delta_k long, delta_doc int, penalty double"
-MEASURE = "workload string, param string, method string, qid long, penalty double, rank long, mask long, time_ms double, ios long, nodes long, enumerated long, ranked long, pruned long, stopped long"
+MEASURE = "workload string, param string, method string, qid long, penalty double, rank long, mask long, time_ms double, ios long, nodes long, enumerated long, ranked long, pruned long, stopped long, exact boolean"
 
 
 class Bench:
     """A corpus with its tree, kept for a series of questions."""
 
-    def __init__(self, spark: SparkSession, objects: DataFrame, capacity: int = index.CAPACITY, norm: str = "bbox"):
+    def __init__(self, spark: SparkSession, objects: DataFrame, capacity: int = index.CAPACITY, norm: str = "bbox", curve: str = "morton"):
         self.spark = spark
         self.plain = Corpus.of(objects.persist(), norm)
-        self.tree = index.build(self.plain.objects, self.plain.space, capacity)
+        self.tree = index.build(self.plain.objects, self.plain.space, capacity, curve)
         self.corpus = Corpus(self.tree.objects, self.plain.space)
 
     def question(self, words: tuple[str, ...], positions: Iterable[int] = (51,), k: int = 10, alpha: float = 0.5, lam: float = 0.5, model: str = "jaccard", ids: tuple[int, ...] | None = None) -> Context:
@@ -45,8 +49,10 @@ class Bench:
         return bind(self.corpus, Question(q, ids, lam, model))
 
 
+#: Seconds after which a plain run over very many candidates is cut off; its answer is then marked inexact.
+BUDGET_S = 120.0
 METHODS: dict[str, Callable[[Context, index.Tree], Refined]] = {
-    "seq_plain": lambda c, t: M.seq_plain(c, t),
+    "seq_plain": lambda c, t: M.seq_plain(c, t, budget_s=BUDGET_S),
     "seq_pruned": lambda c, t: M.seq_pruned(c, t),
     "bound_prune": lambda c, t: M.bound_prune(c, t),
     "one_scan": lambda c, t: M.one_scan(c),
@@ -84,11 +90,14 @@ def w6_answers(b: Bench, run=METHODS["bound_prune"]) -> DataFrame:
     return answers(b.spark, [(str(len(p)), run(b.question(PARTS_WORDS, p), b.tree)) for p in W6_POSITIONS])
 
 
+THREADED = ("seq_plain", "seq_pruned", "bound_prune")
+
+
 def w7_answers(b: Bench) -> DataFrame:
     c = b.question(ORDERS_WORDS)
     rows = []
     for w in (1, 2, 4, 8):
-        rows += [(f"seq_pruned/{w}", M.seq_pruned(c, b.tree, workers=w)), (f"bound_prune/{w}", M.bound_prune(c, b.tree, workers=w))]
+        rows += [(f"{m}/{w}", getattr(M, m)(c, b.tree, workers=w)) for m in THREADED]
     return answers(b.spark, rows)
 
 
@@ -151,34 +160,34 @@ def w13_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A guest who misses one part in a top-3; a merchant who is not in a top-10."""
     parts = Bench(spark, corpus("parts", spark, sf_dir))
     merchants = Bench(spark, corpus("suppliers", spark, sf_dir))
-    words, n = frequent_words(merchants.plain.objects, 3), merchants.plain.space.n
-    return answers(spark, [("hotel", M.bound_prune(parts.question(PARTS_WORDS, (16,), 3), parts.tree)), ("merchant", M.bound_prune(merchants.question(words, (min(31, n),), min(10, max(1, n // 4))), merchants.tree))])
+    n = merchants.plain.space.n
+    return answers(spark, [("hotel", M.bound_prune(parts.question(PARTS_WORDS, (16,), 3), parts.tree)), ("merchant", M.bound_prune(merchants.question(MERCHANT_WORDS, (min(31, n),), min(10, max(1, n // 4))), merchants.tree))])
 
 
 # ---------------------------------------------------------------- measures
 
 
-def questions(b: Bench, count: int, n_keywords: int = 4, k: int = 10, rank: int = 51, alpha: float = 0.5, lam: float = 0.5, seed: int = 42, max_universe: int = 12) -> list[Context]:
+def questions(b: Bench, count: int, n_keywords: int = 4, k: int = 10, rank: int = 51, alpha: float = 0.5, lam: float = 0.5, seed: int = 42, missing: int = 1) -> list[Context]:
     """Seeded questions: the place of a hash-chosen object, the commonest keywords around it, the object at a rank missing.
 
-    Questions with more than ``max_universe`` keywords in all are left out, as their candidates can't be enumerated by all methods.
+    With several ``missing`` they stand at random ranks from 11 to 51.  Places whose question has no meaning, or
+    more keywords in all than can be enumerated, give way to the next ones by hash, until ``count`` are found or all
+    places are used.
     """
     near = F.abs(F.xxhash64(F.lit(seed), F.col("obj_id")))
-    seeds = b.plain.objects.orderBy(near, "obj_id").limit(4 * count).collect()
     out: list[Context] = []
-    for s in seeds:
+    rng = np.random.default_rng(seed)
+    for s in b.plain.objects.select("obj_id", "x", "y").orderBy(near, "obj_id").toLocalIterator():
         if len(out) == count:
             break
-        here = SpatialQuery(s.x, s.y, (), 50, 0.999)
-        from ..operators.topk import topk_scan
-
-        words = topk_scan(b.plain, here).select(F.explode("doc").alias("w")).groupBy("w").count().orderBy(F.desc("count"), "w").limit(n_keywords).collect()
+        words = topk_scan(b.plain, SpatialQuery(s.x, s.y, (), 50, 0.999)).select(F.explode("doc").alias("w")).groupBy("w").count().orderBy(F.desc("count"), "w").limit(n_keywords).collect()
         q = SpatialQuery(s.x, s.y, tuple(r.w for r in words), k, alpha)
+        ranks = [rank] if missing == 1 else sorted(int(r) for r in rng.choice(np.arange(11, 52), size=missing, replace=False))
         try:
-            c = bind(b.corpus, Question(q, tuple(at_position(b.plain, q, [rank])), lam))
+            c = bind(b.corpus, Question(q, tuple(at_position(b.plain, q, ranks)), lam))
         except QuestionError:
             continue
-        if c.n <= max_universe:
+        if c.n <= MAX_ENUMERATED:
             out.append(c)
     return out
 
@@ -192,10 +201,10 @@ def settings(name: str, b: Bench, count: int = 20, seed: int = 42) -> dict[str,
         "w3": lambda: {str(a): ask(alpha=a) for a in (0.1, 0.3, 0.5, 0.7, 0.9)},
         "w4": lambda: {str(v): ask(lam=v) for v in (0.1, 0.3, 0.5, 0.7, 0.9)},
         "w5": lambda: {str(r): ask(rank=r) for r in (31, 51, 101, 151, 201)},
-        "w6": lambda: {str(len(p)): [b.question(PARTS_WORDS, p)] for p in W6_POSITIONS},
+        "w6": lambda: {str(m): ask(missing=m) for m in (1, 2, 3, 4)},
         "w7": lambda: {"4": ask()},
         "w8": lambda: {"4": ask()},
-        "w9": lambda: {"8": [b.question(frequent_words(b.plain.objects, 8))]},
+        "w9": lambda: {"8": ask(n_keywords=8)},
     }
     return plans[name]()
 
@@ -203,7 +212,7 @@ def settings(name: str, b: Bench, count: int = 20, seed: int = 42) -> dict[str,
 def variants(name: str) -> dict[str, Callable[[Context, index.Tree], Refined]]:
     """The methods a workload compares."""
     if name == "w7":
-        return {f"{m}/{w}": (lambda c, t, m=m, w=w: getattr(M, m)(c, t, workers=w)) for w in (1, 2, 4, 8) for m in ("seq_pruned", "bound_prune")}
+        return {f"{m}/{w}": (lambda c, t, m=m, w=w: getattr(M, m)(c, t, workers=w)) for w in (1, 2, 4, 8) for m in THREADED}
     if name == "w8":
         flags = [(s, o, k) for s in (False, True) for o in ("mask", "promising") for k in (False, True)]
         label = lambda s, o, k: "+".join(n for n, on in (("stop", s), ("order", o != "mask"), ("cache", k)) if on) or "none"
@@ -233,23 +242,35 @@ def scale_measures(spark: SparkSession, objects: DataFrame) -> DataFrame:
 
 
 def bound_slack(b: Bench, c: Context) -> DataFrame:
-    """Tightness of the dominator bounds by level: mean of (most - truth) and (truth - fewest) under the original keywords."""
-    import numpy as np
+    """Tightness of the dominator bounds by level: mean of (most - truth) and (truth - fewest) under the original keywords.
 
+    Bounds are worked out on the executors in Arrow batches of nodes; the truth is an aggregation of the objects.
+    """
     from ..functions import bounds
-    from .reader import TreeReader
-
-    r, rows = TreeReader(c, b.tree), []
-    bar = c.st_missing([c.mask0])[0]
-    for level, nodes in (r.kept or {}).items():
-        near, far = r.distances(nodes)
-        hi, lo = bounds.box_kernel(nodes, near, far, np.array([c.mask0]), int(c.m_bits[0]), int(c.m_len[0]), float(c.m_dist[0]), c.question.query.alpha, c.question.model)
-        width = b.tree.capacity ** (level - 1)
-        for i, node in enumerate(nodes.ids.tolist()):
-            bits_, n, d = r.objects(np.arange(node * width, (node + 1) * width))
-            truth = int((c.st_objects(c.mask0, bits_, n, d) > bar[0]).sum())
-            rows.append((level, int(hi[i, 0]) - truth, truth - int(lo[i, 0])))
-    return b.spark.createDataFrame(rows, "level int, above long, below long").groupBy("level").agg(F.count("*").alias("nodes"), F.avg("above").alias("above"), F.avg("below").alias("below"), F.min("above").alias("least_above"), F.min("below").alias("least_below"))
+    from .distributed import node_view, nodes_of
+
+    q, space, members, mask0 = c.question.query, c.corpus.space, c.members, np.array([c.mask0])
+    own = int(c.m_bits[0]), int(c.m_len[0]), float(c.m_dist[0])
+    bar, model = float(c.st_missing(mask0)[0][0]), c.question.model
+
+    def run(batches):
+        for batch in batches:
+            if batch.num_rows:
+                nodes = nodes_of(batch, members)
+                near, far = bounds.box_distances(nodes.box, q.x, q.y, space)
+                hi, lo = bounds.box_kernel(nodes, near, far, mask0, *own, q.alpha, model)
+                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int32()), pa.array(nodes.ids), pa.array(hi[:, 0]), pa.array(lo[:, 0])], ["level", "node_id", "hi", "lo"])
+
+    bounded = node_view(c, b.tree).mapInArrow(run, "level int, node_id long, hi long, lo long")
+    size = int(mask0[0]).bit_count()
+    st = blend(F.col("d"), similarity(F.bit_count(F.col("b").bitwiseAND(F.lit(int(mask0[0])).cast("long"))), F.col("doc_len"), F.lit(size), model), q.alpha)
+    beats = c.encoded.where(st > F.lit(bar)).join(b.tree.objects.select("obj_id", "leaf_id"), "obj_id").groupBy("leaf_id").agg(F.count("*").alias("n"))
+    levels = F.sequence(F.lit(1), F.lit(b.tree.height))
+    width = F.pow(F.lit(float(b.tree.capacity)), F.col("level") - 1).cast("long")
+    truth = beats.withColumn("level", F.explode(levels)).groupBy("level", F.floor(F.col("leaf_id") / width).cast("long").alias("node_id")).agg(F.sum("n").alias("truth"))
+    rows = bounded.join(truth, ["level", "node_id"], "left").withColumn("truth", F.coalesce("truth", F.lit(0)))
+    above, below = F.col("hi") - F.col("truth"), F.col("truth") - F.col("lo")
+    return rows.groupBy("level").agg(F.count("*").alias("nodes"), F.avg(above).alias("above"), F.avg(below).alias("below"), F.min(above).alias("least_above"), F.min(below).alias("least_below"))
 
 
 def measured(workload: str, param: str, method: str, qid: int, run: Callable[[], Refined]) -> tuple:
@@ -257,7 +278,7 @@ def measured(workload: str, param: str, method: str, qid: int, run: Callable[[],
     r = run()
     ms = (time.perf_counter() - began) * 1000.0
     s = r.stats
-    return (workload, param, method, qid, r.penalty, r.rank, r.mask, ms, *(int(s.get(k, 0)) for k in ("ios", "nodes", "enumerated", "ranked", "pruned", "stopped")))
+    return (workload, param, method, qid, r.penalty, r.rank, r.mask, ms, *(int(s.get(k, 0)) for k in ("ios", "nodes", "enumerated", "ranked", "pruned", "stopped")), r.exact)
 
 
 def measure(b: Bench, workload: str, settings: dict[str, list[Context]], methods: dict | None = None) -> DataFrame:

@@ -406,15 +406,16 @@ def _random(spark, sf_dir):
 # ---------------------------------------------------------------- workloads
 
 query("w1_k0", _union([_tagged(O.answer_sql("orders", O4, (5 * k + 1,), k0=k), str(k)) for k in (3, 10, 30, 100)]))(lambda s, d: W.w1_answers(_bench(s, d, "orders")))
-query("w2_keywords", _union([_tagged(O.answer_sql("orders", W.MORE_WORDS[:n]), str(n)) for n in (2, 4, 6)]))(lambda s, d: W.w2_answers(_bench(s, d, "orders"), sizes=(2, 4, 6)))
+query("w2_keywords", _union([_tagged(O.answer_sql("orders", W.MORE_WORDS[:n]), str(n)) for n in (2, 4, 6, 8)]))(lambda s, d: W.w2_answers(_bench(s, d, "orders")))
 query("w3_alpha", _union([_tagged(O.answer_sql("orders", O4, alpha=a), str(a)) for a in (0.1, 0.3, 0.5, 0.7, 0.9)]))(lambda s, d: W.w3_answers(_bench(s, d, "orders")))
 query("w4_lambda", _union([_tagged(O.answer_sql("orders", O4, lam=v), str(v)) for v in (0.1, 0.3, 0.5, 0.7, 0.9)]))(lambda s, d: W.w4_answers(_bench(s, d, "orders")))
 query("w5_rank", _union([_tagged(O.answer_sql("orders", O4, (r,)), str(r)) for r in (31, 51, 101, 151, 201)]))(lambda s, d: W.w5_answers(_bench(s, d, "orders")))
 query("w6_multi", _union([_tagged(O.answer_sql("parts", P, p), str(len(p))) for p in W.W6_POSITIONS]))(lambda s, d: W.w6_answers(_bench(s, d, "parts")))
-query("w7_threads", _union([_tagged(O.answer_sql("orders", O4), f"{m}/{w}") for w in (1, 2, 4, 8) for m in ("seq_pruned", "bound_prune")]))(lambda s, d: W.w7_answers(_bench(s, d, "orders")))
+query("w7_threads", _union([_tagged(O.answer_sql("orders", O4), f"{m}/{w}") for w in (1, 2, 4, 8) for m in W.THREADED]))(lambda s, d: W.w7_answers(_bench(s, d, "orders")))
 _FLAGS = ("none", "cache", "order", "order+cache", "stop", "stop+cache", "stop+order", "stop+order+cache")
 query("w8_ablation", _union([_tagged(O.answer_sql("orders", O4), f) for f in _FLAGS]))(lambda s, d: W.w8_answers(_bench(s, d, "orders")))
-query("w9_sampling")(lambda s, d: W.w9_answers(_bench(s, d, "documents")))
+_W9 = O.Frequent("documents", 8)
+query("w9_sampling", _union([_tagged(O.answer_sql("documents", _W9, masks=O.sample_sql(_W9, t, p)), f"{p}/{t}") for p in ("promising", "ordered") for t in W.W9_SIZES]))(lambda s, d: W.w9_answers(_bench(s, d, "documents")))
 
 
 def _w10_sql(share: int) -> str:
@@ -423,7 +424,8 @@ def _w10_sql(share: int) -> str:
 
 
 query("w10_scale", _union([_tagged(_w10_sql(s), str(s)) for s in W.W10_SHARES]))(lambda s, d: W.w10_answers(s, corpus("lineitems", s, d)))
-query("w13_scenarios")(W.w13_answers)
+_N13 = f"(SELECT count(*) FROM ({corpus_sql('suppliers')}))"
+query("w13_scenarios", _union([_tagged(O.answer_sql("parts", P, (16,), k0=3), "hotel"), _tagged(O.answer_sql("suppliers", W.MERCHANT_WORDS, (f"least(31, {_N13})",), k0=f"least(10, greatest(1, {_N13} // 4))"), "merchant")]))(W.w13_answers)
 
 
 @query("answer_bound_spark_multi", O.answer_sql("parts", P, (20, 35, 51)))
@@ -445,16 +447,26 @@ def _alpha(spark, sf_dir):
     return extensions.refine_alpha(b.plain, b.question(P).question).select("alpha", "moved", "rank")
 
 
-@query("refine_location")
+_GRID = f"""WITH {O.space('parts')}, {O.scored(P, 0.5)}, {O.ranked()}, m AS (SELECT obj_id AS mid, x AS mx, y AS my FROM ranked WHERE pos = 51),
+g AS MATERIALIZED (SELECT qx + (mx - qx) * i / {{steps}} AS px, qy + (my - qy) * i / {{steps}} AS py, a::DOUBLE AS alpha FROM box, m, (SELECT unnest(range(0, {{steps}} + 1)) AS i), (VALUES {{alphas}}) v(a)),
+s AS MATERIALIZED (SELECT px, py, alpha, obj_id, alpha * (1.0 - sqrt(((x - px) / (x1 - x0)) * ((x - px) / (x1 - x0)) + ((y - py) / (y1 - y0)) * ((y - py) / (y1 - y0))) / 1.4142135623730951::DOUBLE) + (1.0 - alpha) * t AS st FROM scored, g, box)
+SELECT round(px, 6) AS x, round(py, 6) AS y, alpha, (SELECT count(*) FROM s WHERE s.px = g.px AND s.py = g.py AND s.alpha = g.alpha AND s.st > (SELECT st FROM s k, m WHERE k.px = g.px AND k.py = g.py AND k.alpha = g.alpha AND k.obj_id = m.mid)) + 1 AS rank FROM g"""
+
+
+def _rounded(df):
+    return df.select(F.round("x", 6).alias("x"), F.round("y", 6).alias("y"), "alpha", "rank")
+
+
+@query("refine_location", _GRID.format(steps=8, alphas="(0.5)"))
 def _location(spark, sf_dir):
     b = _bench(spark, sf_dir, "parts")
-    return extensions.refine_location(b.plain, b.question(P).question)
+    return _rounded(extensions.refine_location(b.plain, b.question(P).question))
 
 
-@query("refine_both")
+@query("refine_both", _GRID.format(steps=4, alphas=", ".join(f"({(i + 1) / 5!r})" for i in range(4))))
 def _both(spark, sf_dir):
     b = _bench(spark, sf_dir, "parts")
-    return extensions.refine_both(b.plain, b.question(P).question)
+    return _rounded(extensions.refine_both(b.plain, b.question(P).question))
 
 
 @query("bound_slack")
@@ -463,19 +475,36 @@ def _slack(spark, sf_dir):
     return W.bound_slack(b, b.question(O4))
 
 
-@query("penalty_loss")
-def _loss(spark, sf_dir):
-    """Penalty loss and time saved of samples against the exact method."""
+_SAMPLES = (20, 50, 100)
+
+
+def _losses(spark, sf_dir):
     b = _bench(spark, sf_dir, "parts")
-    runs = {"bound_prune": W.METHODS["bound_prune"]} | {f"sampled/{t}": (lambda c, tree, t=t: M.sampled(c, t, "bound_prune", tree)) for t in (20, 50, 100)}
+    runs = {"bound_prune": W.METHODS["bound_prune"]} | {f"sampled/{t}": (lambda c, tree, t=t: M.sampled(c, t, "bound_prune", tree)) for t in _SAMPLES}
     return W.losses(W.measure(b, "w9", {"4": [b.question(P, (20, 35, 51))]}, runs), "bound_prune", [r for r in runs if r != "bound_prune"])
 
 
+_EXACT = O.answer_sql("parts", P, (20, 35, 51))
+
+
+@query("penalty_loss", _union([f"SELECT 'w9' AS workload, '4' AS param, 'sampled/{t}' AS method, round((s.penalty - e.penalty) / e.penalty, 9) AS penalty_loss FROM ({O.answer_sql('parts', P, (20, 35, 51), masks=O.sample_sql(P, t, 'promising'))}) s, ({_EXACT}) e" for t in _SAMPLES]))
+def _loss(spark, sf_dir):
+    """Penalty loss of samples against the exact method."""
+    return _losses(spark, sf_dir).select("workload", "param", "method", F.round("penalty_loss", 9).alias("penalty_loss"))
+
+
+@query("time_saved")
+def _saved(spark, sf_dir):
+    """Share of time that samples save against the exact method."""
+    return _losses(spark, sf_dir).select("workload", "param", "method", "time_saved")
+
+
 @query("w1_measures")
 def _measures(spark, sf_dir):
-    """Averages of time, page reads and work of the methods on seeded questions."""
+    """Averages of time, page reads and work of the methods on seeded questions, for each k0."""
     b = _bench(spark, sf_dir, "orders")
-    return W.report(W.measure(b, "w1", {"10": W.questions(b, 3)}))
+    runs = dict(W.METHODS) | {"seq_plain": lambda c, t: M.seq_plain(c, t, budget_s=2.0)}
+    return W.report(W.measure(b, "w1", W.settings("w1", b, 2), runs))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -295,10 +295,10 @@ def _dedup(spark, d):
     return streams.final_state(streams.deduplicated(streams.events(spark, d)).select("event_id"), "append")
 
 
-@query("stream_kw_late")
+@query("stream_kw_late", "SELECT count(*) FILTER (WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR)::BIGINT AS emitted, 0::BIGINT AS dropped FROM events")
 def _late(spark, d):
     counts, dropped = streams.late_rows(streams.events(spark, d))
-    return counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("emitted")).withColumn("dropped", F.lit(dropped))
+    return counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("emitted")).withColumn("dropped", F.lit(dropped).cast("long"))
 
 
 @query(

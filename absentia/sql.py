@@ -6,13 +6,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .functions import candidates as cand
 from .functions.penalty import penalty
-from .functions.scoring import blend_np, similarity_np
+from .functions.scoring import ROOT2, similarity, similarity_np
 from .plans.context import Context, ranks_one_scan
 from .sources.tables import CORPORA, corpus
 
@@ -95,15 +95,10 @@ def register(spark: SparkSession) -> None:
 
 
 def per_question(objects: DataFrame, questions: DataFrame, k: int = 10) -> DataFrame:
-    """Top-k of each question, one group of pandas rows per question; for small corpora that fit a group."""
-
-    def best(key, rows: pd.DataFrame) -> pd.DataFrame:
-        asked = set(rows["keywords"].iloc[0])
-        inter = rows["doc"].map(lambda d: len(asked.intersection(d)))
-        text = similarity_np(inter, rows["doc_len"], len(asked))
-        d = np.sqrt((rows["x"] - rows["qx"]) ** 2 + (rows["y"] - rows["qy"]) ** 2) / 2.0**0.5
-        rows = rows.assign(st=blend_np(d, text, float(rows["alpha"].iloc[0]))).sort_values(["st", "obj_id"], ascending=[False, True]).head(k)
-        return rows[["qid", "obj_id", "st"]]
-
+    """Top-k of each question: scored in generated code, and each task keeps k rows a question before the shuffle."""
     q = questions.select("qid", F.col("x").alias("qx"), F.col("y").alias("qy"), "keywords", "alpha")
-    return objects.crossJoin(F.broadcast(q)).groupBy("qid").applyInPandas(best, "qid long, obj_id long, st double")
+    text = similarity(F.size(F.array_intersect("doc", "keywords")), F.col("doc_len"), F.size("keywords"))
+    dx, dy = F.col("x") - F.col("qx"), F.col("y") - F.col("qy")
+    st = F.col("alpha") * (F.lit(1.0) - F.sqrt(dx * dx + dy * dy) / F.lit(ROOT2)) + (F.lit(1.0) - F.col("alpha")) * text
+    place = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("st"), "obj_id"))
+    return objects.crossJoin(F.broadcast(q)).select("qid", "obj_id", st.alias("st")).withColumn("place", place).where(F.col("place") <= k).select("qid", "obj_id", "st")

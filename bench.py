@@ -19,6 +19,7 @@ os.environ["PYTHONPATH"] = os.pathsep.join([HERE, *filter(None, [os.environ.get(
 
 from absentia.plans import methods as M  # noqa: E402
 from absentia.plans import workloads as W  # noqa: E402
+from absentia.plans.reader import TreeReader  # noqa: E402
 from absentia.sources.tables import corpus  # noqa: E402
 
 
@@ -40,7 +41,7 @@ def main() -> None:
             took = time.perf_counter() - began
             best = took if best is None else min(best, took)
         times[name] = round(best, 3)
-        if hasattr(out, "stats"):
+        if hasattr(out, "penalty"):
             stats[name] = {k: int(v) for k, v in out.stats.items()} | {"penalty": out.penalty}
         return out
 
@@ -48,16 +49,17 @@ def main() -> None:
         b = W.Bench(spark, corpus("orders", spark, small))
         M.bound_prune(b.question(W.ORDERS_WORDS), b.tree)
     began = time.perf_counter()
-    b = W.Bench(spark, corpus("orders", spark, sf_dir))
-    b.tree.nodes.count(), b.tree.kcm.count()
+    b = W.Bench(spark, corpus("orders", spark, sf_dir), curve="text")
+    sizes = {"objects": b.plain.space.n, "nodes": b.tree.nodes.count(), "counts": b.tree.kcm.count()}
     times["index_build"] = round(time.perf_counter() - began, 3)
     for name, words, k in (("k10", W.ORDERS_WORDS, 10), ("k100", W.ORDERS_WORDS, 100), ("words6", W.MORE_WORDS[:6], 10)):
         c = b.question(words, (5 * k + 1,), k)
-        run(f"{name}_seq_plain", lambda: M.seq_plain(c, b.tree), 1)
-        run(f"{name}_seq_pruned", lambda: M.seq_pruned(c, b.tree))
-        run(f"{name}_bound_prune", lambda: M.bound_prune(c, b.tree))
+        r = run(f"{name}_reader", lambda: TreeReader(c, b.tree))  # the question's view of the tree, read once for the three methods
+        run(f"{name}_seq_plain", lambda: M.seq_plain(c, r), 1)
+        run(f"{name}_seq_pruned", lambda: M.seq_pruned(c, r))
+        run(f"{name}_bound_prune", lambda: M.bound_prune(c, r))
         run(f"{name}_one_scan", lambda: M.one_scan(c))
-    lines = W.Bench(spark, corpus("lineitems", spark, sf_dir))
+    lines = W.Bench(spark, corpus("lineitems", spark, sf_dir), curve="text")
     c = lines.question(W.LINE_WORDS)
     run("lines_bound_prune", lambda: M.bound_prune(c, lines.tree))
     run("lines_one_scan", lambda: M.one_scan(c))
@@ -79,7 +81,7 @@ def main() -> None:
             "pruned_ranked_share": round(s["ranked"] / a["ranked"], 4),
             "same_penalty": a["penalty"] == p["penalty"] == s["penalty"],
         }
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(sf_dir.rstrip("/")), "ratios": ratios, "stats": stats}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(sf_dir.rstrip("/")), "index": sizes, "ratios": ratios, "stats": stats}))
     spark.stop()
 
 

@@ -170,14 +170,60 @@ def test_executor_frontier_and_planner(spark, monkeypatch):
         monkeypatch.undo()
 
 
-def test_many_keywords_are_sampled(spark):
+def test_many_keywords(spark, monkeypatch):
     words = "abcdefghijklmnopqrstuvwxyz"
     b = W.Bench(spark, make(spark, 80, 12, words), 8)
     c = b.question(tuple(words[:22]), (30,), 4)
+    from absentia.functions import candidates
     from absentia.plans import planner
+    from absentia.plans.context import ranks_one_scan
 
-    assert planner.choose(c, b.tree) == "sampled"
+    assert planner.choose(c, b.tree) == "bound_prune" and planner.choose(c, None) == "sampled"
     r = planner.answer(c, b.tree)
-    assert not r.exact and r.penalty <= 0.5
+    masks = np.concatenate([candidates.at_distance(c.n, c.mask0, d) for d in range(4)])
+    keys = [c.key(int(m), int(k)) for m, k in zip(masks, ranks_one_scan([c], [masks])[0].max(1))]
+    assert r.exact and c.key(r.mask, r.rank) == min(keys) and r.penalty < (1 - c.question.lam) * 4 / c.n
     with pytest.raises(QuestionError):
         M.one_scan(c)
+    monkeypatch.setattr(M, "BATCH_LIMIT", 0)
+    assert not planner.answer(c, b.tree).exact
+
+
+def test_bound_prune_reads_less_with_fewer_candidates(spark, tiny):
+    b = W.Bench(spark, corpus("orders", spark, tiny), 10, curve="text")
+    c = b.question(W.ORDERS_WORDS)
+    from absentia.plans.reader import TreeReader
+
+    r = TreeReader(c, b.tree)
+    one, plain = M.bound_prune(c, r), M.seq_plain(c, r, workers=3)
+    assert one.row() == plain.row() == M.one_scan(c).row() == M.seq_pruned(c, r).row()
+    assert one.stats["pruned"] > 0 and one.stats["ranked"] < one.stats["enumerated"] and one.stats["nodes"] < plain.stats["nodes"] / 4
+    assert M.bound_prune(c, r).stats == one.stats
+    with pytest.raises(ValueError):
+        M.bound_prune(b.question(W.ORDERS_WORDS, (31,)), r)
+
+
+def test_seeded_questions(spark, tiny):
+    b = W.Bench(spark, corpus("parts", spark, tiny))
+    for m in (1, 3):
+        own = W.questions(b, 3, missing=m)
+        assert len(own) == 3 and all(len(c.question.missing_ids) == m for c in own)
+        assert [c.question.missing_ids for c in own] == [c.question.missing_ids for c in W.questions(b, 3, missing=m)]
+    slack = W.bound_slack(b, b.question(W.PARTS_WORDS)).collect()
+    assert {r.level for r in slack} == set(range(1, b.tree.height + 1)) and all(r.least_above >= 0 and r.least_below >= 0 for r in slack)
+
+
+def test_answers_written_and_objects_streamed(spark, tiny, tmp_path):
+    from absentia.sources import objects as S
+
+    b = W.Bench(spark, corpus("parts", spark, tiny))
+    found = W.answers(spark, [("51", M.one_scan(b.question(W.PARTS_WORDS)))])
+    for fmt in ("parquet", "csv", "json", "orc"):
+        S.write_refined(found, str(tmp_path / fmt), fmt)
+        back = spark.read.format(fmt).schema(found.schema).option("header", True).load(str(tmp_path / fmt))
+        assert back.collect() == found.collect()
+    b.plain.objects.repartition(3).write.parquet(str(tmp_path / "objects"))
+    stream = S.stream_objects(spark, str(tmp_path / "objects"), 1)
+    q = stream.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert len(q.recentProgress) >= 3 and spark.read.parquet(str(tmp_path / "out")).count() == b.plain.space.n
