@@ -6,20 +6,16 @@ from ..index.tree import Tree
 from ..types import MAX_ENUMERATED, Refined
 from .context import Context
 from .distributed import bound_prune_spark
-from .methods import TooManyCandidates, bound_prune, one_scan, sampled
+from .methods import bound_prune, one_scan, sampled
 from .reader import NODE_LIMIT, FrontierTooLarge
 
 SAMPLE = 800
 
 
 def choose(ctx: Context, tree: Tree | None) -> str:
-    """No tree or a tiny corpus: one scan; a tree the driver can hold: bound_prune; else on executors.
-
-    With too many keywords to enumerate, only bound_prune stays exact: its batches by edit distance end as soon as
-    edits alone cost more than the best answer.  Without a tree such a question is sampled.
-    """
+    """Too many keywords: a sample; no tree or a tiny corpus: one scan; a tree the driver can hold: bound_prune; else on executors."""
     if ctx.n > MAX_ENUMERATED:
-        return "sampled" if tree is None else "bound_prune"
+        return "sampled"
     if tree is None or ctx.corpus.space.n <= 1_000:
         return "one_scan"
     return "bound_prune" if sum(tree.counts.values()) <= NODE_LIMIT else "bound_prune_spark"
@@ -36,6 +32,4 @@ def answer(ctx: Context, tree: Tree | None = None) -> Refined:
             return bound_prune(ctx, tree)
         except FrontierTooLarge:
             pass
-        except TooManyCandidates:  # the best answer is many edits away: no exact one in reach
-            return sampled(ctx, SAMPLE, pick="ordered")
     return bound_prune_spark(ctx, tree)
