@@ -182,12 +182,16 @@ def _cell(percent: int):
     return run
 
 
-def _cells(labelled: DataFrame, sets: DataFrame) -> DataFrame:
-    """(band, i, j, node, label, query, grams): the members of mixed buckets in chunks i, those outside the largest component also as queries in blocks j."""
+def _cells(labelled: DataFrame, sets: DataFrame, stashes: Stashes) -> DataFrame:
+    """(band, i, j, node, label, query, grams): the members of mixed buckets in chunks i, those outside the largest component also as queries in blocks j.
+
+    The buckets' figures are written before they are joined back, so that a large bucket is a skewed join that
+    adaptive execution can split; the same holds for the least ids of components below.
+    """
     by_label = labelled.groupBy("band", "label").agg(F.sum("size").alias("s"))
     bands = by_label.groupBy("band").agg(F.max(F.struct("s", "label")).alias("top"), F.sum("s").alias("all"), F.count("*").alias("labels")).where("labels > 1")
     parts = lambda n: F.greatest(F.ceil(n / CELL_GRAMS), F.lit(1)).cast("int")
-    bands = bands.select("band", F.col("top.label").alias("top"), parts(F.col("all")).alias("chunks"), parts(F.col("all") - F.col("top.s")).alias("blocks"))
+    bands = stashes.put(bands.select("band", F.col("top.label").alias("top"), parts(F.col("all")).alias("chunks"), parts(F.col("all") - F.col("top.s")).alias("blocks")))
     of = lambda n, salt: F.pmod(F.xxhash64("node", F.lit(salt)), F.col(n)).cast("int")
     every = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
     as_member = F.transform(every("blocks"), lambda j: F.struct(of("chunks", 1).alias("i"), j.alias("j"), F.lit(False).alias("query")))
@@ -220,13 +224,14 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, rows: in
     # what the hubs left apart: buckets of more than a pair that still hold several components
     found = stashes.put(components(links, stashes))
     labelled = stashes.put(shared.where("n > 2").select("band", "node", "size").join(found, "node", "left").select("band", "node", "size", F.coalesce("component", "node").alias("label")))
-    more = stashes.put(_cells(labelled, sets).groupBy("band", "i", "j").applyInArrow(_cell(percent), "a long, b long").distinct())
+    more = stashes.put(_cells(labelled, sets, stashes).groupBy("band", "i", "j").applyInArrow(_cell(percent), "a long, b long").distinct())
     links = stashes.put(links.unionByName(more))
     stashes.drop(labelled, more)
     found = components(links, stashes)
-    reps = shared.select("node", "rep").distinct().join(found, "node")
-    found = stashes.put(reps.join(reps.groupBy("component").agg(F.min("rep").alias("least")), "component").select("node", "least"))
-    stashes.drop(sets, shared, links)
+    reps = stashes.put(shared.select("node", "rep").distinct().join(found, "node"))
+    least = stashes.put(reps.groupBy("component").agg(F.min("rep").alias("least")))
+    found = stashes.put(reps.join(least, "component").select("node", "least"))
+    stashes.drop(sets, shared, links, reps, least)
     out = classed.join(found, "node", "left").select(F.col("doc").alias(id_col), *(["text_hash"] if with_hash else []), "n_shingles", F.coalesce("least", "rep").alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col(id_col) == F.col("component_id"), F.lit(True)))
 
