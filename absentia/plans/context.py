@@ -14,6 +14,7 @@ from ..functions import candidates as cand
 from ..functions.penalty import k_prime, penalty
 from ..functions.scoring import blend_np, bits_np, sdist, similarity_np
 from ..operators.topk import Corpus
+from ..sources.shared import fresh
 from ..types import Question, QuestionError, Refined
 
 SIGNATURES = 400_000
@@ -150,25 +151,54 @@ def ranks_one_scan(contexts: list[Context], masks: list[np.ndarray]) -> list[np.
     Objects of equal bits and length (a signature) have equal similarity under every mask, so each
     (signature, mask, missing object) has one cut distance.  Tasks find each object's place among its
     signature's cuts by bisection and send only their tallies; cumulative tallies are the ranks.
-    More cells than ``CELLS`` are worked off in several scans.
+    More cells than ``CELLS``, or signatures than ``SIGNATURES``, are worked off in several scans.
     """
     objects = _combined(contexts)
     k = len(contexts)
 
-    def kinds(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def rows_of(seen: set) -> pa.RecordBatch:
+        q, b, n = zip(*seen) if seen else ((), (), ())
+        return pa.RecordBatch.from_arrays([pa.array(q, pa.int32()), pa.array(b, pa.int64()), pa.array(n, pa.int64())], ["q", "b", "len"])
+
+    def kinds(batches: Iterator[pa.RecordBatch], most=SIGNATURES) -> Iterator[pa.RecordBatch]:
         seen: set = set()
         for batch in batches:
             length = batch.column(0).to_numpy()
             for i in range(k):
                 pairs = np.unique(np.stack([batch.column(1 + 2 * i).to_numpy(), length], 1), axis=0)
                 seen.update((i, int(b), int(n)) for b, n in pairs)
-        q, b, n = zip(*seen) if seen else ((), (), ())
-        yield pa.RecordBatch.from_arrays([pa.array(q, pa.int32()), pa.array(b, pa.int64()), pa.array(n, pa.int64())], ["q", "b", "len"])
+            if len(seen) > most:
+                yield rows_of(seen)
+                seen.clear()
+        yield rows_of(seen)
 
-    found = objects.mapInArrow(kinds, "q int, b long, len long").distinct().limit(SIGNATURES + 1).toArrow()
-    if found.num_rows > SIGNATURES:
-        raise QuestionError("too many keyword signatures; ask about fewer keywords")
+    kept = objects.mapInArrow(kinds, "q int, b long, len long").distinct()
     out: list[np.ndarray] = [np.zeros((len(m), len(c.m_bits)), np.int64) for c, m in zip(contexts, masks)]
+    for found in _slabs(kept):
+        _add_counts(objects, contexts, masks, found, out)
+    return [o + 1 for o in out]
+
+
+def _slabs(kinds: DataFrame) -> Iterator[pa.Table]:
+    """The signatures in tables of about ``SIGNATURES`` rows at most, each signature in one of them.
+
+    Beyond that many they are written and dealt out by a hash, so that none has to be left out.
+    """
+    found = kinds.limit(SIGNATURES + 1).toArrow()
+    if found.num_rows <= SIGNATURES:
+        yield found
+        return
+    spark = kinds.sparkSession
+    path = fresh(spark, "signatures")
+    kinds.write.parquet(path)
+    table = spark.read.parquet(path)
+    parts = 2 * -(-table.count() // SIGNATURES)
+    for part in range(parts):
+        yield table.where(F.pmod(F.xxhash64("q", "b", "len"), F.lit(parts)) == part).toArrow()
+
+
+def _add_counts(objects: DataFrame, contexts: list[Context], masks: list[np.ndarray], found: pa.Table, out: list[np.ndarray]) -> None:
+    """Adds to ``out`` how many objects of the given signatures beat each missing object under each mask."""
     q_of, b_of, n_of = (found[c].to_numpy() for c in ("q", "b", "len"))
     jobs: list[list[tuple[int, int, int]]] = [[]]
     room = CELLS
@@ -196,7 +226,7 @@ def ranks_one_scan(contexts: list[Context], masks: list[np.ndarray]) -> list[np.
             ms, b, n = masks[i][lo:hi], b_of[own], n_of[own]
             text = similarity_np(bits_np(b[:, None] & ms[None, :]), n[:, None], bits_np(ms)[None, :], c.question.model)
             bars = c.st_missing(ms)  # masks x missing
-            cuts = exact_cuts(text[:, :, None], bars[None, :, :], c.question.query.alpha).reshape(len(own), -1)
+            cuts = exact_cuts(text[:, :, None], bars[None, :, :], c.question.query.alpha).reshape(len(own), bars.size)
             order = np.argsort(cuts, axis=1, kind="stable")
             key = (b << np.int64(20)) | n
             by = np.argsort(key)
@@ -217,6 +247,8 @@ def ranks_one_scan(contexts: list[Context], masks: list[np.ndarray]) -> list[np.
                     for keys, cuts, base in parts:
                         for a, z in zip(starts, [*starts[1:], len(key)]):
                             row = int(np.searchsorted(keys, key[order[a]]))
+                            if row == len(keys) or keys[row] != key[order[a]]:
+                                continue  # a signature of another slab
                             place = np.searchsorted(cuts[row], d[order[a:z]], side="right")
                             total[base + row * (cuts.shape[1] + 1) :][: cuts.shape[1] + 1] += np.bincount(place, minlength=cuts.shape[1] + 1)
             at = np.flatnonzero(total)
@@ -231,5 +263,4 @@ def ranks_one_scan(contexts: list[Context], masks: list[np.ndarray]) -> list[np.
             below = np.cumsum(total[base : base + rows * (width + 1)].reshape(rows, width + 1), axis=1)[:, :width]
             counts = np.zeros((rows, width), np.int64)
             np.put_along_axis(counts, order, below, 1)
-            out[i][lo:hi] = counts.sum(0).reshape(hi - lo, -1)
-    return [o + 1 for o in out]
+            out[i][lo:hi] += counts.sum(0).reshape(hi - lo, -1)

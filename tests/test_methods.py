@@ -170,6 +170,23 @@ def test_executor_frontier_and_planner(spark, monkeypatch):
         monkeypatch.undo()
 
 
+def test_signatures_in_slabs(spark, monkeypatch):
+    from absentia.plans import context
+
+    b = W.Bench(spark, make(spark, 70, 13), 4)
+    one, two = b.question(("a", "b"), (20,), 4), b.question(("c", "d", "z"), (15, 30), 4, model="dice")
+    masks = [c.all_masks() for c in (one, two)]
+    want = context.ranks_one_scan([one, two], masks)
+    slabs = []
+    dealt = context._slabs
+    monkeypatch.setattr(context, "_slabs", lambda kinds: (slabs.append(t.num_rows) or t for t in dealt(kinds)))
+    for most in (7, 40):
+        slabs.clear()
+        monkeypatch.setattr(context, "SIGNATURES", most)
+        found = context.ranks_one_scan([one, two], masks)
+        assert all((w == f).all() for w, f in zip(want, found)) and len(slabs) > 1
+
+
 def test_many_keywords_are_sampled(spark):
     words = "abcdefghijklmnopqrstuvwxyz"
     b = W.Bench(spark, make(spark, 80, 12, words), 8)
