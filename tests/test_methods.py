@@ -238,3 +238,11 @@ def test_answers_written_and_objects_streamed(spark, tiny, tmp_path):
     q = stream.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
     q.awaitTermination()
     assert len(q.recentProgress) >= 3 and spark.read.parquet(str(tmp_path / "out")).count() == b.plain.space.n
+
+
+def test_subset_of_large_ids(spark):
+    ids = [0, 1, 999, -7, 8_999_999_007, 9_223_372_036_854_775_807, -9_223_372_036_854_775_808]
+    objects = spark.createDataFrame([(i,) for i in ids], "obj_id long")
+    for share in (167, 333, 1000):
+        want = {i for i in ids if int(np.fmod(abs(i) * 2654435761 % 1000 * (1 if i >= 0 else -1), 1000)) < share} | {999}
+        assert {r.obj_id for r in W.subset(objects, share, 999).collect()} == want
