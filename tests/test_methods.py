@@ -246,3 +246,21 @@ def test_subset_of_large_ids(spark):
     for share in (167, 333, 1000):
         want = {i for i in ids if int(np.fmod(abs(i) * 2654435761 % 1000 * (1 if i >= 0 else -1), 1000)) < share} | {999}
         assert {r.obj_id for r in W.subset(objects, share, 999).collect()} == want
+
+
+def test_objects_beyond_the_limit_are_counted_by_spark(spark, monkeypatch):
+    from absentia.plans import reader as R
+
+    b = W.Bench(spark, make(spark, 60, 6), 3)
+    c = b.question(("a", "b", "z"), (15, 30), 4)
+    masks = c.all_masks()[:3]
+    ranks = M.ranks_one_scan([c], [masks])[0].max(1)
+    monkeypatch.setattr(R, "OBJECT_LIMIT", 0)
+    r = R.TreeReader(c, b.tree)
+    assert r.of_leaves(r.leaves, np.arange(5000)).count() == 60
+    monkeypatch.setattr(R.TreeReader, "objects", None)  # ranks alone need no object on the driver
+    r.wave, cache = 4, M.DominatorCache(c)
+    for mask, rank in zip(masks.tolist(), ranks.tolist()):
+        assert M.rank_until(c, r, mask, cache=cache) == rank and cache.count(mask) == rank - 1
+    assert M.rank_until(c, r, int(masks[1]), int(ranks[1])) == ranks[1]
+    assert M.rank_until(c, r, int(masks[1]), int(ranks[1]) - 1) is None
