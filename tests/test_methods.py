@@ -264,3 +264,31 @@ def test_objects_beyond_the_limit_are_counted_by_spark(spark, monkeypatch):
         assert M.rank_until(c, r, mask, cache=cache) == rank and cache.count(mask) == rank - 1
     assert M.rank_until(c, r, int(masks[1]), int(ranks[1])) == ranks[1]
     assert M.rank_until(c, r, int(masks[1]), int(ranks[1]) - 1) is None
+
+
+def test_bounds_of_all_nodes_need_no_reader(spark, monkeypatch):
+    from absentia.plans import reader as R
+
+    b = W.Bench(spark, make(spark, 60, 6), 3)
+    c = b.question(("a", "b", "z"), (15,), 4)
+    monkeypatch.setattr(R.TreeReader, "__init__", None)
+    rows = W.bounds_and_truth(b, c).collect()
+    assert len(rows) == sum(b.tree.counts.values())
+    assert all(r.lo <= r.truth <= r.hi and r.best <= r.upper + 1e-9 for r in rows)
+    for level in range(1, b.tree.height + 1):
+        assert sum(r.truth for r in rows if r.level == level) == c.r0 - 1
+
+
+def test_workloads_read_a_question_once(monkeypatch):
+    class Stub:
+        spark = tree = None
+
+        def question(self, words):
+            return "question"
+
+    built = []
+    monkeypatch.setattr(W, "TreeReader", lambda c, t: built.append(c) or len(built))
+    monkeypatch.setattr(W, "answers", lambda spark, rows: rows)
+    for name in (*W.THREADED, "seq_pruned"):
+        monkeypatch.setattr(W.M, name, lambda c, t, **kw: t)
+    assert [r for _, r in W.w7_answers(Stub())] == [1] * 12 and [r for _, r in W.w8_answers(Stub())] == [2] * 8
