@@ -292,3 +292,27 @@ def test_workloads_read_a_question_once(monkeypatch):
     for name in (*W.THREADED, "seq_pruned"):
         monkeypatch.setattr(W.M, name, lambda c, t, **kw: t)
     assert [r for _, r in W.w7_answers(Stub())] == [1] * 12 and [r for _, r in W.w8_answers(Stub())] == [2] * 8
+
+
+def test_topk_of_objects_beyond_the_limit(spark, monkeypatch):
+    from absentia.plans import reader as R
+    from absentia.plans import retrieval
+
+    b = W.Bench(spark, make(spark, 60, 6), 3)
+    q = SpatialQuery(*b.plain.space.centre, ("a", "b"), 7, 0.5)
+    want = [r.obj_id for r in topk_scan(b.plain, q).collect()]
+    monkeypatch.setattr(R, "OBJECT_LIMIT", 0)
+    monkeypatch.setattr(R, "NODE_LIMIT", 0)
+    monkeypatch.setattr(retrieval, "FRONTIER_LIMIT", 6)
+    monkeypatch.setattr(R.TreeReader, "objects", None)  # Spark gives the best of a wave
+    assert [r.obj_id for r in retrieval.topk_index(b, q).collect()] == want
+
+
+def test_answers_beyond_the_driver(spark, monkeypatch):
+    from absentia.plans import planner, reader
+
+    b = W.Bench(spark, make(spark, 60, 6), 3)
+    c = b.question(("a", "b", "z"), (15,), 4)
+    monkeypatch.setattr(planner, "FRONTIER_LIMIT", 10)
+    monkeypatch.setattr(reader, "FRONTIER_LIMIT", 10)
+    assert planner.pruned(c, b.tree).row() == M.one_scan(c).row()
