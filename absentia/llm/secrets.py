@@ -103,18 +103,41 @@ class SecretModel:
     threshold: float
 
     def margins(self, x: np.ndarray) -> np.ndarray:
-        """The network's outputs; what a character adds to a convolution is looked up by its code."""
+        """The network's outputs, 256 views of like length at a time.
+
+        Pooling takes the largest of all places, so of the padding behind a short body only ``PAD`` columns are kept:
+        these give every place that more padding could.
+        """
+        out, size = np.zeros(len(x)), np.count_nonzero(x[:, BEFORE : BEFORE + BODY], axis=1)
+        tables = {k: self._tables(k) for k in WIDTHS} if len(x) else {}
+        low = -1
+        for cap in CAPS:
+            rows, low = np.flatnonzero((size > low) & (size <= cap)), cap
+            width = min(cap + PAD, BODY)
+            for i in range(0, len(rows), 256):
+                part = x[rows[i : i + 256]]
+                out[rows[i : i + 256]] = self._margins(np.concatenate([part[:, : BEFORE + width], part[:, BEFORE + BODY :]], 1), width, tables)
+        return out
+
+    def _tables(self, k: int) -> list[np.ndarray]:
+        """What one or two neighbouring characters add to a convolution, by their codes."""
+        w = self.weights
+        one = [w["e"] @ c for c in w[f"c{k}"].reshape(k, EMBED, FILTERS)]
+        one[0] = one[0] + w[f"d{k}"]
+        pairs = [(one[j][:, None] + one[j + 1][None]).reshape(-1, FILTERS) for j in range(0, k - 1, 2)]
+        return pairs + one[k - 1 :] * (k % 2)
+
+    def _margins(self, x: np.ndarray, body: int, tables: dict[int, list[np.ndarray]]) -> np.ndarray:
         w, pooled = self.weights, []
-        if not len(x):
-            return np.zeros(0)
+        two = x[:, :-1].astype(np.intp) * N_CODES + x[:, 1:]
         for k in WIDTHS:
-            cells, n = w[f"c{k}"].reshape(k, EMBED, FILTERS), SPAN - k + 1
-            act = (w["e"] @ cells[0] + w[f"d{k}"])[x[:, :n]]
-            for j in range(1, k):
-                act += (w["e"] @ cells[j])[x[:, j : j + n]]
+            n = x.shape[1] - k + 1
+            act = tables[k][0].take(two[:, :n], axis=0)
+            for j in range(2, k, 2):
+                act += tables[k][j // 2].take(two[:, j : j + n] if j < k - 1 else x[:, j : j + n], axis=0)
             cut = BEFORE - k + 1
             pooled += [np.maximum(act[:, cut:].max(1), 0), np.maximum(act[:, :cut].max(1), 0)]
-        hidden = np.maximum(np.concatenate([*pooled, _summary(x)], 1) @ w["h"] + w["g"], 0)
+        hidden = np.maximum(np.concatenate([*pooled, _summary(x, body)], 1) @ w["h"] + w["g"], 0)
         return hidden @ w["o"] + w["b"][0]
 
     def score(self, x: np.ndarray) -> np.ndarray:
@@ -122,6 +145,7 @@ class SecretModel:
 
 
 WIDTHS, FILTERS, EMBED, HIDDEN = (3, 5), 16, 8, 16
+PAD, CAPS = max(WIDTHS), (10, 14, 20, 28, BODY)
 
 
 def _start(rng: np.random.Generator) -> dict[str, np.ndarray]:
@@ -134,9 +158,9 @@ def _start(rng: np.random.Generator) -> dict[str, np.ndarray]:
     return {k: v.astype(np.float32) for k, v in w.items()}
 
 
-def _summary(x: np.ndarray) -> np.ndarray:
+def _summary(x: np.ndarray, width: int = BODY) -> np.ndarray:
     """What pooling can't see: the body's mix of character kinds and how varied it is."""
-    body = x[:, BEFORE : BEFORE + BODY].astype(np.int64)
+    body = x[:, BEFORE : BEFORE + width].astype(np.int16)
     n = np.maximum((body > 0).sum(1), 1)
     char = body + 29
     digit, upper, lower = (char >= 48) & (char <= 57), (char >= 65) & (char <= 90), (char >= 97) & (char <= 122)
@@ -336,8 +360,7 @@ def scan_texts(texts: list[str], model: SecretModel) -> tuple[list[list[tuple[in
 
     def score() -> None:
         x, first = np.concatenate([v for v, _ in held]), np.cumsum([0, *(k for _, own in held for k in own)])[:-1]
-        best = np.concatenate([model.score(x[i : i + 256]) for i in range(0, len(x), 256)])
-        found.append(np.maximum.reduceat(best, first) >= model.threshold)
+        found.append(np.maximum.reduceat(model.score(x), first) >= model.threshold)
         held.clear()
 
     for t, c in zip(texts, wide):

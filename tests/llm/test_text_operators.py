@@ -345,3 +345,23 @@ def test_secrets_anywhere_in_a_run(spark, documents):
         assert own[0][0] == 5 and own[-1][1] == 5 + n and all(b - a <= secrets.BODY for a, b in own) and all(a[1] > b[0] for a, b in zip(own, own[1:]))
     plain = "A plain sentence about international cooperation, published 2024-05-12 at https://example.com/articles/reading/list/of/the/older/entries.html for 127.0.0.1 users."
     assert secrets.scan_texts([plain], secrets.train_secret_model())[1] == [[]]
+
+
+def test_short_views_are_read_without_their_padding(monkeypatch):
+    import numpy as np
+
+    from absentia.llm import secrets as S
+
+    rng = np.random.default_rng(3)
+    model = S.SecretModel(S._start(rng), 1.0, 0.0, 0.5)
+    text = "".join(map(chr, rng.integers(32, 140, size=400)))
+    spans = [(a, a + n) for n in range(1, S.BODY + 1) for a in (0, 7, 60, 400 - n)]
+    x, seen, inner = S.windows(text, spans), {}, S.SecretModel._margins
+
+    def watched(self, part, body, tables):
+        seen[body] = part.shape[1]
+        return inner(self, part, body, tables)
+
+    monkeypatch.setattr(S.SecretModel, "_margins", watched)
+    assert np.allclose(model.margins(x), S._forward(model.weights, x)[0], atol=1e-5)
+    assert seen == {body: S.BEFORE + body + S.AFTER for body in (15, 19, 25, 33, 44)}
