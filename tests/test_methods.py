@@ -316,3 +316,22 @@ def test_answers_beyond_the_driver(spark, monkeypatch):
     monkeypatch.setattr(planner, "FRONTIER_LIMIT", 10)
     monkeypatch.setattr(reader, "FRONTIER_LIMIT", 10)
     assert planner.pruned(c, b.tree).row() == M.one_scan(c).row()
+
+
+def test_measures_rank_every_candidate(spark, monkeypatch):
+    """However long it takes: a thousand seconds pass with every look at the clock."""
+    import itertools
+    import time
+
+    from absentia import registry as R
+
+    b = W.Bench(spark, make(spark, 60, 1), 3)
+    c, found = b.question(("a", "b", "z"), (20,), 4), {}
+    monkeypatch.setattr(R, "_bench", lambda *_: b)
+    monkeypatch.setattr(W, "settings", lambda *_: {"3": [c]})
+    monkeypatch.setattr(W, "report", lambda rows: rows)
+    with monkeypatch.context() as clock:
+        clock.setattr(time, "time", itertools.count(0, 1000).__next__)
+        found = {r.method: r for r in R.QUERIES["w1_measures"](spark, "").collect()}
+    assert set(found) == set(W.METHODS) and all(r.exact for r in found.values())
+    assert found["seq_plain"].enumerated == found["seq_plain"].ranked == 2**c.n and found["seq_plain"].mask == found["one_scan"].mask
