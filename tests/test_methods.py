@@ -335,3 +335,66 @@ def test_measures_rank_every_candidate(spark, monkeypatch):
         found = {r.method: r for r in R.QUERIES["w1_measures"](spark, "").collect()}
     assert set(found) == set(W.METHODS) and all(r.exact for r in found.values())
     assert found["seq_plain"].enumerated == found["seq_plain"].ranked == 2**c.n and found["seq_plain"].mask == found["one_scan"].mask
+
+
+@pytest.mark.parametrize("model", ["jaccard", "cosine"])
+def test_candidates_share_jobs_beyond_the_driver(spark, monkeypatch, model):
+    """Ranks of many candidates from one job, equal answers and equal work to those with the objects on the driver."""
+    from absentia.plans import reader as R
+
+    b = W.Bench(spark, make(spark, 120, 21), 3)
+    c = b.question(("a", "b", "z"), (15, 30), 4, model=model)
+    held = R.TreeReader(c, b.tree)
+    monkeypatch.setattr(R, "OBJECT_LIMIT", 0)
+    r, jobs, tally = R.TreeReader(c, b.tree), [], R.TreeReader._tally
+    monkeypatch.setattr(R.TreeReader, "_tally", lambda self, masks, leaves: jobs.append(len(masks)) or tally(self, masks, leaves))
+    monkeypatch.setattr(R.TreeReader, "objects", None)
+    monkeypatch.setattr(R.TreeReader, "dominators", None)
+    masks = c.all_masks().tolist()
+    assert M.ranks_of(c, r, masks) == M.ranks_one_scan([c], [np.array(masks)])[0].max(1).tolist()
+    assert len(jobs) == -(-len(masks) // 64)
+    monkeypatch.undo()
+    for run in (lambda t: M.seq_plain(c, t), lambda t: M.seq_pruned(c, t, early_stop=False, order="mask", dominator_cache=False), lambda t: M.seq_pruned(c, t, early_stop=False, dominator_cache=False)):
+        one, two = run(held), run(r)
+        assert one.row() == two.row() == M.one_scan(c).row()
+        assert all(one.stats[k] == two.stats[k] for k in ("enumerated", "ranked", "nodes", "pages", "objects"))
+    assert M.seq_plain(c, held, workers=1).stats == M.seq_plain(c, r, workers=1).stats
+    assert M.bound_prune(c, r).row() == M.seq_pruned(c, r).row() == M.one_scan(c).row() == M.seq_pruned(c, r, early_stop=False, dominator_cache=False, workers=3).row()
+
+
+def test_first_waves_are_read_once(spark, monkeypatch):
+    from absentia.plans import reader as R
+
+    b = W.Bench(spark, make(spark, 120, 21), 3)
+    c = b.question(("a", "b", "z"), (15, 30), 4)
+    want = [r.row() for _, r in W.ablation(c, R.TreeReader(c, b.tree))]
+    monkeypatch.setattr(R, "OBJECT_LIMIT", 119)
+    r = R.TreeReader(c, b.tree)
+    r.wave, asked, of_leaves = 4, [], R.TreeReader.of_leaves
+    monkeypatch.setattr(R.TreeReader, "of_leaves", lambda self, o, leaves: asked.append(leaves) or of_leaves(self, o, leaves))
+    assert [x.row() for _, x in W.ablation(c, r)] == want
+    first = M.open_leaves(c, r, c.mask0)[:4]
+    r.near_objects(first)
+    at = len(asked)
+    assert sum(len(v[0]) for v in r.near.values()) <= 119 and r.near_objects(first) is not None and len(asked) == at
+
+
+def test_page_buffer_of_long_reads():
+    from collections import OrderedDict
+
+    from absentia.plans.reader import PageBuffer
+
+    rng = np.random.default_rng(3)
+    buffer, held, used, reads = PageBuffer(30), OrderedDict(), 0, 0
+    for _ in range(300):
+        ids = rng.permutation(200)[: int(rng.choice([0, 1, 5, 40, 200]))]
+        sizes = ids % 7 + 1 + 40 * (ids == 11)
+        buffer.touch(1, ids, sizes)
+        for i, size in zip(ids.tolist(), sizes.tolist()):
+            if i in held:
+                held.move_to_end(i)
+                continue
+            reads, held[i], used = reads + size, size, used + size
+            while used > 30 and len(held) > 1:
+                used -= held.popitem(last=False)[1]
+        assert buffer.reads == reads and [i for _, i in buffer.held] == list(held)
