@@ -398,3 +398,16 @@ def test_page_buffer_of_long_reads():
             while used > 30 and len(held) > 1:
                 used -= held.popitem(last=False)[1]
         assert buffer.reads == reads and [i for _, i in buffer.held] == list(held)
+
+
+def test_objects_are_counted_before_all_nodes_are_bounded(spark, monkeypatch):
+    from absentia.plans import reader as R
+
+    b = W.Bench(spark, make(spark, 600, 5), 2)
+    c = b.question(("a", "b"), (30,), 4)
+    monkeypatch.setattr(R, "OBJECT_LIMIT", 0)
+    r, waves, tally = R.TreeReader(c, b.tree), [], R.TreeReader.tally
+    r.wave = 16
+    monkeypatch.setattr(R.TreeReader, "tally", lambda self, masks, leaves: waves.append(int((self.sizes > 0).sum())) or tally(self, masks, leaves))
+    assert M.bound_prune(c, r).row() == M.one_scan(c).row()
+    assert waves[0] < b.tree.counts[1] / 2
